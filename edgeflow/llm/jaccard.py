@@ -19,7 +19,7 @@ from math import comb
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .linking import merge_labels
@@ -180,10 +180,13 @@ def _fits(percent: int, a: str, b: str):
     return f"100 * least({a}, {b}) >= {percent} * greatest({a}, {b})"
 
 
+def _apart() -> str:
+    return " + ".join(f"bit_count(x.{s} ^ y.{s})" for s in SKETCH)
+
+
 def _near(percent: int):
     """Whether the sketches allow a link: their distance bounds the sets' distance from below."""
-    apart = " + ".join(f"bit_count(x.{s} ^ y.{s})" for s in SKETCH)
-    return f"({apart}) * {100 + percent} <= {100 - percent} * (x.n + y.n)"
+    return f"({_apart()}) * {100 + percent} <= {100 - percent} * (x.n + y.n)"
 
 
 def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -215,17 +218,22 @@ def similar_documents(docs: DataFrame, *, words: int = 5, percent: int = 80, scr
     order = np.argsort(top["token"].to_numpy(np.int64).view(U64))
     common = spark.sparkContext.broadcast((top["token"].to_numpy(np.int64).view(U64)[order], top["df"].to_numpy(np.int64)[order]))
 
+    # one exchange of the postings: the copies of a set fold in it, and lists of a single set go
     listed = postings(docs, words, percent, boundary, common).repartition("token").dropDuplicates(["token", "h1", "n"])
-    shared = listed.groupBy("token").agg(F.count("*").alias("c")).where("c > 1").select("token")
-    lists = scratch.save(listed.join(shared, "token", "left_semi").join(reps.select("h1", "n", "id"), ["h1", "n"]).select("token", "id", "n"), "lists")
+    listed = listed.withColumn("c", F.count("*").over(Window.partitionBy("token"))).where("c > 1").drop("c")
+    lists = scratch.save(listed.join(reps.select("h1", "n", "id"), ["h1", "n"]).select("token", "id", "n"), "lists")
     wanted = scratch.save(lists.select("id").distinct(), "wanted")
     labels = scratch.save(wanted.select("id", F.col("id").alias("label")), "labels-0")
     if not wanted.isEmpty():
-        ids = wanted.withColumnRenamed("id", "doc_id")
-        ids = F.broadcast(ids) if wanted.count() <= BROADCAST_IDS else ids
-        sets = scratch.save(shingle_sets(docs.join(ids, "doc_id", "left_semi"), words).dropDuplicates(["id"]), "sets")
-        sketches = reps.join(wanted, "id", "left_semi").select("id", "n", *SKETCH)
-        labels = _rounds(lists, labels, sets, scratch.save(sketches, "sketches"), percent, scratch)
+        sketches = scratch.save(reps.join(wanted, "id", "left_semi").select("id", "n", *SKETCH), "sketches")
+
+        def sets_of(ids: DataFrame, name: str) -> DataFrame:
+            """The whole sets of some representatives, made again from their texts."""
+            ids = scratch.save(ids.withColumnRenamed("id", "doc_id"), f"{name}-ids")
+            ids = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
+            return scratch.save(shingle_sets(docs.join(ids, "doc_id", "left_semi"), words).dropDuplicates(["id"]), f"{name}-sets")
+
+        labels = _rounds(lists, labels, sets_of, sketches, percent, scratch)
     member = some.select("doc_id", "n", "h1", "h2").join(reps.select("n", "h1", "h2", "id"), ["n", "h1", "h2"]).join(labels, "id", "left").select("doc_id", F.coalesce("label", "id").alias("label"))
     if some.groupBy("doc_id").count().where("count > 1").isEmpty():
         named = member
@@ -238,7 +246,7 @@ def similar_documents(docs: DataFrame, *, words: int = 5, percent: int = 80, scr
     return sigs.select("doc_id", F.col("n").alias("n_shingles")).join(named, "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("label", "doc_id").alias("component_id"))
 
 
-def _rounds(lists: DataFrame, labels: DataFrame, sets: DataFrame, sketches: DataFrame, percent: int, scratch: Scratch) -> DataFrame:
+def _rounds(lists: DataFrame, labels: DataFrame, sets_of, sketches: DataFrame, percent: int, scratch: Scratch) -> DataFrame:
     """Labels after all links: two rounds of pairs with one leader per list, then every pair still between classes."""
     tested = None
     for step in ("low", "high", "all"):
@@ -251,16 +259,20 @@ def _rounds(lists: DataFrame, labels: DataFrame, sets: DataFrame, sketches: Data
             full = rest.join(sketches.drop("n"), "id")
             met = full.alias("x").join(full.alias("y"), "token").where(f"x.label <> y.label and x.id < y.id and {_fits(percent, 'x.n', 'y.n')} and {_near(percent)}").select(F.col("x.id").alias("a"), F.col("y.id").alias("b"))
             pairs = met.distinct()
-        else:
+        else:  # each set meets the nearest one of its lists' leaders, so a round counts as many intersections as there are sets
             one = "first" if step == "low" else "last"
             led = held.join(open_lists.select("token", F.col(f"{one}.label").alias("ll"), F.col(f"{one}.id").alias("li"), F.col(f"{one}.n").alias("ln")), "token")
-            led = led.where(f"label <> ll and {_fits(percent, 'n', 'ln')}").select(F.least("id", "li").alias("a"), F.greatest("id", "li").alias("b")).distinct()
+            led = led.where(f"label <> ll and {_fits(percent, 'n', 'ln')}").select("id", "li").distinct()
             x, y = sketches.alias("x"), sketches.alias("y")
-            pairs = led.join(x, F.col("a") == F.col("x.id")).join(y, F.col("b") == F.col("y.id")).where(_near(percent)).select("a", "b")
+            near = led.join(x, F.col("x.id") == led["id"]).join(y, F.col("li") == F.col("y.id")).where(_near(percent))
+            near = near.groupBy(led["id"]).agg(F.min(F.struct(F.expr(_apart()).alias("apart"), "li")).alias("near"))
+            pairs = near.select(F.least("id", "near.li").alias("a"), F.greatest("id", "near.li").alias("b")).distinct()
         if tested is not None:
             pairs = pairs.join(tested, ["a", "b"], "left_anti")
         pairs = scratch.save(pairs, f"{step}-pairs")
+        sets = sets_of(pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct(), step)
         links = scratch.save(verified(pairs, sets, percent), f"{step}-links")
+        scratch.drop(f"{step}-sets")
         tested = pairs if tested is None else tested.union(pairs)
         if not links.isEmpty():
             labels = scratch.save(merge_labels(labels, links, scratch, f"{step}-merge"), f"{step}-labels")
