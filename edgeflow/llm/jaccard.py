@@ -72,33 +72,31 @@ def _sets(batches, words: int, column: str = "text") -> Iterator[tuple[pa.Record
         yield batch, sets
 
 
-def _sketch(elements: np.ndarray) -> np.ndarray:
-    parity = np.bincount((elements >> U64(7)).astype(np.int64) & (SKETCH_BITS - 1), minlength=SKETCH_BITS) & 1
+def _sketch(elements: np.ndarray, bits: int) -> np.ndarray:
+    """Parities of the elements' numbers in `bits` cells; its halves, combined by xor, are the sketch of half the bits."""
+    parity = np.bincount((elements >> U64(7)).astype(np.int64) & (bits - 1), minlength=bits) & 1
     return np.packbits(parity.astype(np.uint8)).view(np.int64)
 
 
-def signatures(docs: DataFrame, words: int) -> DataFrame:
-    """doc_id, n, h1 and h2 (fingerprint of the set), sketch columns."""
+def _wide_bits(n: int) -> int:
+    """Cells for a set of n elements: about twice to four times the largest distance of a link times two."""
+    return max(SKETCH_BITS, 1 << (n // 2).bit_length())
 
-    def run(batches):
-        for batch, sets in _sets(batches, words):
-            n = np.array([len(x) for x in sets], np.int64)
-            h1 = np.array([np.bitwise_xor.reduce(mix(x)) if len(x) else 0 for x in sets], U64)
-            h2 = np.array([np.add.reduce(mix(x ^ U64(0x5851F42D4C957F2D))) if len(x) else 0 for x in sets], U64)
-            sketch = np.stack([_sketch(x) for x in sets]) if sets else np.zeros((0, len(SKETCH)), np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n), pa.array(longs(h1)), pa.array(longs(h2)), *(pa.array(np.ascontiguousarray(sketch[:, i])) for i in range(len(SKETCH)))], ["doc_id", "n", "h1", "h2", *SKETCH])
 
-    return docs.mapInArrow(run, "doc_id long, n long, h1 long, h2 long, " + ", ".join(f"{s} long" for s in SKETCH))
+def profiles(docs: DataFrame, words: int, local: int = 4) -> DataFrame:
+    """Two kinds of rows from one scan.
 
-
-def frequent_shingles(docs: DataFrame, words: int, local: int = 4) -> DataFrame:
-    """(token, df) of shingles common in the corpus, counted over all documents.
-
-    Each task reports what it saw `local` times or more, so every shingle in at
-    least `local` documents per task on average is found. A task reports at
-    most 1/local of the shingles it read, which bounds the sum by the size of
-    a task's input times the threshold's share, not by the corpus.
+    Of each document: doc_id, n, h1 and h2 (fingerprint of the set), sketch
+    columns, and for large sets a sketch in proportion to n. Of each task:
+    (token, df), shingles seen in `local` of its documents or more, counted
+    over all of them. So every shingle in at least `local` documents per task
+    on average is found, and a task reports at most 1/local of what it read.
     """
+    fields = ["doc_id", "n", "h1", "h2", *SKETCH, "wide", "token", "df"]
+
+    def table(size: int, columns: dict) -> pa.RecordBatch:
+        none = {f: pa.nulls(size, pa.list_(pa.int64()) if f == "wide" else pa.int64()) for f in fields}
+        return pa.RecordBatch.from_arrays([(none | columns)[f] for f in fields], fields)
 
     def run(batches):
         held, count = [], 0
@@ -106,23 +104,34 @@ def frequent_shingles(docs: DataFrame, words: int, local: int = 4) -> DataFrame:
 
         def fold():
             nonlocal held, count, seen, times
-            tokens, number = np.unique(np.concatenate([seen, *held]), return_inverse=True)
-            times = np.bincount(number, np.concatenate([times, np.ones(count, np.int64)]), len(tokens)).astype(np.int64)
-            seen, held, count = tokens, [], 0
+            tokens = np.sort(np.concatenate(held)) if held else np.zeros(0, U64)
+            first = np.flatnonzero(np.concatenate(([True], tokens[1:] != tokens[:-1]))) if len(tokens) else np.zeros(0, np.int64)
+            often = np.diff(np.concatenate((first, [len(tokens)])))
+            merged, number = np.unique(np.concatenate((seen, tokens[first])), return_inverse=True)
+            times = np.bincount(number, np.concatenate((times, often)), len(merged)).astype(np.int64)
+            seen, held, count = merged, [], 0
 
-        for _, sets in _sets(batches, words):
+        for batch, sets in _sets(batches, words):
+            n = np.array([len(x) for x in sets], np.int64)
+            h1 = np.array([np.bitwise_xor.reduce(mix(x)) if len(x) else 0 for x in sets], U64)
+            h2 = np.array([np.add.reduce(mix(x ^ U64(0x5851F42D4C957F2D))) if len(x) else 0 for x in sets], U64)
+            sketch = np.stack([_sketch(x, SKETCH_BITS) for x in sets]) if sets else np.zeros((0, len(SKETCH)), np.int64)
+            wide = pa.array([_sketch(x, bits).tolist() if (bits := _wide_bits(len(x))) > SKETCH_BITS else None for x in sets], pa.list_(pa.int64()))
+            columns = {"doc_id": batch.column(0), "n": pa.array(n), "h1": pa.array(longs(h1)), "h2": pa.array(longs(h2)), "wide": wide}
+            yield table(batch.num_rows, columns | {s: pa.array(np.ascontiguousarray(sketch[:, i])) for i, s in enumerate(SKETCH)})
             for x in sets:
                 held.append(x)
                 count += len(x)
-                if count > 2_000_000:
+                if count > 4_000_000:
                     fold()
         fold()
-        often = times >= local
-        yield pa.RecordBatch.from_arrays([pa.array(longs(seen[often])), pa.array(times[often]), pa.array(np.full(int(often.sum()), 1, np.int64))], ["token", "df", "tasks"])
+        keep = times >= local
+        for at in range(0, int(keep.sum()), 100_000):
+            part = slice(at, at + 100_000)
+            yield table(len(times[keep][part]), {"token": pa.array(longs(seen[keep][part])), "df": pa.array(times[keep][part])})
 
-    parts = docs.rdd.getNumPartitions()
-    found = docs.mapInArrow(run, "token long, df long, tasks long").groupBy("token").agg(F.sum("df").alias("df"))
-    return found.where(F.col("df") >= local * max(1, parts))
+    kinds = [f"{f} array<long>" if f == "wide" else f"{f} long" for f in fields]
+    return docs.mapInArrow(run, ", ".join(kinds))
 
 
 def postings(docs: DataFrame, words: int, percent: int, boundary: int, common) -> DataFrame:
@@ -189,6 +198,22 @@ def _near(percent: int):
     return f"({_apart()}) * {100 + percent} <= {100 - percent} * (x.n + y.n)"
 
 
+def _closer(pairs: DataFrame, sketches: DataFrame, percent: int) -> DataFrame:
+    """The pairs that the large sets' wide sketches allow as well."""
+    wide = sketches.where("wide is not null")
+    one = wide.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("wide").alias("wa"))
+    two = wide.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("wide").alias("wb"))
+    both = pairs.join(one, "a", "left").join(two, "b", "left").withColumn("cells", F.least(F.size("wa"), F.size("wb")))
+
+    def folded(w: str):  # partners' sizes differ by less than two, so their sketches by one halving at most
+        half = F.transform(F.slice(w, F.lit(1), F.col("cells")), lambda x, i: x.bitwiseXOR(F.element_at(w, i + F.col("cells") + 1)))
+        return F.when(F.size(w) > F.col("cells"), half).otherwise(F.col(w))
+
+    apart = F.aggregate(F.zip_with(folded("wa"), folded("wb"), lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda t, x: t + x)
+    far = F.col("wa").isNotNull() & F.col("wb").isNotNull() & (apart * (100 + percent) > (100 - percent) * (F.col("na") + F.col("nb")))
+    return both.where(~F.coalesce(far, F.lit(False))).select("a", "b")
+
+
 def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (a, b) that link, by the exact size of their intersection."""
     one = sets.select(F.col("id").alias("a"), F.col("elements").alias("ea"))
@@ -208,13 +233,15 @@ def similar_documents(docs: DataFrame, *, words: int = 5, percent: int = 80, scr
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark, "jaccard")
     docs = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
-    sigs = scratch.save(signatures(docs, words), "signatures")
+    parts, local = docs.rdd.getNumPartitions(), 4
+    scanned = scratch.save(profiles(docs, words, local), "profiles")
+    sigs = scanned.where("n is not null")
     some = sigs.where("n > 0 and doc_id is not null")
-    classes = some.groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("id"), *(F.first(s).alias(s) for s in SKETCH))
+    classes = some.groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("id"), *(F.first(s).alias(s) for s in (*SKETCH, "wide")))
     reps = scratch.save(classes, "classes")
     few = {r["n"]: r["c"] for r in reps.where(F.col("n") <= LARGEST_LIGHT).groupBy("n").agg(F.count("*").alias("c")).collect()}
     boundary = light_boundary(few, percent)
-    top = frequent_shingles(docs, words).toPandas()
+    top = scanned.where("token is not null").groupBy("token").agg(F.sum("df").alias("df")).where(F.col("df") >= local * max(1, parts)).toPandas()
     order = np.argsort(top["token"].to_numpy(np.int64).view(U64))
     common = spark.sparkContext.broadcast((top["token"].to_numpy(np.int64).view(U64)[order], top["df"].to_numpy(np.int64)[order]))
 
@@ -225,7 +252,7 @@ def similar_documents(docs: DataFrame, *, words: int = 5, percent: int = 80, scr
     wanted = scratch.save(lists.select("id").distinct(), "wanted")
     labels = scratch.save(wanted.select("id", F.col("id").alias("label")), "labels-0")
     if not wanted.isEmpty():
-        sketches = scratch.save(reps.join(wanted, "id", "left_semi").select("id", "n", *SKETCH), "sketches")
+        sketches = scratch.save(reps.join(wanted, "id", "left_semi").select("id", "n", *SKETCH, "wide"), "sketches")
 
         def sets_of(ids: DataFrame, name: str) -> DataFrame:
             """The whole sets of some representatives, made again from their texts."""
@@ -256,20 +283,20 @@ def _rounds(lists: DataFrame, labels: DataFrame, sets_of, sketches: DataFrame, p
             rest = scratch.save(held.join(open_lists.select("token"), "token", "left_semi"), f"{step}-rest")
             if rest.isEmpty():
                 break
-            full = rest.join(sketches.drop("n"), "id")
+            full = rest.join(sketches.drop("n", "wide"), "id")
             met = full.alias("x").join(full.alias("y"), "token").where(f"x.label <> y.label and x.id < y.id and {_fits(percent, 'x.n', 'y.n')} and {_near(percent)}").select(F.col("x.id").alias("a"), F.col("y.id").alias("b"))
             pairs = met.distinct()
         else:  # each set meets the nearest one of its lists' leaders, so a round counts as many intersections as there are sets
             one = "first" if step == "low" else "last"
             led = held.join(open_lists.select("token", F.col(f"{one}.label").alias("ll"), F.col(f"{one}.id").alias("li"), F.col(f"{one}.n").alias("ln")), "token")
             led = led.where(f"label <> ll and {_fits(percent, 'n', 'ln')}").select("id", "li").distinct()
-            x, y = sketches.alias("x"), sketches.alias("y")
+            x, y = sketches.drop("wide").alias("x"), sketches.drop("wide").alias("y")
             near = led.join(x, F.col("x.id") == led["id"]).join(y, F.col("li") == F.col("y.id")).where(_near(percent))
             near = near.groupBy(led["id"]).agg(F.min(F.struct(F.expr(_apart()).alias("apart"), "li")).alias("near"))
             pairs = near.select(F.least("id", "near.li").alias("a"), F.greatest("id", "near.li").alias("b")).distinct()
         if tested is not None:
             pairs = pairs.join(tested, ["a", "b"], "left_anti")
-        pairs = scratch.save(pairs, f"{step}-pairs")
+        pairs = scratch.save(_closer(pairs, sketches, percent), f"{step}-pairs")
         sets = sets_of(pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct(), step)
         links = scratch.save(verified(pairs, sets, percent), f"{step}-links")
         scratch.drop(f"{step}-sets")
