@@ -28,6 +28,8 @@ from .words import U64, list_column, longs, mix, shingles, texts_of_words
 
 #: Bits of the parity sketch; the distance of two sketches never exceeds that of the sets.
 SKETCH_BITS = 1024
+#: Documents whose sets a task holds at once, and cells of its counts of shingles.
+BATCH_ROWS, CELLS = 1000, 1 << 22
 SKETCH = [f"s{i}" for i in range(SKETCH_BITS // 64)]
 #: Largest boundary that the cost estimate may choose, and documents whose ids are sent to all tasks at most.
 LARGEST_LIGHT, BROADCAST_IDS = 24, 1_000_000
@@ -65,7 +67,7 @@ def light_boundary(histogram: dict[int, int], percent: int) -> int:
 
 
 def _sets(batches, words: int, column: str = "text") -> Iterator[tuple[pa.RecordBatch, list[np.ndarray]]]:
-    for batch in batches:
+    for batch in (whole.slice(at, BATCH_ROWS) for whole in batches for at in range(0, whole.num_rows, BATCH_ROWS)):
         sets = [np.zeros(0, U64)] * batch.num_rows
         for row, hashes in texts_of_words(batch.column(batch.schema.get_field_index(column)), lower=True):
             sets[row] = np.unique(shingles(hashes, words))
@@ -88,9 +90,11 @@ def profiles(docs: DataFrame, words: int, local: int = 4) -> DataFrame:
 
     Of each document: doc_id, n, h1 and h2 (fingerprint of the set), sketch
     columns, and for large sets a sketch in proportion to n. Of each task:
-    (token, df), shingles seen in `local` of its documents or more, counted
-    over all of them. So every shingle in at least `local` documents per task
-    on average is found, and a task reports at most 1/local of what it read.
+    (token, df), every shingle in `local` of its documents or more (and some
+    that share a cell with others), with its documents counted over the task
+    or a little above. So every shingle in at least `local` documents per task
+    on average is found. The counts only order the prefixes: any order is
+    right, this one keeps common shingles out of them.
     """
     fields = ["doc_id", "n", "h1", "h2", *SKETCH, "wide", "token", "df"]
 
@@ -99,18 +103,7 @@ def profiles(docs: DataFrame, words: int, local: int = 4) -> DataFrame:
         return pa.RecordBatch.from_arrays([(none | columns)[f] for f in fields], fields)
 
     def run(batches):
-        held, count = [], 0
-        seen, times = np.zeros(0, U64), np.zeros(0, np.int64)
-
-        def fold():
-            nonlocal held, count, seen, times
-            tokens = np.sort(np.concatenate(held)) if held else np.zeros(0, U64)
-            first = np.flatnonzero(np.concatenate(([True], tokens[1:] != tokens[:-1]))) if len(tokens) else np.zeros(0, np.int64)
-            often = np.diff(np.concatenate((first, [len(tokens)])))
-            merged, number = np.unique(np.concatenate((seen, tokens[first])), return_inverse=True)
-            times = np.bincount(number, np.concatenate((times, often)), len(merged)).astype(np.int64)
-            seen, held, count = merged, [], 0
-
+        cells, often = np.zeros(CELLS, np.uint8), []
         for batch, sets in _sets(batches, words):
             n = np.array([len(x) for x in sets], np.int64)
             h1 = np.array([np.bitwise_xor.reduce(mix(x)) if len(x) else 0 for x in sets], U64)
@@ -119,16 +112,16 @@ def profiles(docs: DataFrame, words: int, local: int = 4) -> DataFrame:
             wide = pa.array([_sketch(x, bits).tolist() if (bits := _wide_bits(len(x))) > SKETCH_BITS else None for x in sets], pa.list_(pa.int64()))
             columns = {"doc_id": batch.column(0), "n": pa.array(n), "h1": pa.array(longs(h1)), "h2": pa.array(longs(h2)), "wide": wide}
             yield table(batch.num_rows, columns | {s: pa.array(np.ascontiguousarray(sketch[:, i])) for i, s in enumerate(SKETCH)})
-            for x in sets:
-                held.append(x)
-                count += len(x)
-                if count > 4_000_000:
-                    fold()
-        fold()
-        keep = times >= local
-        for at in range(0, int(keep.sum()), 100_000):
+            for x in sets:  # a shingle's cell counts its documents at least
+                at = (x >> U64(20)).astype(np.int64) & (CELLS - 1)
+                before = cells[at]
+                cells[at] = before + (before < 255)
+                if len(hot := x[before >= local - 1]):
+                    often.append(hot)
+        tokens, times = np.unique(np.concatenate(often) if often else np.zeros(0, U64), return_counts=True)
+        for at in range(0, len(tokens), 100_000):
             part = slice(at, at + 100_000)
-            yield table(len(times[keep][part]), {"token": pa.array(longs(seen[keep][part])), "df": pa.array(times[keep][part])})
+            yield table(len(tokens[part]), {"token": pa.array(longs(tokens[part])), "df": pa.array(times[part] + (local - 1))})
 
     kinds = [f"{f} array<long>" if f == "wide" else f"{f} long" for f in fields]
     return docs.mapInArrow(run, ", ".join(kinds))

@@ -18,7 +18,7 @@ _SPACE[[9, 10, 11, 12, 13, 32]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 #: Texts are handled in runs of about this many bytes; one longer text is a run of its own.
-RUN_BYTES = 2_000_000
+RUN_BYTES = 500_000
 
 
 def mix(x: np.ndarray) -> np.ndarray:
