@@ -55,12 +55,13 @@ def hits(docs: DataFrame, windows: DataFrame, window: int) -> DataFrame:
     small = windows.count() <= BROADCAST_WINDOWS
     near = F.broadcast if small else (lambda df: df)
     out = None
+    # explode_outer: for explode, Spark would put a filter on the array's size below, and evaluate the hashes there once more for each use
     for size in sizes:
         own = windows.where(F.col("size") == size)
         marks = _fingerprints(own.withColumn("words", F.split("window_text", " ")), size)
-        marks = marks.select(F.explode("marks").alias("m")).select(F.shiftright("m", 32).alias("mark")).distinct()
+        marks = marks.select(F.explode_outer("marks").alias("m")).select(F.shiftright("m", 32).alias("mark")).distinct()
         split = docs.select("doc_id", F.xxhash64("text").alias("row_key"), words_of(F.col("text")).alias("words")).where(F.size("words") >= size)
-        found = _fingerprints(split, size).select("doc_id", "row_key", "words", F.explode("marks").alias("m"))
+        found = _fingerprints(split, size).select("doc_id", "row_key", "words", F.explode_outer("marks").alias("m"))
         found = found.select("doc_id", "row_key", "words", F.shiftright("m", 32).alias("mark"), F.col("m").bitwiseAND(F.lit(0xFFFFFFFF)).cast("int").alias("at")).join(near(marks), "mark")
         # the windows that hold this gram, as far as the text goes
         reach = size - min(GRAM, size)

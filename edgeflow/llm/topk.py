@@ -52,7 +52,7 @@ def select(scores: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray, np.
 
 
 #: Score of an empty place in a list.
-NONE = np.iinfo(np.int64).min
+NONE = -(2**62)
 
 
 def _search(queries, k: int, width: int):
