@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, decontaminate, jaccard, substrings, tokens, topk
+from . import chat, decontaminate, jaccard, materialise, packing, substrings, tokens, topk
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -16,6 +16,10 @@ def op1_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("item_ids")
 
 
+def op2_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return materialise.into_scratch(spark, table(spark, sf_dir, "documents"))[1]
+
+
 def op3_reply_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     said = "</s>[INST] ok [/INST]"
@@ -35,10 +39,14 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.token_counts(table(spark, sf_dir, "documents"))
 
 
+def op9_lexical_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(table(spark, sf_dir, "documents"))
+
+
 def op10_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     vectors = table(spark, sf_dir, "embeddings")
     return topk.top_k(vectors.where(F.col("vec_id") % 20 == 0), vectors)
 
 
-QUERIES = {f.__name__: f for f in (op1_winnowing, op3_reply_trees, op5_ngram_jaccard, op7_substring_dedup, op8_token_counts, op10_exact_topk)}
+QUERIES = {f.__name__: f for f in (op1_winnowing, op2_training_order, op3_reply_trees, op5_ngram_jaccard, op7_substring_dedup, op8_token_counts, op9_lexical_packing, op10_exact_topk)}
 ORACLES: dict[str, str] = {}
