@@ -1,8 +1,7 @@
 """Reply trees as training conversations, in DataFrame operations only.
 
 Messages are (tree_id, node, parent, role, text, score). Root-to-leaf paths
-are found by self-joins that double the number of ancestors known to each
-node, so a tree of depth d takes log2(d) + 1 joins. Paths are ranked by score
+are found by self-joins that double the number of levels known. Paths are ranked by score
 within their tree and each chosen one is formatted as one conversation.
 
 Template: each turn is `<|role|>text<|end|>`. In roles and texts `&`, `<`, `[`
@@ -15,6 +14,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .scratch import Scratch
+
 OPEN, SHUT, END = "<|", "|>", "<|end|>"
 #: Fixed, and undone in the reverse order.
 ESCAPES = (("&", "&amp;"), ("<", "&lt;"), ("[", "&lsqb;"), ("|", "&vert;"))
@@ -33,28 +34,38 @@ def unescape(text: Column) -> Column:
     return text
 
 
-def root_paths(messages: DataFrame) -> DataFrame:
-    """(tree_id, leaf, path): node ids from the root to every leaf.
+def root_paths(messages: DataFrame, scratch: Scratch) -> DataFrame:
+    """(tree_id, leaf, node, place): the nodes of every root-to-leaf path, place 0 at the root.
 
-    A node whose parent is null or missing is a root. Nodes on a cycle have no
-    root and give no path.
+    A node whose parent is null or missing is a root; paths that run into a
+    cycle have no root and are left out. `above` leads from each node to its
+    ancestor 2^k levels up; joined with itself it leads twice as far, and
+    joined with the paths it doubles the levels they hold. So the rows
+    made are those returned, and a tree of depth d takes log2(d) rounds.
     """
-    nodes = messages.select("tree_id", "node", "parent")
+    nodes = scratch.save(messages.select("tree_id", "node", "parent"), "nodes")
     here = nodes.select("tree_id", F.col("node").alias("parent"), F.lit(True).alias("known"))
-    known = nodes.join(here, ["tree_id", "parent"], "left").select("tree_id", "node", F.when(F.col("known"), F.col("parent")).alias("up"))
-    # `path` ends with the node; `up` is the ancestor before the first of it
-    reach = known.select("tree_id", "node", "up", F.array("node").alias("path"))
-    most = messages.groupBy("tree_id").count().agg(F.max("count")).first()[0] or 0
-    step = 1
-    while step < most:
-        above = reach.select("tree_id", F.col("node").alias("up"), F.col("up").alias("next"), F.col("path").alias("before"))
-        reach = reach.join(above, ["tree_id", "up"], "left").select("tree_id", "node", F.col("next").alias("up"), F.when(F.col("before").isNull(), F.col("path")).otherwise(F.concat("before", "path")).alias("path"))
-        step *= 2
-    parents = known.select("tree_id", F.col("up").alias("node")).where("node is not null").distinct()
-    return reach.where("up is null").join(parents, ["tree_id", "node"], "left_anti").select("tree_id", F.col("node").alias("leaf"), "path")
-
-
-def conversations(messages: DataFrame, *, keep: int | None = 1) -> DataFrame:
+    above = nodes.join(here, ["tree_id", "parent"]).select("tree_id", "node", F.col("parent").alias("up"))
+    above = scratch.save(above, "above-0")
+    parents = above.select("tree_id", F.col("up").alias("node")).distinct()
+    held = nodes.join(parents, ["tree_id", "node"], "left_anti").select("tree_id", F.col("node").alias("leaf"), "node", F.lit(0).cast("long").alias("back"))
+    most = nodes.groupBy("tree_id").count().agg(F.max("count")).first()[0] or 0
+    first, far, step = above, 1, 0
+    while far < most and not above.isEmpty():
+        step += 1
+        more = held.join(above, ["tree_id", "node"]).select("tree_id", "leaf", F.col("up").alias("node"), (F.col("back") + far).alias("back"))
+        held = scratch.save(held.unionByName(more), f"held-{step}")
+        twice = above.select("tree_id", F.col("node").alias("up"), F.col("up").alias("top"))
+        above = scratch.save(above.join(twice, ["tree_id", "up"]).select("tree_id", "node", F.col("top").alias("up")), f"above-{step}")
+        far *= 2
+        if step > 1:
+            scratch.drop(f"held-{step - 1}", *[f"above-{step - 1}"] * (step > 1))
+    roots = nodes.join(first.select("tree_id", "node"), ["tree_id", "node"], "left_anti")
+    ends = held.join(roots.select("tree_id", "node"), ["tree_id", "node"]).select("tree_id", "leaf", F.col("back").alias("depth"))
+    return held.join(ends, ["tree_id", "leaf"]).select("tree_id", "leaf", "node", (F.col("depth") - F.col("back")).alias("place"))
+
+
+def conversations(messages: DataFrame, *, keep: int | None = 1, scratch: Scratch | None = None) -> DataFrame:
     """tree_id, leaf, rank, path_score, formatted, loss_mask: the `keep` best paths of each tree (all, if None).
 
     A path scores the sum of its messages' scores (null: 0); ties go to the
@@ -64,8 +75,8 @@ def conversations(messages: DataFrame, *, keep: int | None = 1) -> DataFrame:
     unique.
     """
     messages = messages.where("tree_id is not null and node is not null")
-    paths = root_paths(messages)
-    turns = paths.select("tree_id", "leaf", F.posexplode("path").alias("place", "node")).join(messages, ["tree_id", "node"])
+    paths = root_paths(messages, scratch or Scratch(messages.sparkSession, "chat"))
+    turns = paths.join(messages, ["tree_id", "node"])
     role, text = escape(F.coalesce("role", F.lit(""))), escape(F.coalesce("text", F.lit("")))
     turns = turns.select("tree_id", "leaf", "place", "role", F.coalesce("score", F.lit(0.0)).alias("score"), F.concat(F.lit(OPEN), role, F.lit(SHUT)).alias("head"), text.alias("body"))
     # where each turn starts: the characters of the turns before it on its path
