@@ -23,8 +23,8 @@ from pyspark.sql import types as T
 from .words import U64, mix, text_runs, word_bounds, word_hashes
 
 #: Documents of each kind used for fitting at most.
-SAMPLE = 6000
-BUCKETS, FEATURES, LEAST_DOCS = 1 << 18, 4000, 8
+SAMPLE = 8000
+BUCKETS, FEATURES, LEAST_DOCS = 1 << 18, 4000, 4
 ROUNDS, SURE, HANDED = 3, 0.98, 300
 META = 16
 TARGETS = ("poor", "toxic")
@@ -121,7 +121,7 @@ class Content:
         p, q = d1 / n1, (df - d1) / max(1.0, n - n1)
         z = np.where(df >= LEAST_DOCS, np.abs(p - q) / np.sqrt((df / n) * (1 - df / n) * (1 / n1 + 1 / max(1.0, n - n1)) + 1e-9), 0)
         chosen = np.argsort(-z)[:FEATURES]
-        chosen = chosen[z[chosen] > 3]
+        chosen = chosen[z[chosen] > 4]
         number = np.full(BUCKETS, -1)
         number[chosen] = np.arange(len(chosen))
         held = number[flat] >= 0

@@ -73,7 +73,7 @@ def hits(docs: DataFrame, windows: DataFrame, window: int) -> DataFrame:
     return out
 
 
-def contamination(docs: DataFrame, items: DataFrame, *, window: int = 13, parts: int = 20) -> DataFrame:
+def contamination(docs: DataFrame, items: DataFrame, *, window: int = 13, parts: int = 20, with_key: bool = False) -> DataFrame:
     """doc_id, n_words, n_hit, n_items, items_sha256, contaminated, item_ids: one row per row of `docs` (doc_id, text).
 
     A word inside an occurrence of a window is hit. A document is contaminated
@@ -92,9 +92,16 @@ def contamination(docs: DataFrame, items: DataFrame, *, window: int = 13, parts:
         spans = F.flatten(F.collect_set(F.sequence(F.col("start"), F.col("start") + F.col("size") - 1)))
         by_row = met.groupBy("doc_id", "row_key").agg(F.size(F.array_distinct(spans)).cast("long").alias("n_hit"), F.array_sort(F.transform(F.array_distinct(F.flatten(F.collect_set("items"))), lambda x: x.cast("string"))).alias("item_ids"))
         c, h = counted.alias("c"), by_row.alias("h")
-        judged = c.join(h, F.expr("c.doc_id <=> h.doc_id and c.row_key = h.row_key"), "left").select("c.doc_id", "c.n_words", F.coalesce("h.n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("h.item_ids", none).alias("item_ids"))
+        judged = c.join(h, F.expr("c.doc_id <=> h.doc_id and c.row_key = h.row_key"), "left").select("c.doc_id", "c.row_key", "c.n_words", F.coalesce("h.n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("h.item_ids", none).alias("item_ids"))
     return judged.select(
         "doc_id", "n_words", "n_hit", F.size("item_ids").cast("long").alias("n_items"),
         F.sha2(F.array_join("item_ids", ",").cast("binary"), 256).alias("items_sha256"),
-        ((F.col("n_hit") > 0) & (parts * F.col("n_hit") >= F.col("n_words"))).alias("contaminated"), "item_ids",
+        ((F.col("n_hit") > 0) & (parts * F.col("n_hit") >= F.col("n_words"))).alias("contaminated"), "item_ids", *["row_key"] * with_key,
     )
+
+
+def clean(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
+    """The rows of `docs`, all columns, whose texts are not contaminated."""
+    judged = contamination(docs, items, with_key=True, **options).where("contaminated").select(F.col("doc_id").alias("_bad_id"), F.col("row_key").alias("_bad_key")).distinct()
+    same = docs["doc_id"].eqNullSafe(judged["_bad_id"]) & (F.xxhash64(docs["text"].cast("string")) == judged["_bad_key"])
+    return docs.join(judged, same, "left_anti")

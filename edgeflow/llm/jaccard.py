@@ -297,3 +297,22 @@ def _rounds(lists: DataFrame, labels: DataFrame, sets_of, sketches: DataFrame, p
         if not links.isEmpty():
             labels = scratch.save(merge_labels(labels, links, scratch, f"{step}-merge"), f"{step}-labels")
     return labels
+
+
+def one_of_each(docs: DataFrame, **options) -> DataFrame:
+    """The rows of `docs`, all columns, that stand for their class: those of its smallest doc_id, one row for each doc_id.
+
+    Rows with a null doc_id stay. Of repeated doc_ids the row with the smallest text stays.
+    """
+    classes = similar_documents(docs, **options).where("doc_id is not null")
+    gone = classes.groupBy("doc_id").agg(F.min("component_id").alias("to"), F.count("*").alias("c"))
+    scratch = Scratch(docs.sparkSession, "classes")
+    gone = scratch.save(gone.where("to < doc_id or c > 1"), "gone")
+    drop = gone.where("to < doc_id").select(F.col("doc_id").alias("_id"))
+    drop = F.broadcast(drop) if drop.count() <= BROADCAST_IDS else drop
+    left = docs.join(drop, F.col("doc_id").cast("long") == F.col("_id"), "left_anti")
+    if gone.where("to >= doc_id").isEmpty():
+        return left
+    first = Window.partitionBy("doc_id").orderBy("text")
+    numbered = left.withColumn("_place", F.when(F.col("doc_id").isNull(), 1).otherwise(F.row_number().over(first)))
+    return numbered.where("_place = 1").drop("_place")

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, decontaminate, jaccard, materialise, packing, substrings, tokens, topk
+from . import chat, cotrain, decontaminate, jaccard, materialise, packing, secrets, substrings, tokens, topk
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -27,10 +27,19 @@ def op3_reply_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.digest(chat.conversations(chat.chains(rows.unionByName(probe))))
 
 
+def op4_cotraining(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")
+    return cotrain.classify(docs, table(spark, sf_dir, "labels")).select("doc_id", "p_poor", "p_toxic", "keep")
+
+
 def op5_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard.similar_documents(table(spark, sf_dir, "documents"), words=3, percent=90)
 
 
+def op6_secret_field(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.scan(table(spark, sf_dir, "documents"))
+
+
 def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substrings.remove_repeats(table(spark, sf_dir, "documents"))
 
@@ -48,5 +57,5 @@ def op10_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.top_k(vectors.where(F.col("vec_id") % 20 == 0), vectors)
 
 
-QUERIES = {f.__name__: f for f in (op1_winnowing, op2_training_order, op3_reply_trees, op5_ngram_jaccard, op7_substring_dedup, op8_token_counts, op9_lexical_packing, op10_exact_topk)}
+QUERIES = {f.__name__: f for f in (op1_winnowing, op2_training_order, op3_reply_trees, op4_cotraining, op5_ngram_jaccard, op6_secret_field, op7_substring_dedup, op8_token_counts, op9_lexical_packing, op10_exact_topk)}
 ORACLES: dict[str, str] = {}
