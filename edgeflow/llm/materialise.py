@@ -23,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .packing import tokenised
+from .packing import END_ID, token_batches
 from .scratch import Scratch
 from .words import U64, mix
 
@@ -67,20 +67,25 @@ def _write(root: str, window: int, per_shard: int):
                 store.move(f"{base}/{name}", f"{base}/shard-{shard:08d}.bin")
 
         for batch in batches:
-            crcs, offsets = [], []
-            for slot, record in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                if slot // per_shard != shard:
+            slot = batch.column(0).to_numpy()
+            own, numbers = slot // per_shard, slot % per_shard
+            offsets, data = np.frombuffer(batch.column(1).buffers()[1], np.int32), batch.column(1).buffers()[2]
+            begin = int(offsets[batch.column(1).offset])
+            raw = memoryview(data)[begin : begin + stride * batch.num_rows]
+            cuts = [0, *(np.flatnonzero(own[1:] != own[:-1]) + 1).tolist(), len(own)]
+            for a, b in zip(cuts, cuts[1:]):
+                if own[a] != shard:
                     close()
-                    shard = slot // per_shard
+                    shard = int(own[a])
                     name = f".{shard}-{uuid.uuid4().hex}"
                     out = store.open_output_stream(f"{base}/{name}")
-                out.write(record)
-                offsets.append(slot % per_shard * stride)
-                head = np.frombuffer(record, HEAD, 1)[0]
-                crcs.append((None if head["doc_id"] == NO_ID else int(head["doc_id"]), int(head["start"]), int(head["length"]), zlib.crc32(record[HEAD.itemsize : HEAD.itemsize + 2 * int(head["length"])])))
-            slot = batch.column(0)
-            columns = [pa.array(c, pa.int64()) for c in zip(*crcs)]
-            yield pa.RecordBatch.from_arrays([slot, pa.array([s // per_shard for s in slot.to_pylist()], pa.int64()), pa.array(offsets, pa.int64()), *columns], ["slot", "shard", "byte", "doc_id", "start", "length", "ids_crc32"])
+                out.write(raw[a * stride : b * stride])
+            head = np.ndarray((batch.num_rows,), HEAD, raw, 0, (stride,))
+            ends = np.arange(batch.num_rows) * stride + HEAD.itemsize + 2 * head["length"].astype(np.int64)
+            crc = [zlib.crc32(raw[i * stride + HEAD.itemsize : e]) for i, e in enumerate(ends.tolist())]
+            doc = head["doc_id"].astype(np.int64)
+            columns = [slot, own, numbers * stride, doc, head["start"].astype(np.int64), head["length"].astype(np.int64), np.array(crc, np.int64)]
+            yield pa.RecordBatch.from_arrays([pa.array(c, mask=c == NO_ID if c is doc else None) for c in columns], ["slot", "shard", "byte", "doc_id", "start", "length", "ids_crc32"])
         close()
 
     return run
@@ -97,13 +102,13 @@ def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int
 
     def numbered(batches):
         part, before = TaskContext.get().partitionId(), 0
-        for batch in batches:
+        for batch in token_batches(vocabulary, END_ID, False)(batches):
             n = [-(-len(x) // (2 * window)) for x in batch.column(1).to_pylist()]
             at = before + np.concatenate(([0], np.cumsum(n)))
             before = int(at[-1])
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(np.full(len(n), part)), pa.array(at[:-1]), pa.array(n, pa.int64())], ["doc_id", "ids", "part", "before", "n"])
 
-    held = tokenised(docs, vocabulary=vocabulary, count=False).select("doc_id", "ids").mapInArrow(numbered, "doc_id long, ids binary, part long, before long, n long")
+    held = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(numbered, "doc_id long, ids binary, part long, before long, n long")
     held = scratch.save(held, "tokens")
     parts = held.groupBy("part").agg(F.sum("n").alias("n")).orderBy("part").collect()  # a number for each task of the scan
     begin = dict(zip([r["part"] for r in parts], np.concatenate(([0], np.cumsum([r["n"] for r in parts])))[:-1].tolist())) if parts else {}
