@@ -69,7 +69,7 @@ def modelled_seconds(metrics: DataFrame, *, q: int = 32, edge_bytes: int = 16, u
         F.coalesce(F.sum(F.when(F.col("mode") == "index", F.col("active_in"))), F.lit(0)).alias("requests"),
         F.coalesce(F.sum("updates"), F.lit(0)).alias("updates"),
     )
-    depth = spark.createDataFrame([(m, random_bandwidth(m, q)) for m in MEDIA], "medium string, random_q double")
+    depth = spark.createDataFrame([(m, float(random_bandwidth(m, q))) for m in MEDIA], "medium string, random_q double")
     rows = media(spark).join(depth, "medium").crossJoin(sums)  # three media times one row
     return rows.select(
         "medium",
