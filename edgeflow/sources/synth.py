@@ -30,12 +30,17 @@ def uniform(spark: SparkSession, n: int, m: int) -> Graph:
 def scale_free(spark: SparkSession, scale: int, factor: int = 16, shares: tuple[int, int, int, int] = (57, 19, 19, 5)) -> Graph:
     """2^scale vertices and factor times as many edges; each level of bits picks a quadrant by its share."""
     a, b, c, _ = shares
+    # each hash in steps of their own columns, so that no expression holds another one twice
+    p, seeds, made = PRIME, {f"h{i}": i + 11 for i in range(scale)}, spark.range(factor << scale)
+    made = made.select("id", *[(((F.col("id") % p) * FIRST + F.lit(s * STRIDE).cast("long")) % p).alias(h) for h, s in seeds.items()])
+    made = made.select("id", *[((F.col(h).bitwiseXOR(F.shiftright(h, 13)) * SECOND + SHIFT) % p).alias(h) for h in seeds])
+    made = made.select("id", *[((F.col(h).bitwiseXOR(F.shiftright(h, 11)) * THIRD + s) % p % 100).alias(h) for h, s in seeds.items()])
     src = dst = F.lit(0).cast("long")
-    for level in range(scale):
-        r = scramble(F.col("id"), level + 11) % 100
-        src = src * 2 + (r >= a + b).cast("long")
-        dst = dst * 2 + (((r >= a) & (r < a + b)) | (r >= a + b + c)).cast("long")
-    made = spark.range(factor << scale).select(src.alias("s"), dst.alias("d"))
+    for level, h in enumerate(seeds):
+        r, bit = F.col(h), F.lit(1 << (scale - 1 - level)).cast("long")
+        src = src + F.when(r >= a + b, bit).otherwise(0)
+        dst = dst + F.when(((r >= a) & (r < a + b)) | (r >= a + b + c), bit).otherwise(0)
+    made = made.select(src.alias("s"), dst.alias("d"))
     return _graph(made, F.col("s"), F.col("d"), name="scale_free")
 
 
