@@ -20,10 +20,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .words import U64, mix, text_runs, word_bounds, word_hashes
+from .words import U64, mix, text_runs, tidy, word_bounds, word_hashes
 
-#: Documents of each kind used for fitting at most.
-SAMPLE = 8000
+#: Labelled documents used for fitting at most, and twice the unlabelled ones.
+SAMPLE = 6000
 BUCKETS, FEATURES, LEAST_DOCS = 1 << 18, 4000, 4
 ROUNDS, SURE, HANDED = 3, 0.98, 300
 META = 16
@@ -32,7 +32,7 @@ TARGETS = ("poor", "toxic")
 
 def content_buckets(column: pa.Array) -> list[np.ndarray]:
     """Distinct feature numbers of each text: its words in lower case, and the last two and three bytes of its words."""
-    out = [np.zeros(0, np.int64)] * len(column)
+    out = [np.zeros(0, np.int32)] * len(column)
     for row, data, offsets in text_runs(column, lower=True):
         starts, ends, at = word_bounds(data, offsets)
         last = data[ends - 1].astype(U64)
@@ -46,7 +46,7 @@ def content_buckets(column: pa.Array) -> list[np.ndarray]:
             s = np.where((e - s > 1) & ~_WORD[data[np.minimum(s, len(data) - 1)]], s + 1, s)
         bare = word_hashes(data, s, e)
         all_ = np.stack((bare, mix(two + U64(1 << 40)), mix((two | third << U64(16)) + U64(1 << 41))))
-        number = (all_ >> U64(20)).astype(np.int64) & (BUCKETS - 1)
+        number = ((all_ >> U64(20)) & U64(BUCKETS - 1)).astype(np.int32)
         for i in range(len(offsets) - 1):
             out[row + i] = np.unique(number[:, at[i] : at[i + 1]])
     return out
@@ -216,7 +216,7 @@ def fit(docs: DataFrame, labels: DataFrame, *, sample: int = SAMPLE) -> Model |
     known = labels.where("doc_id is not null and quality in (0, 1) and toxic in (0, 1)").groupBy("doc_id").agg(F.max("quality").alias("quality"), F.max("toxic").alias("toxic"))
     order = F.xxhash64("doc_id")
     few = known.orderBy(order).limit(sample)
-    others = docs.select("doc_id").where("doc_id is not null").join(known.select("doc_id"), "doc_id", "left_anti").orderBy(order).limit(sample)
+    others = docs.select("doc_id").where("doc_id is not null").join(known.select("doc_id"), "doc_id", "left_anti").orderBy(order).limit(sample // 2)
     picked = few.unionByName(others.select("doc_id", F.lit(-1).alias("quality"), F.lit(-1).alias("toxic")))
     columns = [c for c in ("lang", "source") if c in docs.columns]
     got = docs.select("doc_id", F.col("text").cast("string"), *(F.col(c).cast("string") for c in columns)).join(F.broadcast(picked), "doc_id").orderBy("doc_id").toArrow()
@@ -247,7 +247,7 @@ def score(docs: DataFrame, model: Model | None) -> DataFrame:
                 p = held.value.scores(content_buckets(parts["text"]), metadata(parts))
                 yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(x) for x in p)], schema.names)
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(tidy(run), schema)
 
 
 #: Documents with a larger probability are rejected.

@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from .packing import END_ID, token_batches
 from .scratch import Scratch
-from .words import U64, mix
+from .words import U64, mix, tidy
 
 HEAD = np.dtype([("doc_id", "<i8"), ("start", "<i8"), ("length", "<u4")])
 NO_ID, ROUNDS = -(2**63), 6
@@ -108,7 +108,7 @@ def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int
             before = int(at[-1])
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(np.full(len(n), part)), pa.array(at[:-1]), pa.array(n, pa.int64())], ["doc_id", "ids", "part", "before", "n"])
 
-    held = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(numbered, "doc_id long, ids binary, part long, before long, n long")
+    held = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(tidy(numbered), "doc_id long, ids binary, part long, before long, n long")
     held = scratch.save(held, "tokens")
     parts = held.groupBy("part").agg(F.sum("n").alias("n")).orderBy("part").collect()  # a number for each task of the scan
     begin = dict(zip([r["part"] for r in parts], np.concatenate(([0], np.cumsum([r["n"] for r in parts])))[:-1].tolist())) if parts else {}
@@ -132,8 +132,8 @@ def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int
                 yield pa.RecordBatch.from_arrays([pa.array(slot[at : at + 2000]), pa.array(out[at : at + 2000], pa.binary())], ["slot", "record"])
 
     shards = -(-total // per_shard)
-    dealt = held.mapInArrow(records, "slot long, record binary").repartition(shards, F.floor(F.col("slot") / per_shard)).sortWithinPartitions("slot")
-    done = dealt.mapInArrow(_write(root, window, per_shard), "slot long, shard long, byte long, doc_id long, start long, length long, ids_crc32 long")
+    dealt = held.mapInArrow(tidy(records), "slot long, record binary").repartition(shards, F.floor(F.col("slot") / per_shard)).sortWithinPartitions("slot")
+    done = dealt.mapInArrow(tidy(_write(root, window, per_shard)), "slot long, shard long, byte long, doc_id long, start long, length long, ids_crc32 long")
     return scratch.save(done, "manifest")
 
 

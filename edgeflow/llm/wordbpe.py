@@ -18,6 +18,8 @@ import numpy as np
 from edgeflow import _tokenizer_assets
 import regex
 
+from .words import AT_END
+
 #: Words kept by each of the two generations of the cache.
 CACHE_WORDS = 200_000
 #: Characters that normalisation leaves alone but for lower case, and that hold no other kind of white space.
@@ -82,6 +84,14 @@ class WordBpe:
 _models: dict = {}
 
 
+def _forget() -> None:
+    for model in _models.values():
+        model.young, model.old = {}, {}
+
+
+AT_END.append(_forget)
+
+
 def word_bpe(path: str | None = None) -> WordBpe:
     if path not in _models:
         _models[path] = WordBpe(path)

@@ -6,13 +6,37 @@ is a fixed function of its bytes, the same in every task and run.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import contextlib
+import ctypes
+import gc
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
 U64 = np.uint64
+#: Called at the end of every task, to empty what a worker keeps between tasks.
+AT_END: list[Callable[[], None]] = []
+
+
+def tidy(run):
+    """A task's work on batches that leaves little memory behind in its worker."""
+
+    def out(batches):
+        try:
+            yield from run(batches)
+        finally:
+            for free in AT_END:
+                free()
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            with contextlib.suppress(OSError, AttributeError):  # other C libraries have no such call
+                ctypes.CDLL(None).malloc_trim(0)
+
+    return out
+
+
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
