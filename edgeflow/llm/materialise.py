@@ -18,6 +18,7 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyarrow import fs
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
@@ -69,9 +70,7 @@ def _write(root: str, window: int, per_shard: int):
         for batch in batches:
             slot = batch.column(0).to_numpy()
             own, numbers = slot // per_shard, slot % per_shard
-            offsets, data = np.frombuffer(batch.column(1).buffers()[1], np.int32), batch.column(1).buffers()[2]
-            begin = int(offsets[batch.column(1).offset])
-            raw = memoryview(data)[begin : begin + stride * batch.num_rows]
+            raw = memoryview(b"".join(map(zstandard.ZstdDecompressor().decompress, batch.column(1).to_pylist())))
             cuts = [0, *(np.flatnonzero(own[1:] != own[:-1]) + 1).tolist(), len(own)]
             for a, b in zip(cuts, cuts[1:]):
                 if own[a] != shard:
@@ -94,23 +93,43 @@ def _write(root: str, window: int, per_shard: int):
 def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int = 32_768, key: int = 1, vocabulary: str | None = None, scratch: Scratch | None = None) -> DataFrame:
     """slot, shard, byte, doc_id, start, length, ids_crc32: what was written under `root`, one row per sequence.
 
-    A document's ids and an end id are cut into sequences of `window`; the
-    last is padded. Null texts are empty (one sequence with the end id).
+    The documents of a scan task follow each other, each with an end id (null
+    texts are empty), and are cut into sequences of `window` ids; only a
+    task's last one is padded. doc_id and start tell where in which document
+    a sequence begins.
     """
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark, "materialise")
+    width = 2 * window
 
     def numbered(batches):
-        part, before = TaskContext.get().partitionId(), 0
+        part, number, rest = TaskContext.get().partitionId(), 0, b""
+        open_id, open_from = None, 0  # the document that the stream is in, and where it began relative to the rest
+
+        def table(data: bytes, count: int, ids: list, begins: np.ndarray) -> pa.RecordBatch:
+            at = np.arange(count) * window
+            which = np.searchsorted(begins, at, "right") - 1
+            cut = [data[i * width : (i + 1) * width] for i in range(count)]
+            columns = [pa.array(np.full(count, part, np.int64)), pa.array(np.arange(number, number + count)), pa.array([ids[w] for w in which], pa.int64()), pa.array(at - begins[which]), pa.array([len(c) // 2 for c in cut], pa.int64()), pa.array(cut, pa.binary())]
+            return pa.RecordBatch.from_arrays(columns, ["part", "number", "doc_id", "start", "length", "ids"])
+
         for batch in token_batches(vocabulary, END_ID, False)(batches):
-            n = [-(-len(x) // (2 * window)) for x in batch.column(1).to_pylist()]
-            at = before + np.concatenate(([0], np.cumsum(n)))
-            before = int(at[-1])
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(np.full(len(n), part)), pa.array(at[:-1]), pa.array(n, pa.int64())], ["doc_id", "ids", "part", "before", "n"])
-
-    held = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(tidy(numbered), "doc_id long, ids binary, part long, before long, n long")
-    held = scratch.save(held, "tokens")
-    parts = held.groupBy("part").agg(F.sum("n").alias("n")).orderBy("part").collect()  # a number for each task of the scan
+            own = batch.column(1).to_pylist()
+            ids = [open_id, *batch.column(0).to_pylist()]
+            begins = np.concatenate(([open_from], len(rest) // 2 + np.cumsum([0, *(len(x) // 2 for x in own)])[:-1])).astype(np.int64)
+            data = rest + b"".join(own)
+            count = len(data) // width
+            if count:
+                yield table(data, count, ids, begins)
+            number, rest = number + count, data[count * width :]
+            open_id, open_from = ids[-1], int(begins[-1]) - count * window
+        if rest:
+            yield table(rest, 1, [open_id], np.array([open_from]))
+
+    held = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(tidy(numbered), "part long, number long, doc_id long, start long, length long, ids binary")
+    held.write.mode("overwrite").option("compression", "zstd").parquet(scratch.path("tokens"))
+    held = spark.read.schema(held.schema).parquet(scratch.path("tokens"))
+    parts = held.groupBy("part").agg(F.count("*").alias("n")).orderBy("part").collect()  # a number for each task of the scan
     begin = dict(zip([r["part"] for r in parts], np.concatenate(([0], np.cumsum([r["n"] for r in parts])))[:-1].tolist())) if parts else {}
     total = sum(r["n"] for r in parts)
     if not total:
@@ -118,18 +137,13 @@ def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int
     first = spark.sparkContext.broadcast(begin)
 
     def records(batches):
+        squeeze = zstandard.ZstdCompressor(level=1).compress
         for batch in batches:
-            doc, ids, part, before, n = (batch.column(i).to_pylist() for i in range(5))
-            numbers = np.concatenate([np.arange(k) + first.value[p] + b for p, b, k in zip(part, before, n)]) if n else np.zeros(0, np.int64)
-            out = []
-            for d, x in zip(doc, ids):
-                for at in range(0, len(x), 2 * window):
-                    cut = x[at : at + 2 * window]
-                    head = np.array([(NO_ID if d is None else d, at // 2, len(cut) // 2)], HEAD).tobytes()
-                    out.append(head + cut + bytes(2 * window - len(cut)))
-            slot = slots(numbers, total, key)
-            for at in range(0, len(out), 2000):
-                yield pa.RecordBatch.from_arrays([pa.array(slot[at : at + 2000]), pa.array(out[at : at + 2000], pa.binary())], ["slot", "record"])
+            part, number, doc, start, length = (batch.column(i).to_pylist() for i in range(5))
+            slot = slots(np.array([first.value[p] + k for p, k in zip(part, number)], np.int64), total, key)
+            head = np.array([(NO_ID if d is None else d, s, n) for d, s, n in zip(doc, start, length)], HEAD)
+            out = [squeeze(h.tobytes() + ids + bytes(width - len(ids))) for h, ids in zip(head, batch.column(5).to_pylist())]
+            yield pa.RecordBatch.from_arrays([pa.array(slot), pa.array(out, pa.binary())], ["slot", "record"])
 
     shards = -(-total // per_shard)
     dealt = held.mapInArrow(tidy(records), "slot long, record binary").repartition(shards, F.floor(F.col("slot") / per_shard)).sortWithinPartitions("slot")
