@@ -1,7 +1,7 @@
 """Token ids of whole texts by the public lower-casing word vocabulary, with a bounded cache of words.
 
 White space separates words for this model, so a text's ids are those of its
-words in turn. New words go through the same merges in a faster encoder: its
+words in turn, which are looked up by a 64-bit hash. New words go through the same merges in a faster encoder: its
 merge order is that of the ids, and an end-of-word mark (a zero byte, which no
 plain text holds) takes the place of the vocabulary's suffix. Texts outside
 plain Latin characters, or with the vocabulary's special strings, go to the
@@ -18,10 +18,10 @@ import numpy as np
 from edgeflow import _tokenizer_assets
 import regex
 
-from .words import AT_END
+from .words import AT_END, word_bounds, word_hashes
 
-#: Words kept by each of the two generations of the cache.
-CACHE_WORDS = 200_000
+#: Words kept by the cache; it starts anew beyond.
+CACHE_WORDS = 1_000_000
 #: Characters that normalisation leaves alone but for lower case, and that hold no other kind of white space.
 PLAIN = re.compile(r"[\t\n\r -~¡-ɏ‐-…€]*").fullmatch
 SPECIAL = ("<|startoftext|>", "<|endoftext|>")
@@ -55,29 +55,50 @@ class WordBpe:
                 ranks[bytes(letters[c] for c in (token[: -len(SUFFIX)] if ended else token)) + END.encode() * ended] = rank
         self.fast = tiktoken.Encoding("words", pat_str=r"[^\x00\x01]+\x00|\x01", mergeable_ranks=ranks, special_tokens={})
         self.apart = ranks[APART.encode()]
-        self.young, self.old = {}, {}
+        self.forget()
 
-    def _learn(self, words: list[str]) -> None:
+    def forget(self) -> None:
+        """Empties the cache: sorted word hashes, and where each word's ids lie in the pool."""
+        self.keys, self.at, self.size, self.pool = np.zeros(0, np.uint64), np.zeros(0, np.int32), np.zeros(0, np.int32), np.zeros(0, np.uint16)
+
+    def _learn(self, keys: np.ndarray, words: list[str]) -> None:
         marked = PARTS.sub(r"\g<0>" + END, " ".join(words)).replace(" ", APART)
-        ids = self.fast.encode_to_numpy(marked).astype("<u2")
-        cuts = np.flatnonzero(ids == self.apart)
-        raw, start = ids.tobytes(), 0
-        for word, cut in zip(words, [*cuts.tolist(), len(ids)]):
-            self.young[word] = raw[2 * start : 2 * cut]
-            start = cut + 1
+        ids = self.fast.encode_to_numpy(marked).astype(np.uint16)
+        cuts = np.append(np.flatnonzero(ids == self.apart), len(ids))
+        begin = np.concatenate(([0], cuts[:-1] + 1))
+        keys = np.concatenate((self.keys, keys))
+        order = np.argsort(keys, kind="stable")
+        self.at = np.concatenate((self.at, (begin + len(self.pool)).astype(np.int32)))[order]
+        self.size = np.concatenate((self.size, (cuts - begin).astype(np.int32)))[order]
+        self.keys, self.pool = keys[order], np.concatenate((self.pool, ids))
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Each text's ids as little-endian unsigned 16-bit numbers."""
-        split = [t.lower().split() if PLAIN(t) and not any(s in t for s in SPECIAL) else None for t in texts]
-        unseen = set().union(*(x for x in split if x)).difference(self.young)
-        found = unseen.intersection(self.old)
-        self.young.update((x, self.old[x]) for x in found)
-        if fresh := list(unseen - found):
-            self._learn(fresh)
-        get = self.young.__getitem__
-        out = [b"".join(map(get, words)) if words is not None else np.array(self.model.encode(t, add_special_tokens=False).ids, "<u2").tobytes() for t, words in zip(texts, split)]
-        if len(self.young) > CACHE_WORDS:
-            self.young, self.old = {}, self.young
+        plain = [bool(PLAIN(t)) and not any(s in t for s in SPECIAL) for t in texts]
+        lowered = [t.lower().encode() if p else b"" for t, p in zip(texts, plain)]
+        data = np.frombuffer(b"".join(lowered), np.uint8)
+        offsets = np.concatenate(([0], np.cumsum([len(x) for x in lowered], dtype=np.int64)))
+        starts, ends, words_at = word_bounds(data, offsets)
+        keys, number = np.unique(word_hashes(data, starts, ends), return_inverse=True)
+        if len(self.keys) + len(keys) > CACHE_WORDS:
+            self.forget()
+        place = np.searchsorted(self.keys, keys)
+        known = self.keys[np.minimum(place, len(self.keys) - 1)] == keys if len(self.keys) else np.zeros(len(keys), bool)
+        if not known.all():
+            seen = np.empty(len(keys), np.int64)
+            seen[number] = np.arange(len(number))
+            raw, where = data.tobytes(), seen[~known]
+            self._learn(keys[~known], [raw[a:b].decode() for a, b in zip(starts[where].tolist(), ends[where].tolist())])
+            place = np.searchsorted(self.keys, keys)
+        size = self.size[place][number]
+        done = np.cumsum(size)
+        total = int(done[-1]) if len(done) else 0
+        ids = self.pool[np.repeat(self.at[place][number] - (done - size), size) + np.arange(total)].astype("<u2", copy=False)
+        cut = np.concatenate(([0], done))[words_at].tolist()
+        out = [ids[a:b].tobytes() for a, b in zip(cut, cut[1:])]
+        for i, p in enumerate(plain):
+            if not p:
+                out[i] = np.array(self.model.encode(texts[i], add_special_tokens=False).ids, "<u2").tobytes()
         return out
 
 
@@ -86,7 +107,7 @@ _models: dict = {}
 
 def _forget() -> None:
     for model in _models.values():
-        model.young, model.old = {}, {}
+        model.forget()
 
 
 AT_END.append(_forget)
