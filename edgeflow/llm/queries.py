@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, cotrain, decontaminate, jaccard, materialise, packing, secrets, substrings, tokens, topk
+from . import chat, cotrain, decontaminate, jaccard, materialise, oracles, packing, secrets, substrings, tokens, topk
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -58,4 +58,7 @@ def op10_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_winnowing, op2_training_order, op3_reply_trees, op4_cotraining, op5_ngram_jaccard, op6_secret_field, op7_substring_dedup, op8_token_counts, op9_lexical_packing, op10_exact_topk)}
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op1_winnowing": oracles.OP1, "op3_reply_trees": oracles.OP3, "op5_ngram_jaccard": oracles.OP5,
+    "op7_substring_dedup": oracles.OP7, "op10_exact_topk": oracles.OP10,
+}
