@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .words import U64, mix, text_runs, tidy, word_bounds, word_hashes
+from .words import U64, batched, mix, text_runs, word_bounds, word_hashes
 
 #: Labelled documents used for fitting at most, and twice the unlabelled ones.
 SAMPLE = 6000
@@ -247,7 +247,7 @@ def score(docs: DataFrame, model: Model | None) -> DataFrame:
                 p = held.value.scores(content_buckets(parts["text"]), metadata(parts))
                 yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(x) for x in p)], schema.names)
 
-    return docs.mapInArrow(tidy(run), schema)
+    return docs.transform(batched, run, schema)
 
 
 #: Documents with a larger probability are rejected.

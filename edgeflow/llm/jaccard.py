@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from .linking import merge_labels
 from .scratch import Scratch
-from .words import U64, list_column, longs, mix, shingles, texts_of_words, tidy
+from .words import U64, batched, list_column, longs, mix, shingles, texts_of_words
 
 #: Bits of the parity sketch; the distance of two sketches never exceeds that of the sets.
 SKETCH_BITS = 1024
@@ -124,7 +124,7 @@ def profiles(docs: DataFrame, words: int, local: int = 4) -> DataFrame:
             yield table(len(tokens[part]), {"token": pa.array(longs(tokens[part])), "df": pa.array(times[part] + (local - 1))})
 
     kinds = [f"{f} array<long>" if f == "wide" else f"{f} long" for f in fields]
-    return docs.mapInArrow(tidy(run), ", ".join(kinds))
+    return docs.transform(batched, run, ", ".join(kinds))
 
 
 def postings(docs: DataFrame, words: int, percent: int, boundary: int, common) -> DataFrame:
@@ -166,7 +166,7 @@ def postings(docs: DataFrame, words: int, percent: int, boundary: int, common) -
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(longs(np.concatenate(out))), pa.array(longs(np.concatenate(who))), pa.array(np.concatenate(size))], ["token", "h1", "n"])
 
-    return docs.mapInArrow(tidy(run), "token long, h1 long, n long")
+    return docs.transform(batched, run, "token long, h1 long, n long")
 
 
 def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
@@ -174,7 +174,7 @@ def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
         for batch, sets in _sets(batches, words):
             yield pa.RecordBatch.from_arrays([batch.column(0), list_column([longs(x) for x in sets], pa.int64())], ["id", "elements"])
 
-    return docs.mapInArrow(tidy(run), "id long, elements array<long>")
+    return docs.transform(batched, run, "id long, elements array<long>")
 
 
 def _fits(percent: int, a: str, b: str):

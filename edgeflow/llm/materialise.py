@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from .packing import END_ID, token_batches
 from .scratch import Scratch
-from .words import U64, mix, tidy
+from .words import U64, batched, mix
 
 HEAD = np.dtype([("doc_id", "<i8"), ("start", "<i8"), ("length", "<u4")])
 NO_ID, ROUNDS = -(2**63), 6
@@ -40,7 +40,7 @@ def slots(numbers: np.ndarray, total: int, key: int) -> np.ndarray:
     """The permutation of 0..total-1 that the key names, at some numbers."""
     half = U64(max(1, -(-max(1, int(total - 1).bit_length()) // 2)))
     mask = (U64(1) << half) - U64(1)
-    keys = mix(np.arange(ROUNDS, dtype=U64) + U64(key & (2**64 - 1)) * U64(0x9E3779B97F4A7C15))
+    keys = mix(np.arange(ROUNDS, dtype=U64) + U64((key * 0x9E3779B97F4A7C15) & (2**64 - 1)))
 
     def network(x: np.ndarray) -> np.ndarray:
         left, right = x >> half, x & mask
@@ -126,7 +126,7 @@ def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int
         if rest:
             yield table(rest, 1, [open_id], np.array([open_from]))
 
-    held = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(tidy(numbered), "part long, number long, doc_id long, start long, length long, ids binary")
+    held = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).transform(batched, numbered, "part long, number long, doc_id long, start long, length long, ids binary")
     held.write.mode("overwrite").option("compression", "zstd").parquet(scratch.path("tokens"))
     held = spark.read.schema(held.schema).parquet(scratch.path("tokens"))
     parts = held.groupBy("part").agg(F.count("*").alias("n")).orderBy("part").collect()  # a number for each task of the scan
@@ -137,7 +137,7 @@ def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int
     first = spark.sparkContext.broadcast(begin)
 
     def records(batches):
-        squeeze = zstandard.ZstdCompressor(level=1).compress
+        squeeze = zstandard.ZstdCompressor(level=3).compress
         for batch in batches:
             part, number, doc, start, length = (batch.column(i).to_pylist() for i in range(5))
             slot = slots(np.array([first.value[p] + k for p, k in zip(part, number)], np.int64), total, key)
@@ -146,8 +146,8 @@ def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int
             yield pa.RecordBatch.from_arrays([pa.array(slot), pa.array(out, pa.binary())], ["slot", "record"])
 
     shards = -(-total // per_shard)
-    dealt = held.mapInArrow(tidy(records), "slot long, record binary").repartition(shards, F.floor(F.col("slot") / per_shard)).sortWithinPartitions("slot")
-    done = dealt.mapInArrow(tidy(_write(root, window, per_shard)), "slot long, shard long, byte long, doc_id long, start long, length long, ids_crc32 long")
+    dealt = held.transform(batched, records, "slot long, record binary").repartition(shards, F.floor(F.col("slot") / per_shard)).sortWithinPartitions("slot")
+    done = dealt.transform(batched, _write(root, window, per_shard), "slot long, shard long, byte long, doc_id long, start long, length long, ids_crc32 long")
     return scratch.save(done, "manifest")
 
 

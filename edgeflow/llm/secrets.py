@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .words import U64, mix, text_runs, tidy, word_hashes
+from .words import U64, batched, mix, text_runs, word_hashes
 
 #: Fixed: the base patterns with their kinds, in the order of kinds, and the least length of what each takes.
 PATTERNS = (
@@ -306,7 +306,7 @@ def scan(docs: DataFrame, *, sample: int = SAMPLE) -> DataFrame:
                 base = [hashlib.sha256(_said([s for s in x if s[2] < 3]).encode()).hexdigest() for x in found]
                 yield pa.RecordBatch.from_arrays([batch.column(0), *counts, pa.array(base, pa.string()), pa.array([_said(x) for x in found], pa.string())], ["doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans"])
 
-    return docs.mapInArrow(tidy(run), "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string")
+    return docs.transform(batched, run, "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string")
 
 
 def redact(docs: DataFrame, *, mark: str = "<secret>", sample: int = SAMPLE) -> DataFrame:
@@ -332,4 +332,4 @@ def redact(docs: DataFrame, *, mark: str = "<secret>", sample: int = SAMPLE) ->
                 new = pa.array([clean(t, s) if t and s else t for t, s in zip(raw, found)], pa.string())
                 yield pa.RecordBatch.from_arrays([new if i == at else c for i, c in enumerate(batch.columns)], batch.schema.names)
 
-    return docs.mapInArrow(tidy(run), docs.schema)
+    return docs.transform(batched, run, docs.schema)

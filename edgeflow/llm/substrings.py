@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from .fm import FMIndex
 from .scratch import Scratch
-from .words import U64, list_column, longs, mix, shingles, texts_of_words, tidy
+from .words import U64, batched, list_column, longs, mix, shingles, texts_of_words
 
 #: Words of a shard on average, and of one index at most (a single anchor excepted).
 SHARD_WORDS, INDEX_WORDS = 2_000_000, 4_000_000
@@ -65,7 +65,7 @@ def texts(docs: DataFrame) -> DataFrame:
             sha = [hashlib.sha256(b" ".join((t or "").encode().split())).hexdigest() for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n), pa.array(longs(ids[0])), pa.array(longs(ids[1])), pa.array(sha)], ["doc_id", "n_words", "h1", "h2", "whole_sha256"])
 
-    return docs.mapInArrow(tidy(run), "doc_id long, n_words long, h1 long, h2 long, whole_sha256 string")
+    return docs.transform(batched, run, "doc_id long, n_words long, h1 long, h2 long, whole_sha256 string")
 
 
 def anchors(docs: DataFrame, window: int, gram: int) -> DataFrame:
@@ -82,7 +82,7 @@ def anchors(docs: DataFrame, window: int, gram: int) -> DataFrame:
             if tokens:
                 yield pa.RecordBatch.from_arrays([pa.array(longs(np.concatenate(x))) for x in (tokens, who)], ["token", "h1"])
 
-    return docs.mapInArrow(tidy(run), "token long, h1 long")
+    return docs.transform(batched, run, "token long, h1 long")
 
 
 def fragments(docs: DataFrame, window: int, gram: int, shared=None) -> DataFrame:
@@ -108,7 +108,7 @@ def fragments(docs: DataFrame, window: int, gram: int, shared=None) -> DataFrame
                 t, d, h, a, c, w = zip(*rows[i : i + 20_000])
                 yield pa.RecordBatch.from_arrays([pa.array(longs(np.array(t, U64))), pa.array(d, pa.int64()), pa.array(longs(np.array(h, U64))), pa.array(np.array(a, np.int64)), pa.array(longs(np.array(c, U64))), list_column([longs(x) for x in w], pa.int64())], ["token", "doc_id", "h1", "start", "content", "words"])
 
-    return docs.mapInArrow(tidy(run), "token long, doc_id long, h1 long, start long, content long, words array<long>")
+    return docs.transform(batched, run, "token long, doc_id long, h1 long, start long, content long, words array<long>")
 
 
 def repeated_windows(parts: list[np.ndarray], owner: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
@@ -200,7 +200,7 @@ def repeated_spans(docs: DataFrame, sigs: DataFrame, *, window: int, gram: int,
     total = sigs.agg(F.sum("n_words")).first()[0] or 0
     dealt = parts.withColumn("place", F.coalesce("doc_id", F.lit(LAST))).repartition(max(8, -(-total // SHARD_WORDS)), "token")
     dealt = dealt.withColumn("first", F.min("place").over(Window.partitionBy("token", "content")))
-    found = dealt.select("token", "place", "h1", "start", "first", "words").mapInArrow(tidy(_shard(window)), "place long, h1 long, start long, end long")
+    found = dealt.select("token", "place", "h1", "start", "first", "words").transform(batched, _shard(window), "place long, h1 long, start long, end long")
     return found.select(F.when(F.col("place") < LAST, F.col("place")).alias("doc_id"), "h1", "start", "end")
 
 
@@ -222,7 +222,7 @@ def remove_repeats(docs: DataFrame, *, window: int = 50, gram: int = 16, scratch
     single = _restrict(docs, scratch.save(again.join(known.where(f"n_words >= {window} and first >= doc_id").select("doc_id"), "doc_id", "left_anti"), "copies"), "left_anti")
     spans = scratch.save(repeated_spans(single, sigs, window=window, gram=gram, scratch=scratch), "spans")
     by_doc = spans.groupBy("doc_id").agg(F.collect_list(F.struct("h1", "start", "end")).alias("spans"))
-    cut = docs.join(by_doc, docs["doc_id"].eqNullSafe(by_doc["doc_id"])).select(docs["doc_id"], "text", "spans").mapInArrow(tidy(_removed), "doc_id long, h1 long, cut long, kept string")
+    cut = docs.join(by_doc, docs["doc_id"].eqNullSafe(by_doc["doc_id"])).select(docs["doc_id"], "text", "spans").transform(batched, _removed, "doc_id long, h1 long, cut long, kept string")
     cut = cut.groupBy("doc_id", "h1").agg(F.max("cut").alias("cut"), F.first("kept").alias("kept"))
     k, c = known.alias("k"), cut.alias("c")
     whole = f"k.n_words >= {window} and k.first < coalesce(k.doc_id, {LAST})"

@@ -10,7 +10,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .words import tidy
+from .words import batched
 
 #: Bytes of text encoded at once, and characters of a piece of a long text at least.
 BATCH_BYTES, PIECE_CHARS = 1_000_000, 50_000
@@ -85,5 +85,5 @@ def token_counts(docs: DataFrame, *, model: str | None = None, limit: int = 4096
                     counts[row] += len(ids)
             yield pa.RecordBatch.from_arrays([batch.column(0), pc.binary_length(text).cast(pa.int64()), pa.array(counts, pa.int64())], ["doc_id", "n_bytes", "n_tokens"])
 
-    counted = docs.select("doc_id", F.col("text").cast("string")).mapInArrow(tidy(run), f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_bytes long, n_tokens long")
+    counted = docs.select("doc_id", F.col("text").cast("string")).transform(batched, run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_bytes long, n_tokens long")
     return counted.withColumn("over_limit", F.col("n_tokens") > limit)

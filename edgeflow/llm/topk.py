@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .words import tidy
+from .words import batched
 
 #: Bytes of a query block sent to all tasks, and candidates of a tile. More queries are searched block by block.
 BLOCK_BYTES, TILE_ROWS = 32_000_000, 4096
@@ -109,7 +109,7 @@ def top_k(queries: DataFrame, candidates: DataFrame, *, k: int = 20, scale: int
         block = asked.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b).toArrow() if blocks > 1 else asked.toArrow()
         ids = block.column("vec_id").combine_chunks().to_numpy()
         held = spark.sparkContext.broadcast((ids.astype(np.int64), _matrix(block.column("v").combine_chunks(), width)))
-        lists = rows.mapInArrow(tidy(_search(held, k, width)), "query_id long, vec_id long, score long")
+        lists = rows.transform(batched, _search(held, k, width), "query_id long, vec_id long, score long")
         out = lists if out is None else out.union(lists)
     # merged as a tree: first within branches of the tasks, then over them
     first = _merged(out.withColumn("branch", F.spark_partition_id() % branches), k, "branch").drop("rank", "branch") if out.rdd.getNumPartitions() > branches else out

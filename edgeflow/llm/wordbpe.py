@@ -21,7 +21,9 @@ import regex
 from .words import AT_END, word_bounds, word_hashes
 
 #: Words kept by the cache; it starts anew beyond.
-CACHE_WORDS = 1_000_000
+CACHE_WORDS = 500_000
+#: Words hashed at once, which bounds the memory of a batch.
+HASH_WORDS = 50_000
 #: Characters that normalisation leaves alone but for lower case, and that hold no other kind of white space.
 PLAIN = re.compile(r"[\t\n\r -~¡-ɏ‐-…€]*").fullmatch
 SPECIAL = ("<|startoftext|>", "<|endoftext|>")
@@ -79,7 +81,9 @@ class WordBpe:
         data = np.frombuffer(b"".join(lowered), np.uint8)
         offsets = np.concatenate(([0], np.cumsum([len(x) for x in lowered], dtype=np.int64)))
         starts, ends, words_at = word_bounds(data, offsets)
-        keys, number = np.unique(word_hashes(data, starts, ends), return_inverse=True)
+        runs = [slice(i, i + HASH_WORDS) for i in range(0, len(starts), HASH_WORDS)]
+        hashes = np.concatenate([np.zeros(0, np.uint64), *(word_hashes(data, starts[r], ends[r]) for r in runs)])
+        keys, number = np.unique(hashes, return_inverse=True)
         if len(self.keys) + len(keys) > CACHE_WORDS:
             self.forget()
         place = np.searchsorted(self.keys, keys)

@@ -14,6 +14,7 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark.sql import DataFrame
 
 U64 = np.uint64
 #: Called at the end of every task, to empty what a worker keeps between tasks.
@@ -45,6 +46,18 @@ _LOWER[65:91] += 32
 RUN_BYTES = 500_000
 
 
+#: Rows of the batches that Spark sends to Python, where the session has the default of ten times as many.
+ARROW_ROWS = 1000
+
+
+def batched(df: DataFrame, run, schema) -> DataFrame:
+    """`df` mapped by `run` over Arrow batches of moderate size: whole texts are large rows."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if df.sparkSession.conf.get(name) == "10000":
+        df.sparkSession.conf.set(name, str(ARROW_ROWS))
+    return df.mapInArrow(tidy(run), schema)
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A bijective scrambler of 64-bit words (xor-shift-multiply finaliser)."""
     x = x.astype(U64, copy=True)
