@@ -28,8 +28,7 @@ def build_csr(graph: Graph, path: str, K: int, row_group_bytes: int = 1 << 20, h
     laid = edges.repartitionByRange(K, "pid", "src").sortWithinPartitions("pid", "src", "dst")
     laid.write.mode("overwrite").option("parquet.block.size", row_group_bytes).partitionBy("pid").parquet(f"{path}/edges")
     edge_index(graph, K, how).write.mode("overwrite").parquet(f"{path}/index")
-    read = graph.spark.read
-    return read.schema(edges.schema).parquet(f"{path}/edges"), read.parquet(f"{path}/index")
+    return graph.spark.read.schema(edges.schema).parquet(f"{path}/edges"), graph.spark.read.parquet(f"{path}/index")
 
 
 def pack_adjacency(graph: Graph, max_degree: int = 100_000) -> DataFrame:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-SHARE = (1 - F.sum("edges_useful") / F.sum("edges_scanned"))
+WASTED = "round(1 - sum(edges_useful) / sum(edges_scanned), 6)"
 
 
 def supersteps(m: DataFrame) -> DataFrame:
@@ -15,7 +15,7 @@ def supersteps(m: DataFrame) -> DataFrame:
 
 
 def wasted_share(m: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
-    return m.groupBy(*by).agg(F.sum("edges_scanned").alias("edges_scanned"), F.sum("edges_useful").alias("edges_useful"), F.round(SHARE, 6).alias("wasted"))
+    return m.groupBy(*by).agg(F.sum("edges_scanned").alias("edges_scanned"), F.sum("edges_useful").alias("edges_useful"), F.expr(WASTED).alias("wasted"))
 
 
 def rolled_up(m: DataFrame) -> DataFrame:

@@ -59,7 +59,7 @@ def star(spark: SparkSession, n: int) -> Graph:
 
 
 def clique(spark: SparkSession, n: int, first: int = 0) -> Graph:
-    a = spark.range(n).select("id", F.explode(F.sequence(F.lit(0), F.lit(n - 1))).cast("long").alias("j")).where("id < j")
+    a = spark.range(n).select("id", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long"))).alias("j")).where("id < j")
     return _graph(a, F.col("id") + first, F.col("j") + first, name="clique")
 
 
