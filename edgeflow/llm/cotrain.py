@@ -20,10 +20,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .words import U64, batched, mix, text_runs, word_bounds, word_hashes
+from .words import U64, batched, mix, release, text_runs, word_bounds, word_hashes
 
 #: Labelled documents used for fitting at most, and twice the unlabelled ones.
-SAMPLE = 6000
+SAMPLE = 5000
 BUCKETS, FEATURES, LEAST_DOCS = 1 << 18, 4000, 4
 ROUNDS, SURE, HANDED = 3, 0.98, 300
 META = 16
@@ -225,7 +225,15 @@ def fit(docs: DataFrame, labels: DataFrame, *, sample: int = SAMPLE) -> Model |
     if any(len(np.unique(y[y[:, t] >= 0, t][::4])) < 2 or len(np.unique(y[y[:, t] >= 0, t])) < 2 for t in (0, 1)):
         return None
     parts = {c: got.column(c).combine_chunks() for c in ("text", *columns)}
-    return co_train(content_buckets(parts["text"]), metadata(parts), y)
+    del got
+    rows, figures = content_buckets(parts["text"]), metadata(parts)
+    del parts
+    release()
+    try:
+        return co_train(rows, figures, y)
+    finally:
+        del rows, figures
+        release()
 
 
 def score(docs: DataFrame, model: Model | None) -> DataFrame:

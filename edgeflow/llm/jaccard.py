@@ -27,7 +27,7 @@ from .scratch import Scratch
 from .words import U64, batched, list_column, longs, mix, shingles, texts_of_words
 
 #: Bits of the parity sketch; the distance of two sketches never exceeds that of the sets.
-SKETCH_BITS = 1024
+SKETCH_BITS = 2048
 #: Documents whose sets a task holds at once, and cells of its counts of shingles.
 BATCH_ROWS, CELLS = 1000, 1 << 22
 SKETCH = [f"s{i}" for i in range(SKETCH_BITS // 64)]

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .words import U64, batched, mix, text_runs, word_hashes
+from .words import U64, batched, mix, release, text_runs, word_hashes
 
 #: Fixed: the base patterns with their kinds, in the order of kinds, and the least length of what each takes.
 PATTERNS = (
@@ -252,7 +252,10 @@ def fit(docs: DataFrame, *, sample: int = SAMPLE) -> Field | None:
     sequences, tags = training_lines(texts)
     if not any((t != OUT).any() for t in tags):
         return None
-    return train(sequences, tags)
+    field = train(sequences, tags)
+    del texts, sequences, tags
+    release()
+    return field
 
 
 def field_spans(field: Field, data: np.ndarray, offsets: np.ndarray) -> list[tuple[int, int, int]]:

@@ -21,6 +21,14 @@ U64 = np.uint64
 AT_END: list[Callable[[], None]] = []
 
 
+def release() -> None:
+    """Gives memory that is no longer in use back to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries have no such call
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def tidy(run):
     """A task's work on batches that leaves little memory behind in its worker."""
 
@@ -30,10 +38,7 @@ def tidy(run):
         finally:
             for free in AT_END:
                 free()
-            gc.collect()
-            pa.default_memory_pool().release_unused()
-            with contextlib.suppress(OSError, AttributeError):  # other C libraries have no such call
-                ctypes.CDLL(None).malloc_trim(0)
+            release()
 
     return out
 
