@@ -4,9 +4,10 @@ from __future__ import annotations
 
 from dataclasses import replace
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.lineage import numbered
 from ..schema import Graph
 
 
@@ -46,15 +47,8 @@ def contract(g: Graph, labels: DataFrame, label: str = "component") -> Graph:
 
 
 def relabel_dense(g: Graph) -> tuple[Graph, DataFrame]:
-    """Vertices numbered from 0 in order of vid, and the map (vid, number).
-
-    Ranges are numbered apart and then shifted by what stands before them, so no task sees all vertices.
-    """
-    parts = g.vertices().repartitionByRange("vid").select("vid", F.spark_partition_id().alias("part"))
-    local = parts.withColumn("at", F.row_number().over(Window.partitionBy("part").orderBy("vid")) - 1)
-    counts = parts.groupBy("part").agg(F.count("*").alias("n"), F.min("vid").alias("least"))
-    before = counts.withColumn("before", F.coalesce(F.sum("n").over(Window.orderBy("least").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    names = local.join(before.select("part", "before"), "part").select("vid", (F.col("at") + F.col("before")).cast("long").alias("number"))
+    """Vertices numbered from 0 in order of vid, and the map (vid, number)."""
+    names = numbered(g.vertices(), ["vid"])
     a, b = names.toDF("src", "a"), names.toDF("dst", "b")
     return Graph(g.edges.join(a, "src").join(b, "dst").select(F.col("a").alias("src"), F.col("b").alias("dst"), "weight"), None, g.meta), names
 

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import time
 from collections.abc import Callable
 from dataclasses import dataclass, field
@@ -11,18 +10,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..schema import METRICS, Graph
+from .lineage import cut
 from .partition import assign
 from .program import VertexProgram
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Written to the shared checkpoint folder at once, keeping its partitioning; lost executors don't lose it."""
-    sc = df.sparkSession.sparkContext
-    if not sc.getCheckpointDir():
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="edgeflow-"))
-    return df.checkpoint(eager=True)
-
-
 @dataclass
 class RunResult:
     """state: vid and the program's columns; metrics: one row for each superstep and partition; info: times, counts, choices."""

@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..schema import KIND_SPAN, Graph
+from .lineage import numbered
 
 
 def pid_of(vid, K: int, how: str = "modulo"):
@@ -20,11 +21,9 @@ def assign(vertices: DataFrame, K: int, how: str = "modulo") -> DataFrame:
     """(vid, pid). `range` gives partitions of sizes that differ by one at most, numbered in order of vid."""
     if how != "range":
         return vertices.select("vid", pid_of(F.col("vid"), K, how).alias("pid"))
-    parts = vertices.select("vid").repartitionByRange("vid").select("vid", F.spark_partition_id().alias("part"))
-    counts = parts.groupBy("part").agg(F.count("*").alias("n"), F.min("vid").alias("least"))
-    before = counts.select("part", F.coalesce(F.sum("n").over(Window.orderBy("least").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"), F.sum("n").over(Window.partitionBy()).alias("total"))
-    number = F.row_number().over(Window.partitionBy("part").orderBy("vid")) - 1 + F.col("before")
-    return parts.join(before, "part").select("vid", F.floor(number * K / F.col("total")).cast("int").alias("pid"))
+    placed = numbered(vertices.select("vid"), ["vid"])
+    total = max(1, placed.count())
+    return placed.select("vid", F.floor(F.col("number") * K / total).cast("int").alias("pid"))
 
 
 def choose_partitions(n: int, state_bytes: int, budget_bytes: int) -> int:

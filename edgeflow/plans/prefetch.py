@@ -7,18 +7,14 @@ from concurrent.futures import Future, ThreadPoolExecutor
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .lineage import numbered
 
-def enqueue(frontier: DataFrame, order: list[str] | None = None) -> DataFrame:
-    """(seq, vid): the FIFO positions of a frontier, by default in order of vid.
 
-    Positions are counted within ranges of the order first and shifted by what lies before them.
-    """
+def enqueue(frontier: DataFrame, order: list[str] | None = None) -> DataFrame:
+    """(seq, vid): the FIFO positions of a frontier, by default in order of vid."""
     order = order or ["vid"]
-    parts = frontier.select(*dict.fromkeys([*order, "vid"])).repartitionByRange(*order).withColumn("part", F.spark_partition_id())
-    counts = parts.groupBy("part").agg(F.count("*").alias("n"))
-    before = counts.select("part", F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
-    number = F.row_number().over(Window.partitionBy("part").orderBy(*order)) + F.col("before")
-    return parts.join(F.broadcast(before), "part").select(number.cast("long").alias("seq"), "vid")
+    placed = numbered(frontier.select(*dict.fromkeys([*order, "vid"])), order, "seq")
+    return placed.select((F.col("seq") + 1).alias("seq"), "vid")
 
 
 def request_stream(queue: DataFrame, index: DataFrame, block_bytes: int = 4096, edge_bytes: int = 16) -> DataFrame:

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..plans.lineage import numbered
 from ..schema import Graph, encode
 
 
@@ -78,15 +79,12 @@ def shared_lines(t, least: int = 40, **_) -> DataFrame:
 def links(t, **_) -> DataFrame:
     """A page and the targets of its links; equal targets share a number."""
     found = t("pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("href")).distinct()
-    names = found.select("href").distinct()
-    numbered = names.withColumn("target", F.dense_rank().over(Window.orderBy("href")) - 1)
-    return _edges(found.join(numbered, "href"), _key("page_id", "page"), _key("target", "target"))
+    return _edges(found.join(numbered(found.select("href").distinct(), ["href"], "target"), "href"), _key("page_id", "page"), _key("target", "target"))
 
 
 def hosts(t, **_) -> DataFrame:
     found = t("pages").select("page_id", F.parse_url("url", F.lit("HOST")).alias("host")).where("host is not null")
-    numbered = found.select("host").distinct().withColumn("n", F.dense_rank().over(Window.orderBy("host")) - 1)
-    return _edges(found.join(numbered, "host"), _key("page_id", "page"), _key("n", "host"))
+    return _edges(found.join(numbered(found.select("host").distinct(), ["host"], "n"), "host"), _key("page_id", "page"), _key("n", "host"))
 
 
 GRAPHS = {
