@@ -26,15 +26,21 @@ from .linking import merge_labels
 from .scratch import Scratch
 from .words import U64, batched, list_column, longs, mix, shingles, texts_of_words
 
-#: Bits of the parity sketch; the distance of two sketches never exceeds that of the sets.
-SKETCH_BITS = 2048
 #: Documents whose sets a task holds at once, and cells of its counts of shingles.
 BATCH_ROWS, CELLS = 1000, 1 << 22
-SKETCH = [f"s{i}" for i in range(SKETCH_BITS // 64)]
 #: Largest boundary that the cost estimate may choose, and documents whose ids are sent to all tasks at most.
 LARGEST_LIGHT, BROADCAST_IDS = 24, 1_000_000
 
 
+def sketch_bits(percent: int) -> int:
+    """Bits of the parity sketch, in proportion to the distance that links allow; the distance of two sketches never exceeds that of the sets."""
+    return 1024 << max(0, (100 - percent - 1) // 10).bit_length()
+
+
+def sketch_names(percent: int) -> list[str]:
+    return [f"s{i}" for i in range(sketch_bits(percent) // 64)]
+
+
 def least_overlap(s: int, t: int, percent: int) -> int:
     """Smallest intersection of sets of s and t elements that links them: 100 * i >= percent * (s + t - i)."""
     return -(-percent * (s + t) // (100 + percent))
@@ -81,11 +87,11 @@ def _sketch(elements: np.ndarray, bits: int) -> np.ndarray:
 
 
 def _wide_bits(n: int) -> int:
-    """Cells for a set of n elements: about twice to four times the largest distance of a link times two."""
-    return max(SKETCH_BITS, 1 << (n // 2).bit_length())
+    """Cells for a set of n elements: a few times the largest distance of a link."""
+    return 1 << (n // 2).bit_length()
 
 
-def profiles(docs: DataFrame, words: int, local: int = 4) -> DataFrame:
+def profiles(docs: DataFrame, words: int, percent: int, local: int = 4) -> DataFrame:
     """Two kinds of rows from one scan.
 
     Of each document: doc_id, n, h1 and h2 (fingerprint of the set), sketch
@@ -96,7 +102,8 @@ def profiles(docs: DataFrame, words: int, local: int = 4) -> DataFrame:
     on average is found. The counts only order the prefixes: any order is
     right, this one keeps common shingles out of them.
     """
-    fields = ["doc_id", "n", "h1", "h2", *SKETCH, "wide", "token", "df"]
+    bits, names = sketch_bits(percent), sketch_names(percent)
+    fields = ["doc_id", "n", "h1", "h2", *names, "wide", "token", "df"]
 
     def table(size: int, columns: dict) -> pa.RecordBatch:
         none = {f: pa.nulls(size, pa.list_(pa.int64()) if f == "wide" else pa.int64()) for f in fields}
@@ -108,10 +115,10 @@ def profiles(docs: DataFrame, words: int, local: int = 4) -> DataFrame:
             n = np.array([len(x) for x in sets], np.int64)
             h1 = np.array([np.bitwise_xor.reduce(mix(x)) if len(x) else 0 for x in sets], U64)
             h2 = np.array([np.add.reduce(mix(x ^ U64(0x5851F42D4C957F2D))) if len(x) else 0 for x in sets], U64)
-            sketch = np.stack([_sketch(x, SKETCH_BITS) for x in sets]) if sets else np.zeros((0, len(SKETCH)), np.int64)
-            wide = pa.array([_sketch(x, bits).tolist() if (bits := _wide_bits(len(x))) > SKETCH_BITS else None for x in sets], pa.list_(pa.int64()))
+            sketch = np.stack([_sketch(x, bits) for x in sets]) if sets else np.zeros((0, len(names)), np.int64)
+            wide = pa.array([_sketch(x, own).tolist() if (own := _wide_bits(len(x))) > bits else None for x in sets], pa.list_(pa.int64()))
             columns = {"doc_id": batch.column(0), "n": pa.array(n), "h1": pa.array(longs(h1)), "h2": pa.array(longs(h2)), "wide": wide}
-            yield table(batch.num_rows, columns | {s: pa.array(np.ascontiguousarray(sketch[:, i])) for i, s in enumerate(SKETCH)})
+            yield table(batch.num_rows, columns | {s: pa.array(np.ascontiguousarray(sketch[:, i])) for i, s in enumerate(names)})
             for x in sets:  # a shingle's cell counts its documents at least
                 at = (x >> U64(20)).astype(np.int64) & (CELLS - 1)
                 before = cells[at]
@@ -182,13 +189,13 @@ def _fits(percent: int, a: str, b: str):
     return f"100 * least({a}, {b}) >= {percent} * greatest({a}, {b})"
 
 
-def _apart() -> str:
-    return " + ".join(f"bit_count(x.{s} ^ y.{s})" for s in SKETCH)
+def _apart(percent: int) -> str:
+    return " + ".join(f"bit_count(x.{s} ^ y.{s})" for s in sketch_names(percent))
 
 
 def _near(percent: int):
     """Whether the sketches allow a link: their distance bounds the sets' distance from below."""
-    return f"({_apart()}) * {100 + percent} <= {100 - percent} * (x.n + y.n)"
+    return f"({_apart(percent)}) * {100 + percent} <= {100 - percent} * (x.n + y.n)"
 
 
 def _closer(pairs: DataFrame, sketches: DataFrame, percent: int) -> DataFrame:
@@ -227,10 +234,10 @@ def similar_documents(docs: DataFrame, *, words: int = 5, percent: int = 80, scr
     scratch = scratch or Scratch(spark, "jaccard")
     docs = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
     parts, local = docs.rdd.getNumPartitions(), 4
-    scanned = scratch.save(profiles(docs, words, local), "profiles")
+    scanned = scratch.save(profiles(docs, words, percent, local), "profiles")
     sigs = scanned.where("n is not null")
     some = sigs.where("n > 0 and doc_id is not null")
-    classes = some.groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("id"), *(F.first(s).alias(s) for s in (*SKETCH, "wide")))
+    classes = some.groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("id"), *(F.first(s).alias(s) for s in (*sketch_names(percent), "wide")))
     reps = scratch.save(classes, "classes")
     few = {r["n"]: r["c"] for r in reps.where(F.col("n") <= LARGEST_LIGHT).groupBy("n").agg(F.count("*").alias("c")).collect()}
     boundary = light_boundary(few, percent)
@@ -245,7 +252,7 @@ def similar_documents(docs: DataFrame, *, words: int = 5, percent: int = 80, scr
     wanted = scratch.save(lists.select("id").distinct(), "wanted")
     labels = scratch.save(wanted.select("id", F.col("id").alias("label")), "labels-0")
     if not wanted.isEmpty():
-        sketches = scratch.save(reps.join(wanted, "id", "left_semi").select("id", "n", *SKETCH, "wide"), "sketches")
+        sketches = scratch.save(reps.join(wanted, "id", "left_semi").select("id", "n", *sketch_names(percent), "wide"), "sketches")
 
         def sets_of(ids: DataFrame, name: str) -> DataFrame:
             """The whole sets of some representatives, made again from their texts."""
@@ -285,7 +292,7 @@ def _rounds(lists: DataFrame, labels: DataFrame, sets_of, sketches: DataFrame, p
             led = led.where(f"label <> ll and {_fits(percent, 'n', 'ln')}").select("id", "li").distinct()
             x, y = sketches.drop("wide").alias("x"), sketches.drop("wide").alias("y")
             near = led.join(x, F.col("x.id") == led["id"]).join(y, F.col("li") == F.col("y.id")).where(_near(percent))
-            near = near.groupBy(led["id"]).agg(F.min(F.struct(F.expr(_apart()).alias("apart"), "li")).alias("near"))
+            near = near.groupBy(led["id"]).agg(F.min(F.struct(F.expr(_apart(percent)).alias("apart"), "li")).alias("near"))
             pairs = near.select(F.least("id", "near.li").alias("a"), F.greatest("id", "near.li").alias("b")).distinct()
         if tested is not None:
             pairs = pairs.join(tested, ["a", "b"], "left_anti")
