@@ -70,7 +70,10 @@ def _write(root: str, window: int, per_shard: int):
         for batch in batches:
             slot = batch.column(0).to_numpy()
             own, numbers = slot // per_shard, slot % per_shard
-            raw = memoryview(b"".join(map(zstandard.ZstdDecompressor().decompress, batch.column(1).to_pylist())))
+            flat = np.frombuffer(b"".join(map(zstandard.ZstdDecompressor().decompress, batch.column(1).to_pylist())), np.uint8).reshape(batch.num_rows, stride).copy()
+            body = flat[:, HEAD.itemsize :].reshape(batch.num_rows, 2, window)
+            flat[:, HEAD.itemsize :] = body.transpose(0, 2, 1).reshape(batch.num_rows, 2 * window)
+            raw = memoryview(flat.reshape(-1))
             cuts = [0, *(np.flatnonzero(own[1:] != own[:-1]) + 1).tolist(), len(own)]
             for a, b in zip(cuts, cuts[1:]):
                 if own[a] != shard:
@@ -127,7 +130,7 @@ def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int
             yield table(rest, 1, [open_id], np.array([open_from]))
 
     held = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).transform(batched, numbered, "part long, number long, doc_id long, start long, length long, ids binary")
-    held.write.mode("overwrite").option("compression", "zstd").parquet(scratch.path("tokens"))
+    held.write.mode("overwrite").option("compression", "zstd").option("parquet.compression.codec.zstd.level", "9").parquet(scratch.path("tokens"))
     held = spark.read.schema(held.schema).parquet(scratch.path("tokens"))
     parts = held.groupBy("part").agg(F.count("*").alias("n")).orderBy("part").collect()  # a number for each task of the scan
     begin = dict(zip([r["part"] for r in parts], np.concatenate(([0], np.cumsum([r["n"] for r in parts])))[:-1].tolist())) if parts else {}
@@ -137,12 +140,17 @@ def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int
     first = spark.sparkContext.broadcast(begin)
 
     def records(batches):
-        squeeze = zstandard.ZstdCompressor(level=3).compress
+        squeeze = zstandard.ZstdCompressor(level=9).compress
+        # low bytes first, then high ones: that is how 16-bit ids compress well
+
+        def planes(ids: bytes) -> bytes:
+            return np.frombuffer(ids + bytes(width - len(ids)), np.uint8).reshape(window, 2).T.tobytes()
+
         for batch in batches:
             part, number, doc, start, length = (batch.column(i).to_pylist() for i in range(5))
             slot = slots(np.array([first.value[p] + k for p, k in zip(part, number)], np.int64), total, key)
             head = np.array([(NO_ID if d is None else d, s, n) for d, s, n in zip(doc, start, length)], HEAD)
-            out = [squeeze(h.tobytes() + ids + bytes(width - len(ids))) for h, ids in zip(head, batch.column(5).to_pylist())]
+            out = [squeeze(h.tobytes() + planes(ids)) for h, ids in zip(head, batch.column(5).to_pylist())]
             yield pa.RecordBatch.from_arrays([pa.array(slot), pa.array(out, pa.binary())], ["slot", "record"])
 
     shards = -(-total // per_shard)
