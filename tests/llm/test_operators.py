@@ -254,6 +254,23 @@ def test_neighbours_lie_together():
     assert sorted(laid) == list(range(24)) and sum(a == b for a, b in zip(topic, topic[1:])) >= 16
 
 
+def test_neighbours_over_shards(spark, monkeypatch):
+    """Every topic has a document in each of many index shards; windows hold one topic all the same, as with one shard."""
+    rng = random.Random(3)
+    words = ["".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(7)) for _ in range(12 * 30)]
+    data = [(i, " ".join(rng.choice(words[30 * (i % 12) : 30 * (i % 12) + 30]) for _ in range(40)), "x") for i in range(144)]
+    docs = spark.createDataFrame(data, "doc_id long, text string, z string").repartition(6)
+    out = []
+    for tokens in (2000, packing.SHARD_TOKENS):
+        monkeypatch.setattr(packing, "SHARD_TOKENS", tokens)
+        by_seq = {}
+        for r in packing.pack(docs, window=1024).collect():
+            by_seq.setdefault(r["sequence_id"], []).append((r["offset"], r["doc_id"] % 12))
+        lists = [[t for _, t in sorted(s)] for s in by_seq.values()]
+        out.append(sum(a == b for x in lists for a, b in zip(x, x[1:])) / sum(len(x) - 1 for x in lists))
+    assert out[0] == out[1] > 0.75
+
+
 def test_training_order(spark, docs, rows, none, tmp_path):
     root = f"file://{tmp_path}/shards"
     got = materialise.materialise(docs, root, window=64, per_shard=100).collect()
