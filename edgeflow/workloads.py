@@ -167,7 +167,7 @@ def adaptive_regret(spark: SparkSession, sf_dir: str, graphs: Iterable[str] = ("
 def growth_diameter(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .queries import QUERIES
 
-    return QUERIES["growth_diameter"](spark, sf_dir)
+    return QUERIES["growth_diameter_whole"](spark, sf_dir)
 
 
 def bfs_horizon(spark: SparkSession, sf_dir: str) -> DataFrame:

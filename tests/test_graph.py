@@ -6,7 +6,7 @@ import warnings
 import pytest
 from pyspark.sql import functions as F
 
-from edgeflow import sqlapi
+from edgeflow import queries, sqlapi
 from edgeflow.operators import graphs as ops
 from edgeflow.plans import cost, engines, layout, loop, metrics, partition, policy, prefetch, programs
 from edgeflow.plans.engines import edge_scan, lookahead, sorted_shard
@@ -245,3 +245,24 @@ def test_readers_and_errors(spark, tmp_path):
 def test_sql_surface(spark, small):
     g = tables.from_tables(spark, small, "geography")
     assert {r["hop"] for r in sqlapi.khop(g, 0, 2).collect()} == {0, 1, 2}
+
+
+def test_growth_to_the_last_level(spark):
+    """More than eight levels: distances of a cut against a breadth-first search over dictionaries."""
+    d = "/root/testdata/sf0.01"
+    lines = spark.read.parquet(f"{d}/lineitem.parquet").join(spark.read.parquet(f"{d}/orders.parquet"), F.expr("l_orderkey = o_orderkey")).where("year(o_orderdate) <= 1995")
+    near = {}
+    for order, part in lines.select("l_orderkey", "l_partkey").collect():
+        near.setdefault(order * 16 + 5, []).append(part * 16 + 4)
+        near.setdefault(part * 16 + 4, []).append(order * 16 + 5)
+    sources, expected = [v for v in (4, 20, 21) if v in near], {}
+    for source in sources:
+        depth, queue = {source: 0}, [source]
+        for v in queue:
+            for w in near[v]:
+                if w not in depth:
+                    depth[w] = depth[v] + 1
+                    queue.append(w)
+        expected[source] = (max(depth.values()), len(depth))
+    got = queries.cut_distances(spark, d, 1995, [4, 20, 21]).groupBy("source").agg(F.max("depth"), F.count("*")).collect()
+    assert {r[0]: tuple(r)[1:] for r in got} == expected and max(e for e, _ in expected.values()) > 8
