@@ -266,3 +266,39 @@ def test_growth_to_the_last_level(spark):
         expected[source] = (max(depth.values()), len(depth))
     got = queries.cut_distances(spark, d, 1995, [4, 20, 21]).groupBy("source").agg(F.max("depth"), F.count("*")).collect()
     assert {r[0]: tuple(r)[1:] for r in got} == expected and max(e for e, _ in expected.values()) > 8
+
+
+def test_measures_of_the_whole_run(spark, small):
+    """Every superstep of WCC counted over dictionaries, to the one that changes nothing."""
+    near = {}
+    for a, b in tables.from_tables(spark, small, "thin").edges.select("src", "dst").collect():
+        near.setdefault(a, []).append(b)
+        near.setdefault(b, []).append(a)
+    label, active, rows = {v: v for v in near}, set(near), []
+    part = {v: v // 16 % queries.K for v in near}
+    while active:
+        new = dict(label)
+        for v in active:
+            for w in near[v]:
+                new[w] = min(new[w], label[v])
+        after = {v for v in near if new[v] < label[v]}
+        for p in range(queries.K):
+            own = [v for v in near if part[v] == p]
+            rows.append((len(rows) // queries.K + 1, p, sum(len(near[v]) for v in own), sum(len(near[v]) for v in own if v in active), len(active.intersection(own)), len(after.intersection(own))))
+        label, active = new, after
+    assert rows[-1][0] == 15
+    run = lambda name: queries.QUERIES[f"{name}_whole"](spark, small)
+    assert sorted(tuple(r) for r in run("superstep_metrics_edge_scan").collect()) == rows
+    scanned, useful = sum(r[2] for r in rows), sum(r[3] for r in rows)
+    got = run("wasted_share").first()
+    assert (got["edges_scanned"], got["edges_useful"], float(got["wasted"])) == (scanned, useful, round(1 - useful / scanned, 6)) and round(float(got["wasted"]), 3) == 0.842
+    per = {r["pid"]: (r["edges_scanned"], r["edges_useful"]) for r in run("wasted_by_partition").collect()}
+    assert per == {p: (sum(r[2] for r in rows if r[1] == p), sum(r[3] for r in rows if r[1] == p)) for p in range(queries.K)}
+    assert {r["edges_scanned"] for r in run("metrics_rollup").where("step is null").collect()} == {scanned}
+    touched, index = {}, set()
+    for step, p, edges, used, *_ in rows:
+        touched[step] = touched.get(step, 0) + (used if p in index else edges)
+        if 1 - used / edges > 0.501:
+            index.add(p)
+    assert {r["step"]: r["touched"] for r in run("adaptive_touched_501").collect()} == touched
+    assert all(abs(r["scan_s"] - scanned * 16 / 1e6 / speed) < 1e-6 for r in run("modelled_seconds").collect() for speed in [{"ram": 2605.0, "ssd": 355.0, "disk": 174.0}[r["medium"]]])
