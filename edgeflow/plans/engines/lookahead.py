@@ -85,7 +85,7 @@ def _fixpoint(state: DataFrame, edges: DataFrame) -> DataFrame:
     return state.groupBy("pid").cogroup(edges.groupBy("pid")).applyInArrow(local, "vid long, pid int, component long")
 
 
-def run_local(graph: Graph, *, K: int = 8, how: str = "modulo", max_rounds: int = 1000) -> RunResult:
+def run_local(graph: Graph, *, K: int = 8, how: str = "modulo", max_rounds: int | None = None) -> RunResult:
     """Smallest labels with immediate visibility inside partitions: local fixpoints, then one exchange over the crossing edges."""
     from ..partition import assign
 
@@ -96,7 +96,9 @@ def run_local(graph: Graph, *, K: int = 8, how: str = "modulo", max_rounds: int
     inner = placed.where("pa = pb").select("src", "dst", F.col("pa").alias("pid"))
     crossing = placed.where("pa <> pb").select("src", "dst")
     state, rounds = v.withColumn("component", F.col("vid")), 0
-    while rounds < max_rounds:
+    while True:
+        if rounds == max_rounds:
+            raise RuntimeError(f"components are not final after {rounds} rounds")
         rounds += 1
         state = cut(_fixpoint(state, inner))
         sent = crossing.join(state.select(F.col("vid").alias("src"), "component"), "src").groupBy(F.col("dst").alias("vid")).agg(F.min("component").alias("u"))

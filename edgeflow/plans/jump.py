@@ -10,13 +10,15 @@ from ..schema import METRICS, Graph
 from .loop import RunResult, cut
 
 
-def wcc_jump(graph: Graph, max_rounds: int = 100) -> RunResult:
+def wcc_jump(graph: Graph, max_rounds: int | None = None) -> RunResult:
     """Same result as the program wcc. Each round hooks every class to its smallest neighbour class and halves the pointers."""
     began, spark = time.monotonic(), graph.spark
     edges = cut(graph.edges.where("src <> dst").select("src", "dst").distinct())
     state = cut(graph.vertices().select("vid", F.col("vid").alias("component")))
     rounds = 0
-    while rounds < max_rounds:
+    while True:
+        if rounds == max_rounds:
+            raise RuntimeError(f"components are not final after {rounds} rounds")
         rounds += 1
         near = edges.join(state.toDF("src", "label"), "src").groupBy(F.col("dst").alias("vid")).agg(F.min("label").alias("near"))
         hooked = state.join(near, "vid", "left").select("vid", "component", F.least("component", "near").alias("low"))

@@ -45,12 +45,14 @@ def initial_state(graph: Graph, program: VertexProgram, K: int, how: str) -> Dat
 
 
 def iterate(graph: Graph, program: VertexProgram, scatter: Callable[[int, DataFrame, list[Counters]], tuple[DataFrame, dict[int, str], dict[int, int]]], *, K: int, how: str = "modulo", max_steps: int | None = None, stop: Callable[[list[dict]], bool] | None = None) -> RunResult:
-    """Supersteps until no vertex is active (or max_steps, or `stop` says so).
+    """Supersteps until no vertex is active (or the program's rounds are done, or the caller's max_steps, or `stop` says so).
+
+    info["finished"]: whether the run was not cut short by the caller's max_steps or `stop`.
 
     `scatter(step, state, counters)` gives the combined updates, each partition's mode and the edges it reads.
     Useful edges are the out-edges of active vertices, known from the state without touching edges.
     """
-    most, began = min(max_steps or program.max_steps, program.max_steps), time.monotonic()
+    most, began = min((n for n in (max_steps, program.max_steps) if n is not None), default=None), time.monotonic()
     state = cut(initial_state(graph, program, K, how))
     edges_of = {r["pid"]: r["e"] for r in state.groupBy("pid").agg(F.sum("deg").alias("e")).collect()}  # K rows
     rows, seconds, step = [], [], 0
@@ -60,7 +62,7 @@ def iterate(graph: Graph, program: VertexProgram, scatter: Callable[[int, DataFr
         return sorted((Counters(r["pid"], r["a"], r["u"], edges_of[r["pid"]]) for r in got), key=lambda c: c.pid)
 
     now = counters(state)
-    while step < most and any(c.active for c in now):
+    while (most is None or step < most) and any(c.active for c in now):
         step, t = step + 1, time.monotonic()
         combined, modes, reads = scatter(step, state, now)
         state = cut(program.merged(state, combined))
@@ -72,5 +74,6 @@ def iterate(graph: Graph, program: VertexProgram, scatter: Callable[[int, DataFr
         if stop and stop(rows):
             break
     spark = graph.spark
-    info = {"supersteps": step, "K": K, "edges": sum(edges_of.values()), "step_seconds": seconds, "run_seconds": time.monotonic() - began}
+    finished = step == program.max_steps or not any(c.active for c in now)
+    info = {"supersteps": step, "finished": finished, "K": K, "edges": sum(edges_of.values()), "step_seconds": seconds, "run_seconds": time.monotonic() - began}
     return RunResult(program.result(state), spark.createDataFrame(rows, METRICS), info)

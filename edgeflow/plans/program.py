@@ -30,7 +30,8 @@ class VertexProgram:
     keep_update: Column | None = None
     aggregate: Callable[[DataFrame], DataFrame] | None = None
     monotone: bool = False
-    max_steps: int = 1000
+    #: Rounds of a program that has so many; None runs until no vertex is active.
+    max_steps: int | None = None
     state_bytes: int = 24
     #: Whether an unsent gather also runs for vertices without updates (all expressions take nulls).
     output: dict[str, Column] = field(default_factory=dict)

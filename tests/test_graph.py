@@ -302,3 +302,42 @@ def test_measures_of_the_whole_run(spark, small):
             index.add(p)
     assert {r["step"]: r["touched"] for r in run("adaptive_touched_501").collect()} == touched
     assert all(abs(r["scan_s"] - scanned * 16 / 1e6 / speed) < 1e-6 for r in run("modelled_seconds").collect() for speed in [{"ram": 2605.0, "ssd": 355.0, "disk": 174.0}[r["medium"]]])
+
+
+def test_no_bound_cuts_a_run(spark, monkeypatch):
+    """A chain of more than 1000 supersteps, whose vertices are only counted here, runs to its end; bounds that stop a run show."""
+    length = 1500
+    left = iter(range(length - 1, -1, -1))
+    state = spark.createDataFrame([(0, 0, 1, True)], "vid long, pid int, deg long, active boolean")
+
+    class Chain:
+        """State and counters of the loop: one vertex is active until the chain's end."""
+
+        sparkSession = spark
+
+        def groupBy(self, *_):
+            return self
+
+        def agg(self, *by):
+            return self if len(by) == 2 else state.groupBy("pid").agg(*by)
+
+        def collect(self):
+            a = next(left)
+            return [{"pid": 0, "a": int(a > 0), "u": int(a > 0)}]
+
+    program = programs.wcc()
+    monkeypatch.setattr(loop, "initial_state", lambda *_: Chain())
+    monkeypatch.setattr(loop, "cut", lambda s: s)
+    monkeypatch.setattr(VertexProgram, "merged", lambda self, s, _: s)
+    monkeypatch.setattr(VertexProgram, "result", lambda self, s: state)
+    out = loop.iterate(of(spark, [(1, 2)]), program, lambda *_: (None, {0: "scan"}, {0: 1}), K=1)
+    assert out.info["supersteps"] == length - 1 and out.info["finished"]
+
+
+def test_bounds_show(spark):
+    g = ops.symmetrize(synth.path(spark, 6))
+    assert not edge_scan.run(g, programs.wcc(), max_steps=2).info["finished"] and edge_scan.run(g, programs.wcc()).info["finished"]
+    assert edge_scan.run(g, programs.pagerank(2, 6), max_steps=9).info["finished"]
+    for bounded in (lookahead.run_local, wcc_jump):
+        with pytest.raises(RuntimeError, match="not final"):
+            bounded(g, max_rounds=1)
