@@ -254,6 +254,18 @@ def test_neighbours_lie_together():
     assert sorted(laid) == list(range(24)) and sum(a == b for a, b in zip(topic, topic[1:])) >= 16
 
 
+def test_all_terms_ask_until_the_window_is_full():
+    rare = np.repeat(np.arange(100, 120), 9)  # weightier than what the seed shares with others
+    seed = np.append(rare, [7, 8]).astype("<u2")
+    short = [np.array([7, 8, 200 + i], "<u2") for i in range(50)]
+    other = [np.array([900 + i, 1000 + i, 1100 + i], "<u2") for i in range(60)]
+    docs = [seed, *other, *short]
+    df = np.bincount(np.concatenate([np.unique(d) for d in docs]), minlength=packing.VOCABULARY)
+    index = packing.LexicalIndex(docs, df, len(docs), sum(map(len, docs)) / len(docs))
+    laid = packing.window_order(docs, index, len(seed) + 150)
+    assert sorted(laid) == list(range(111)) and laid[0] == 0 and sorted(laid[1:51]) == list(range(61, 111))
+
+
 def test_neighbours_over_shards(spark, monkeypatch):
     """Every topic has a document in each of many index shards; windows hold one topic all the same, as with one shard."""
     rng = random.Random(3)
