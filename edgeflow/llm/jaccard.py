@@ -112,9 +112,7 @@ def profiles(docs: DataFrame, words: int, percent: int, local: int = 4) -> DataF
     def run(batches):
         cells, often = np.zeros(CELLS, np.uint8), []
         for batch, sets in _sets(batches, words):
-            n = np.array([len(x) for x in sets], np.int64)
-            h1 = np.array([np.bitwise_xor.reduce(mix(x)) if len(x) else 0 for x in sets], U64)
-            h2 = np.array([np.add.reduce(mix(x ^ U64(0x5851F42D4C957F2D))) if len(x) else 0 for x in sets], U64)
+            n, h1, h2 = fingerprints(sets)
             sketch = np.stack([_sketch(x, bits) for x in sets]) if sets else np.zeros((0, len(names)), np.int64)
             wide = pa.array([_sketch(x, own).tolist() if (own := _wide_bits(len(x))) > bits else None for x in sets], pa.list_(pa.int64()))
             columns = {"doc_id": batch.column(0), "n": pa.array(n), "h1": pa.array(longs(h1)), "h2": pa.array(longs(h2)), "wide": wide}
@@ -176,12 +174,21 @@ def postings(docs: DataFrame, words: int, percent: int, boundary: int, common) -
     return docs.transform(batched, run, "token long, h1 long, n long")
 
 
+def fingerprints(sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """n, h1 and h2 of each set."""
+    n = np.array([len(x) for x in sets], np.int64)
+    h1 = np.array([np.bitwise_xor.reduce(mix(x)) if len(x) else 0 for x in sets], U64)
+    h2 = np.array([np.add.reduce(mix(x ^ U64(0x5851F42D4C957F2D))) if len(x) else 0 for x in sets], U64)
+    return n, h1, h2
+
+
 def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
     def run(batches):
         for batch, sets in _sets(batches, words):
-            yield pa.RecordBatch.from_arrays([batch.column(0), list_column([longs(x) for x in sets], pa.int64())], ["id", "elements"])
+            n, h1, h2 = fingerprints(sets)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n), pa.array(longs(h1)), pa.array(longs(h2)), list_column([longs(x) for x in sets], pa.int64())], ["id", "n", "h1", "h2", "elements"])
 
-    return docs.transform(batched, run, "id long, elements array<long>")
+    return docs.transform(batched, run, "id long, n long, h1 long, h2 long, elements array<long>")
 
 
 def _fits(percent: int, a: str, b: str):
@@ -237,8 +244,11 @@ def similar_documents(docs: DataFrame, *, words: int = 5, percent: int = 80, scr
     scanned = scratch.save(profiles(docs, words, percent, local), "profiles")
     sigs = scanned.where("n is not null")
     some = sigs.where("n > 0 and doc_id is not null")
-    classes = some.groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("id"), *(F.first(s).alias(s) for s in (*sketch_names(percent), "wide")))
-    reps = scratch.save(classes, "classes")
+    # several texts of one doc_id: a set's own fingerprint is its id, otherwise the smallest doc_id that has it
+    several = not some.groupBy("doc_id").count().where("count > 1").isEmpty()
+    own_id = F.xxhash64("n", "h1", "h2") if several else F.col("first")
+    classes = some.groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("first"), *(F.first(s).alias(s) for s in (*sketch_names(percent), "wide")))
+    reps = scratch.save(classes.withColumn("id", own_id), "classes")
     few = {r["n"]: r["c"] for r in reps.where(F.col("n") <= LARGEST_LIGHT).groupBy("n").agg(F.count("*").alias("c")).collect()}
     boundary = light_boundary(few, percent)
     top = scanned.where("token is not null").groupBy("token").agg(F.sum("df").alias("df")).where(F.col("df") >= local * max(1, parts)).toPandas()
@@ -256,19 +266,28 @@ def similar_documents(docs: DataFrame, *, words: int = 5, percent: int = 80, scr
 
         def sets_of(ids: DataFrame, name: str) -> DataFrame:
             """The whole sets of some representatives, made again from their texts."""
-            ids = scratch.save(ids.withColumnRenamed("id", "doc_id"), f"{name}-ids")
+            if several:
+                ids = ids.join(reps, "id").select("id", F.col("first").alias("doc_id"))
+            else:
+                ids = ids.select("id", F.col("id").alias("doc_id"))
+            ids = scratch.save(ids, f"{name}-ids")
             ids = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
-            return scratch.save(shingle_sets(docs.join(ids, "doc_id", "left_semi"), words).dropDuplicates(["id"]), f"{name}-sets")
+            sets = shingle_sets(docs.join(ids, "doc_id", "left_semi"), words)
+            if several:  # of a doc_id's sets those that were asked for
+                sets = sets.withColumn("id", F.xxhash64("n", "h1", "h2")).join(ids, "id", "left_semi")
+            return scratch.save(sets.select("id", "elements").dropDuplicates(["id"]), f"{name}-sets")
 
         labels = _rounds(lists, labels, sets_of, sketches, percent, scratch)
     member = some.select("doc_id", "n", "h1", "h2").join(reps.select("n", "h1", "h2", "id"), ["n", "h1", "h2"]).join(labels, "id", "left").select("doc_id", F.coalesce("label", "id").alias("label"))
-    if some.groupBy("doc_id").count().where("count > 1").isEmpty():
+    if not several:
         named = member
     else:  # several texts of one doc_id tie their classes together
         ties = member.groupBy("doc_id").agg(F.min("label").alias("a")).join(member, "doc_id").where("a <> label").select("a", F.col("label").alias("b")).distinct()
         base = member.select(F.col("label").alias("id"), "label").distinct()
         tied = merge_labels(base, ties, scratch, "ties").withColumnRenamed("label", "to")
-        named = member.join(tied.withColumnRenamed("id", "label"), "label").select("doc_id", F.col("to").alias("label")).distinct()
+        named = scratch.save(member.join(tied.withColumnRenamed("id", "label"), "label").select("doc_id", F.col("to").alias("label")).distinct(), "named")
+        smallest = named.groupBy("label").agg(F.min("doc_id").alias("smallest"))
+        named = named.join(smallest, "label").select("doc_id", F.col("smallest").alias("label"))
     # a class is named by its smallest member: labels are smallest representatives, and those smallest copies
     return sigs.select("doc_id", F.col("n").alias("n_shingles")).join(named, "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("label", "doc_id").alias("component_id"))
 

@@ -104,6 +104,20 @@ def test_boundary_and_repeated_ids(spark):
     assert sorted(map(str, (tuple(r) for r in kept.collect()))) == sorted(map(str, [(1, "a b c"), (None, "a b c")]))
 
 
+def test_near_texts_under_one_id(spark):
+    """A doc_id's second text has near copies elsewhere; each text is verified as itself, whichever comes first."""
+    rng = random.Random(6)
+    base = [[f"w{rng.randrange(10**6)}" for _ in range(120)] for _ in range(6)]
+    near = lambda k, i: " ".join(w if j != i else "other" for j, w in enumerate(base[k]))
+    data = []
+    for k in range(3):  # doc_id k: a text like that of 10 + k and one like that of 20 + k
+        data += [(k, near(2 * k, 0)), (k, near(2 * k + 1, 0)), (10 + k, near(2 * k, 119)), (20 + k, near(2 * k + 1, 119))]
+    for rows in (data, data[::-1]):
+        df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+        got = jaccard.similar_documents(df, words=3, percent=80).collect()
+        assert sorted((r["doc_id"], r["component_id"]) for r in got) == sorted((i, i % 10) for i, _ in data)
+
+
 def removed(pairs, window):
     first, split = {}, {}
     for i, t in sorted(pairs, key=lambda p: p[0]):
