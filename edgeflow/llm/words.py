@@ -56,7 +56,10 @@ ARROW_ROWS = 1000
 
 
 def batched(df: DataFrame, run, schema) -> DataFrame:
-    """`df` mapped by `run` over Arrow batches of moderate size: whole texts are large rows."""
+    """`df` mapped by `run` over Arrow batches of moderate size: whole texts are large rows.
+
+    Plans take the size of batches when they run, so the session's default is lowered and stays so; a size that the user set is kept.
+    """
     name = "spark.sql.execution.arrow.maxRecordsPerBatch"
     if df.sparkSession.conf.get(name) == "10000":
         df.sparkSession.conf.set(name, str(ARROW_ROWS))
@@ -104,17 +107,50 @@ def word_bounds(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.n
     return starts, ends, np.searchsorted(starts, offsets)
 
 
-def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    if not len(starts):
-        return np.zeros(0, U64)
-    sizes = ends - starts
+#: Bytes of words that are hashed at once; a longer word is hashed piece by piece.
+HASH_BYTES = 1_000_000
+
+
+def _hash_run(data: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     begin = np.concatenate(([0], np.cumsum(sizes)[:-1]))
     place = np.arange(int(sizes.sum())) - np.repeat(begin, sizes)
-    value = data[place + np.repeat(starts, sizes)].astype(U64) + U64(1)
-    value *= _WEIGHT[place & 65535]
-    if len(place) and place.max() > 65535:
+    return mix(np.add.reduceat(_weighed(data[place + np.repeat(starts, sizes)], place), begin) + sizes.astype(U64))
+
+
+def _weighed(own: np.ndarray, place: np.ndarray) -> np.ndarray:
+    value = (own.astype(U64) + U64(1)) * _WEIGHT[place & 65535]
+    if len(place) and place[-1] > 65535 or place.max(initial=0) > 65535:
         value += mix(place.astype(U64) >> U64(16)) * (place > 65535)
-    return mix(np.add.reduceat(value, begin) + sizes.astype(U64))
+    return value
+
+
+def _hash_long(data: np.ndarray, start: int, size: int) -> np.ndarray:
+    """The same hash of one long word, whose weighed bytes are summed in pieces."""
+    total = np.zeros(1, U64)
+    for at in range(0, size, HASH_BYTES):
+        place = np.arange(at, min(size, at + HASH_BYTES))
+        total += np.add.reduce(_weighed(data[start + place[0] : start + place[-1] + 1], place))
+    return mix(total + U64(size))
+
+
+def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """A hash of each word, in memory in proportion to the words' number, whatever their bytes."""
+    out = np.zeros(len(starts), U64)
+    sizes = ends - starts
+    upto, row = np.cumsum(sizes), 0
+    while row < len(starts):
+        end = max(row + 1, int(np.searchsorted(upto, (upto[row - 1] if row else 0) + HASH_BYTES, "right")))
+        out[row:end] = _hash_long(data, int(starts[row]), int(sizes[row])) if sizes[row] > HASH_BYTES else _hash_run(data, starts[row:end], sizes[row:end])
+        row = end
+    return out
+
+
+def sums_of(mask: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """How many are set in each of some spans, which must not overlap, be empty, or be out of order."""
+    if not len(starts):
+        return np.zeros(0, np.int64)
+    cuts = np.stack((starts, ends), axis=1).reshape(-1)
+    return np.add.reduceat(mask, cuts[:-1] if cuts[-1] == len(mask) else cuts, dtype=np.int64)[::2]
 
 
 def shingles(words: np.ndarray, k: int) -> np.ndarray:
