@@ -257,13 +257,25 @@ def test_pack(docs, rows, none):
     assert packing.pack(none).count() == 0
 
 
+def laid_out(docs, index, window):
+    """The documents of one index in the order in which they lie, those of open windows last."""
+    full, rest = packing.shard_windows(docs, index, window)
+    assert all(sum(n for *_, n in w) == window for w in full)
+    seen = {}
+    for doc, start, length in [p for w in full for p in w] + [(d, s, len(docs[d]) - s) for d, s in rest]:
+        assert seen.get(doc, 0) == start
+        seen[doc] = start + length
+    assert all(seen[i] == len(d) for i, d in enumerate(docs))
+    return list(seen)
+
+
 def test_neighbours_lie_together():
     rng = np.random.default_rng(2)
     topics = [rng.integers(1000 * k, 1000 * k + 60, 40).astype("<u2") for k in range(1, 5) for _ in range(6)]
     order = rng.permutation(24)
     docs = [topics[i] for i in order]
     df = np.bincount(np.concatenate([np.unique(d) for d in docs]), minlength=packing.VOCABULARY)
-    laid = packing.window_order(docs, packing.LexicalIndex(docs, df, 24, 40.0), 240)
+    laid = laid_out(docs, packing.LexicalIndex(docs, df, 24, 40.0), 240)
     topic = [order[i] // 6 for i in laid]
     assert sorted(laid) == list(range(24)) and sum(a == b for a, b in zip(topic, topic[1:])) >= 16
 
@@ -276,25 +288,53 @@ def test_all_terms_ask_until_the_window_is_full():
     docs = [seed, *other, *short]
     df = np.bincount(np.concatenate([np.unique(d) for d in docs]), minlength=packing.VOCABULARY)
     index = packing.LexicalIndex(docs, df, len(docs), sum(map(len, docs)) / len(docs))
-    laid = packing.window_order(docs, index, len(seed) + 150)
+    laid = laid_out(docs, index, len(seed) + 150)
     assert sorted(laid) == list(range(111)) and laid[0] == 0 and sorted(laid[1:51]) == list(range(61, 111))
 
 
 def test_neighbours_over_shards(spark, monkeypatch):
-    """Every topic has a document in each of many index shards; windows hold one topic all the same, as with one shard."""
+    """Topics dealt over all partitions meet again in the windows, with one shard as with many; open windows of all shards meet too."""
     rng = random.Random(3)
     words = ["".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(7)) for _ in range(12 * 30)]
-    data = [(i, " ".join(rng.choice(words[30 * (i % 12) : 30 * (i % 12) + 30]) for _ in range(40)), "x") for i in range(144)]
-    docs = spark.createDataFrame(data, "doc_id long, text string, z string").repartition(6)
-    out = []
-    for tokens in (2000, packing.SHARD_TOKENS):
+    data = [(i, " ".join(rng.choice(words[30 * (i % 12) : 30 * (i % 12) + 30]) for _ in range(40)), "x") for i in range(600)]
+    docs = spark.createDataFrame(data, "doc_id long, text string, leaf string").repartition(6)
+    monkeypatch.setattr(packing, "LEAF_DOCS", 8)
+    for tokens in (8000, packing.SHARD_TOKENS):
         monkeypatch.setattr(packing, "SHARD_TOKENS", tokens)
         by_seq = {}
         for r in packing.pack(docs, window=1024).collect():
             by_seq.setdefault(r["sequence_id"], []).append((r["offset"], r["doc_id"] % 12))
         lists = [[t for _, t in sorted(s)] for s in by_seq.values()]
-        out.append(sum(a == b for x in lists for a, b in zip(x, x[1:])) / sum(len(x) - 1 for x in lists))
-    assert out[0] == out[1] > 0.75
+        assert sum(a == b for x in lists for a, b in zip(x, x[1:])) / sum(len(x) - 1 for x in lists) > 0.75
+        assert sum(sum(1 for _ in x) > 0 for x in lists) and len([s for s in by_seq if s < packing.OF_SHARD]) <= 13
+
+
+def test_neighbours_against_the_whole_corpus():
+    """BM25 scores of what shards find for a seed against the best of all documents, on the given texts in eight shards."""
+    import pyarrow.parquet as pq
+
+    texts = pq.read_table("/root/testdata/sf0.01/documents.parquet").column("text").to_pylist()
+    docs = [np.frombuffer(x, "<u2") for x in wordbpe.WordBpe().encode([t or "" for t in texts])]
+    docs = [d for d in docs if len(d)]
+    df = np.bincount(np.concatenate([np.unique(d) for d in docs]), minlength=packing.VOCABULARY)
+    mean = sum(map(len, docs)) / len(docs)
+    index = packing.LexicalIndex(docs, df, len(docs), mean)
+    x = packing.vectors(docs, packing.projection(df, len(docs)))
+    tree = packing.Tree.fitted(x, np.array([len(d) for d in docs]))
+    leaf, place = tree.places(x)
+    order = np.lexsort((place, leaf))
+    shard = np.empty(len(docs), int)
+    shard[order] = np.cumsum([len(docs[i]) for i in order]) * 8 // (sum(map(len, docs)) + 1)
+    dealt = np.random.default_rng(1).permutation(shard)
+    found = {"shards": [], "random": []}
+    for seed in range(0, len(docs), 10):
+        own = np.ones(len(docs), bool)
+        own[seed] = False
+        best = index.best(index.seed_terms[seed], own, 8)[1].sum()
+        for name, of in (("shards", shard), ("random", dealt)):
+            found[name].append(index.best(index.seed_terms[seed], own & (of == of[seed]), 8)[1].sum() / max(1e-9, best))
+    print({k: round(float(np.mean(v)), 3) for k, v in found.items()})
+    assert np.mean(found["shards"]) > max(0.9, np.mean(found["random"]) + 0.03)
 
 
 def test_training_order(spark, docs, rows, none, tmp_path):
