@@ -123,10 +123,19 @@ def label_propagation(edges: str, rounds: int) -> str:
     return f"WITH {', '.join(out)} SELECT vid, label FROM r{rounds}"
 
 
-def wcc_metrics(edges: str, steps: int, parts: int) -> str:
-    """(step, pid, edges_scanned, edges_useful, active_in, active_out) of the first supersteps of a full scan."""
-    out = [f"e AS MATERIALIZED (SELECT src, dst FROM ({sym(edges)}))", f"v AS MATERIALIZED (SELECT src AS vid, CAST((src // 16) % {parts} AS INTEGER) AS pid, count(*) AS deg FROM e GROUP BY src)", "s0 AS (SELECT vid, pid, deg, vid AS label, true AS active FROM v)"]
+def wcc_metrics(edges: str, steps: int, parts: int, block: int = 1 << 20) -> str:
+    """(step, pid, edges_scanned, edges_useful, active_in, active_out, edges_blocks) of the first supersteps of a full scan.
+
+    edges_blocks: the edges of blocks of about `block` edges, in order of source, that hold any of an active vertex.
+    """
+    out = [
+        f"e AS MATERIALIZED (SELECT src, dst FROM ({sym(edges)}))",
+        f"d AS MATERIALIZED (SELECT src AS vid, CAST((src // 16) % {parts} AS INTEGER) AS pid, count(*) AS deg FROM e GROUP BY src)",
+        f"v AS MATERIALIZED (SELECT vid, pid, deg, (sum(deg) OVER (PARTITION BY pid ORDER BY vid) - deg) // {block} AS block FROM d)",
+        "s0 AS (SELECT vid, pid, deg, block, vid AS label, true AS active FROM v)",
+    ]
     for i in range(steps):
-        out.append(f"s{i + 1} AS MATERIALIZED (SELECT s.vid, s.pid, s.deg, least(s.label, coalesce(u.m, s.label)) AS label, coalesce(u.m < s.label, false) AS active FROM s{i} s LEFT JOIN (SELECT e.dst AS vid, min(a.label) AS m FROM e JOIN s{i} a ON a.vid = e.src WHERE a.active GROUP BY e.dst) u USING (vid))")
-        out.append(f"m{i + 1} AS (SELECT CAST({i + 1} AS INTEGER) AS step, a.pid, CAST(sum(a.deg) AS BIGINT) AS edges_scanned, CAST(sum(CASE WHEN a.active THEN a.deg ELSE 0 END) AS BIGINT) AS edges_useful, count_if(a.active) AS active_in, count_if(b.active) AS active_out FROM s{i} a JOIN s{i + 1} b USING (vid) GROUP BY a.pid)")
+        out.append(f"s{i + 1} AS MATERIALIZED (SELECT s.vid, s.pid, s.deg, s.block, least(s.label, coalesce(u.m, s.label)) AS label, coalesce(u.m < s.label, false) AS active FROM s{i} s LEFT JOIN (SELECT e.dst AS vid, min(a.label) AS m FROM e JOIN s{i} a ON a.vid = e.src WHERE a.active GROUP BY e.dst) u USING (vid))")
+        out.append(f"b{i + 1} AS (SELECT a.pid, a.block, sum(a.deg) AS scanned, sum(CASE WHEN a.active THEN a.deg ELSE 0 END) AS useful, count_if(a.active) AS active_in, count_if(b.active) AS active_out FROM s{i} a JOIN s{i + 1} b USING (vid) GROUP BY a.pid, a.block)")
+        out.append(f"m{i + 1} AS (SELECT CAST({i + 1} AS INTEGER) AS step, pid, CAST(sum(scanned) AS BIGINT) AS edges_scanned, CAST(sum(useful) AS BIGINT) AS edges_useful, CAST(sum(active_in) AS BIGINT) AS active_in, CAST(sum(active_out) AS BIGINT) AS active_out, CAST(sum(CASE WHEN useful > 0 THEN scanned ELSE 0 END) AS BIGINT) AS edges_blocks FROM b{i + 1} GROUP BY pid)")
     return f"WITH {', '.join(out)} " + " UNION ALL ".join(f"SELECT * FROM m{i + 1}" for i in range(steps))

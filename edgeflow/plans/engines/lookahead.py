@@ -8,13 +8,15 @@ import warnings
 
 import numpy as np
 import pyarrow as pa
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ...schema import Graph
-from ..layout import edge_index
-from ..loop import Counters, RunResult, cut, iterate
-from ..prefetch import enqueue, request_stream, windows
+from ..layout import BLOCK_EDGES, Blocks, edge_index, write_blocks
+from ..lineage import cut, drop, folder
+from ..loop import Counters, RunResult, iterate
+from ..prefetch import ahead, enqueue, request_stream, windows
 from ..program import VertexProgram
 
 #: Active vertices that are sent to all tasks at most; more are met by a shuffled join.
@@ -26,43 +28,78 @@ def advise(medium: str) -> str | None:
     return {"disk": "random reads of a magnetic disk don't gain from outstanding requests; scan instead", "ram": "nothing has to be fetched ahead to memory; preprocessing may not pay"}.get(medium)
 
 
-def scatter_indexed(edges: DataFrame, state: DataFrame, program: VertexProgram, active: int) -> DataFrame:
+def met(edges: DataFrame, state: DataFrame, active: int) -> DataFrame:
+    """Edges with the states of their active sources."""
     frontier = state.where("active")
     if active <= BROADCAST_FRONTIER:
         frontier = F.broadcast(frontier)
-    return program.updates(edges.join(frontier, F.col("src") == F.col("vid")))
+    return edges.join(frontier.drop("pid", "block"), F.col("src") == F.col("vid"))
 
 
-def run(graph: Graph, program: VertexProgram, *, K: int = 8, how: str = "modulo", depth: int = 32, cache_pages: int | None = None, fold: str = "superstep", threads: int = 1, edges: str = "storage", prefetch: bool = False, medium: str = "ssd", max_steps: int | None = None, stop=None) -> RunResult:
-    """depth 1 is the unprefetched baseline, threads n the one with n requesters, edges 'memory' the one without storage.
+def scatter_blocks(blocks: Blocks, wanted: list[int], state: DataFrame, program: VertexProgram, active: int, *, lanes: int | None, cache_blocks: int | None) -> DataFrame:
+    """Updates of the edges in some blocks, which alone are read, by `lanes` readers at most, each of which has one request
+    outstanding. Work lists of more blocks than the cache has room for are read window by window, the next one ahead."""
 
-    With `prefetch` the request stream of every superstep is made and its windows and blocks counted (info["requests"]).
+    def read(part: list[int]) -> DataFrame:
+        found = blocks.read(part).select("src", "dst", "weight")
+        return found if lanes is None else found.coalesce(lanes)
+
+    if cache_blocks is None or len(wanted) <= cache_blocks:
+        return program.updates(met(read(wanted), state, active))
+    out = None
+    for _, edges in ahead(read, wanted, cache_blocks):
+        updates = cut(program.updates(met(edges, state, active)))
+        out = updates if out is None else out.unionByName(updates)
+    return out
+
+
+def run(
+    graph: Graph, program: VertexProgram, *, K: int = 8, how: str = "modulo", depth: int = 32, cache_pages: int | None = None, fold: str = "superstep", threads: int = 1, edges: str = "storage", prefetch: bool = False,
+    medium: str = "ssd", block_edges: int = BLOCK_EDGES, max_steps: int | None = None, stop=None, eps: float | None = None, measure: bool = False,
+) -> RunResult:
+    """Reads the blocks of active vertices and no others, in order of the work list.
+
+    depth: blocks that are read at once. depth 1 is the baseline with one request outstanding, threads n with depth 1
+    the one with n requesters, edges 'memory' the one that holds all edges in memory and reads none. cache_pages: blocks
+    that are held at most; longer work lists come in windows, of which the next is read ahead in a job of its own.
+    With `prefetch` the stream of 4096-byte requests of every superstep is made and its windows counted (info["requests"]).
     fold 'local' lets updates take effect at once within a partition (monotone label programs only).
     """
     if said := advise(medium):
         warnings.warn(said, stacklevel=2)
     if fold == "local":
         return run_local(graph, K=K, how=how)
-    began = time.monotonic()
-    laid = graph.edges.repartitionByRange(K, "src").sortWithinPartitions("src", "dst")
-    laid = laid.persist() if edges == "memory" else cut(laid)
+    began, spark = time.monotonic(), graph.spark
+    where = folder(spark, "lookahead")
+    if edges == "memory":
+        laid, blocks = graph.edges.repartition(K, "src").persist(StorageLevel.MEMORY_ONLY), None
+        laid.count()
+    else:
+        laid, blocks = None, write_blocks(graph, where, K, how, block_edges=block_edges)
     index = cut(edge_index(graph, K, how)) if prefetch else None
-    prepared, requests = time.monotonic() - began, []
+    prepared, requests, asked = time.monotonic() - began, [], []
+    lanes = threads if depth == 1 else depth
 
     def scatter(step: int, state: DataFrame, seen: list[Counters]):
         if index is not None:
-            asked = windows(request_stream(enqueue(state.where("active and deg > 0")), index), max(depth, threads), cache_pages)
-            n = asked.agg(F.count("*").alias("blocks"), F.count_distinct("window").alias("windows")).first()
+            stream = windows(request_stream(enqueue(state.where("active and deg > 0")), index), max(depth, threads), cache_pages)
+            n = stream.agg(F.count("*").alias("blocks"), F.count_distinct("window").alias("windows")).first()
             requests.append((step, n["blocks"], n["windows"]))
-        updates = scatter_indexed(laid, state, program, sum(c.active for c in seen))
-        return program.combined(updates), {c.pid: "index" for c in seen}, {c.pid: c.useful for c in seen}
+        active = sum(c.active for c in seen)
+        if laid is not None:
+            return program.combined(program.updates(met(laid, state, active))), {c.pid: "memory" for c in seen}, {c.pid: c.edges for c in seen}
+        wanted = [b for c in seen for b in c.blocks]
+        asked.append((step, len(wanted), len(wanted) if cache_pages is None else min(cache_pages, len(wanted))))
+        updates = scatter_blocks(blocks, wanted, state, program, active, lanes=lanes, cache_blocks=cache_pages)
+        return program.combined(updates), {c.pid: "index" for c in seen}, {c.pid: sum(blocks.sizes[b] for b in c.blocks) for c in seen}
 
     try:
-        out = iterate(graph, program, scatter, K=K, how=how, max_steps=max_steps, stop=stop)
+        out = iterate(graph, program, scatter, K=K, how=how, max_steps=max_steps, stop=stop, eps=eps, blocks=None if blocks is None else blocks.of, measure=measure)
     finally:
-        if edges == "memory":
+        if laid is not None:
             laid.unpersist()
-    out.info |= {"preprocess_seconds": prepared, "requests": requests, "depth": depth, "threads": threads}
+        drop(spark, where)
+    out.info |= {"preprocess_seconds": prepared, "requests": requests, "depth": depth, "threads": threads, "blocks_read": asked, "blocks": 0 if blocks is None else len(blocks.sizes)}
     return out
 
 

@@ -1,4 +1,4 @@
-"""The out-of-core baseline: shards by target, sorted by source; every gather sorts a shard again by target."""
+"""The out-of-core baseline: shards by target interval, sorted by source; every gather sorts a shard again by target."""
 
 from __future__ import annotations
 
@@ -8,8 +8,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ...schema import Graph
-from ..layout import shard_of
-from ..loop import Counters, RunResult, cut, iterate
+from ..layout import interval_of, intervals, write_shards
+from ..lineage import cut, drop, exchanged, folder, free, scanned
+from ..loop import Counters, RunResult, iterate
 from ..program import VertexProgram
 
 
@@ -18,24 +19,41 @@ def choose_shards(edges: int, edge_bytes: int, budget: int) -> int:
     return max(1, -(-edges * edge_bytes // budget))
 
 
-def run(graph: Graph, program: VertexProgram, *, K: int = 8, P: int | None = None, how: str = "modulo", edge_budget: int = 1 << 30, max_steps: int | None = None, measure: bool = False, stop=None) -> RunResult:
-    """With `measure` the second sort of every superstep is run once more by itself to time it."""
-    began = time.monotonic()
-    P = P or max(2, choose_shards(graph.edges.count(), 32, edge_budget))
-    shards = cut(graph.edges.withColumn("shard", shard_of(F.col("dst"), P)).repartition(P, "shard").sortWithinPartitions("shard", "src"))
-    prepared, sorts = time.monotonic() - began, []
+def run(graph: Graph, program: VertexProgram, *, K: int = 8, P: int | None = None, how: str = "modulo", edge_budget: int = 1 << 30, max_steps: int | None = None, measure: bool = False, stop=None, eps: float | None = None) -> RunResult:
+    """A superstep visits each interval in turn: its vertices' out-edges lie in a range of every shard, so P times P
+    ranges are read. Their updates are sorted again by shard and target before they are absorbed.
+
+    info: open_ranges (files that a superstep's scans opened), resort_rows and resort_seconds, taken from Spark's
+    counters or by the clock; `measure` also gives rows_read.
+    """
+    spark, began = graph.spark, time.monotonic()
+    where = folder(spark, "shards")
+    cuts = intervals(graph, P or max(2, choose_shards(graph.edges.count(), 32, edge_budget)))
+    shards = write_shards(graph, where, cuts)
+    prepared, sorts, rows, opened, read, stored = time.monotonic() - began, [], [], [], [], []
 
     def scatter(step: int, state: DataFrame, seen: list[Counters]):
-        met = shards.join(state.where("active"), F.col("src") == F.col("vid"))
-        updates = program.updates(met)
-        # all updates of a shard in one place, in order of target
-        again = updates.withColumn("shard", shard_of(F.col("dst"), P)).repartition(P, "shard").sortWithinPartitions("shard", "dst")
-        if measure:
-            t = time.monotonic()
-            again.write.format("noop").mode("overwrite").save()
-            sorts.append(time.monotonic() - t)
-        return program.combined(again.drop("shard")), {c.pid: "scan" for c in seen}, {c.pid: c.edges for c in seen}
-
-    out = iterate(graph, program, scatter, K=K, how=how, max_steps=max_steps, stop=stop)
-    out.info |= {"preprocess_seconds": prepared, "resort_seconds": sum(sorts), "P": P, "open_ranges": P * P, "resort_rows": out.info["edges"] * out.info["supersteps"]}
+        senders, updates = state.where("active"), None
+        for lo, hi in cuts:  # P reads of a range in each of P shards
+            window = shards.where(F.col("src").between(lo, hi)).drop("shard")
+            own = program.updates(window.join(senders.where(F.col("vid").between(lo, hi)), F.col("src") == F.col("vid")))
+            updates = own if updates is None else updates.unionByName(own)
+        t = time.monotonic()
+        again = updates.withColumn("shard", interval_of(F.col("dst"), cuts)).repartition(len(cuts), "shard").sortWithinPartitions("shard", "dst")
+        kept = cut(again)
+        sorts.append(time.monotonic() - t)
+        for old in stored:
+            free(old)
+        stored[:] = [kept]
+        found = scanned(again)
+        opened.append(found["numFiles"])
+        read.append(found["numOutputRows"])
+        rows.append(exchanged(again, "shard"))
+        return program.combined(kept.drop("shard")), {c.pid: "scan" for c in seen}, {c.pid: c.edges for c in seen}
+
+    try:
+        out = iterate(graph, program, scatter, K=K, how=how, max_steps=max_steps, stop=stop, eps=eps)
+    finally:
+        drop(spark, where)
+    out.info |= {"preprocess_seconds": prepared, "resort_seconds": sum(sorts), "P": len(cuts), "open_ranges": max(opened, default=0), "resort_rows": sum(rows), "rows_read": read}
     return out

@@ -7,7 +7,12 @@ import time
 from pyspark.sql import functions as F
 
 from ..schema import METRICS, Graph
-from .loop import RunResult, cut
+from .lineage import cut, free
+from .loop import RunResult
+
+
+#: Roots that are sent to all tasks at most, and tasks that a class is dealt over beyond.
+BROADCAST_ROOTS, SALTS = 1_000_000, 64
 
 
 def wcc_jump(graph: Graph, max_rounds: int | None = None) -> RunResult:
@@ -15,18 +20,27 @@ def wcc_jump(graph: Graph, max_rounds: int | None = None) -> RunResult:
     began, spark = time.monotonic(), graph.spark
     edges = cut(graph.edges.where("src <> dst").select("src", "dst").distinct())
     state = cut(graph.vertices().select("vid", F.col("vid").alias("component")))
-    rounds = 0
+    rounds, old = 0, state
     while True:
         if rounds == max_rounds:
             raise RuntimeError(f"components are not final after {rounds} rounds")
         rounds += 1
         near = edges.join(state.toDF("src", "label"), "src").groupBy(F.col("dst").alias("vid")).agg(F.min("label").alias("near"))
         hooked = state.join(near, "vid", "left").select("vid", "component", F.least("component", "near").alias("low"))
-        # a class takes the smallest label that any of its members has met
-        roots = hooked.groupBy("component").agg(F.min("low").alias("root"))
-        joined = hooked.join(roots, "component").select("vid", F.col("component").alias("was"), F.least("low", "root").alias("component"))
-        jump = joined.select(F.col("vid").alias("component"), F.col("component").alias("far"))
-        new = cut(joined.join(jump, "component", "left").select("vid", F.least("component", F.coalesce("far", "component")).alias("component"), "was"))
+        # a class takes the smallest label that any of its members has met; classes that met none need no row
+        roots = hooked.where("low < component").groupBy("component").agg(F.min("low").alias("root"))
+        # and the one that this label's own class takes: pointers over roots alone, of which a class has one row, however large it is
+        tops = cut(roots.join(roots.toDF("root", "far"), "root", "left").select("component", F.coalesce("far", "root").alias("root")))
+        few = tops.count() <= BROADCAST_ROOTS
+        if few:
+            joined = hooked.join(F.broadcast(tops), "component", "left")
+        else:  # a giant class is dealt over SALTS tasks, and its root's row copied to each
+            salted = tops.withColumn("_s", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+            joined = hooked.withColumn("_s", F.pmod(F.xxhash64("vid"), F.lit(SALTS)).cast("int")).join(salted, ["component", "_s"], "left")
+        new = cut(joined.select("vid", F.coalesce("root", "component").alias("component"), F.col("component").alias("was")))
+        free(tops)
+        free(old)
+        old = new
         state = new.select("vid", "component")
         if new.where("component <> was").isEmpty():
             break

@@ -1,28 +1,29 @@
-"""Sorted and indexed edges: offsets and extents of each source, packed rows, single partitions, destination shards."""
+"""Sorted and indexed edges: offsets and extents of each source, blocks that are read by themselves, packed rows, shards by target."""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from dataclasses import dataclass, field
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..schema import Graph
+from .lineage import cut, summed
 from .partition import pid_of
 
+#: Edges of a block on average: what one keyed read gets. And bytes of a row group in sorted files.
+BLOCK_EDGES, ROW_GROUP = 1 << 20, 1 << 20
+#: Blocks of a partition are numbered from its number times this on.
+BLOCK_SPAN = 1 << 32
 
-def edge_index(graph: Graph, K: int, how: str = "modulo") -> DataFrame:
-    """(src, pid, start, degree): the extent of each source in the edges sorted by (pid, src, dst).
 
-    Prefix sums in two levels: within ranges of sources, then over the few range totals.
-    """
+def edge_index(graph: Graph, K: int, how: str = "modulo") -> DataFrame:
+    """(src, pid, start, degree): the extent of each source in the edges sorted by (pid, src, dst)."""
     deg = graph.edges.groupBy("src").agg(F.count("*").alias("degree")).withColumn("pid", pid_of(F.col("src"), K, how))
-    inside = Window.partitionBy("pid").orderBy("src").rowsBetween(Window.unboundedPreceding, -1)
-    totals = deg.groupBy("pid").agg(F.sum("degree").alias("n"))
-    before = totals.select("pid", F.coalesce(F.sum("n").over(Window.orderBy("pid").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
-    local = deg.withColumn("at", F.coalesce(F.sum("degree").over(inside), F.lit(0)))
-    return local.join(F.broadcast(before), "pid").select("src", "pid", (F.col("at") + F.col("before")).cast("long").alias("start"), "degree")
+    return summed(deg, ["pid", "src"], "degree", "start").select("src", "pid", "start", "degree")
 
 
-def build_csr(graph: Graph, path: str, K: int, row_group_bytes: int = 1 << 20, how: str = "modulo") -> tuple[DataFrame, DataFrame]:
+def build_csr(graph: Graph, path: str, K: int, row_group_bytes: int = ROW_GROUP, how: str = "modulo") -> tuple[DataFrame, DataFrame]:
     """(sorted edges, index): written by ranges of (pid, src) with small row groups, so that min and max of src prune."""
     edges = graph.edges.withColumn("pid", pid_of(F.col("src"), K, how))
     laid = edges.repartitionByRange(K, "pid", "src").sortWithinPartitions("pid", "src", "dst")
@@ -31,6 +32,59 @@ def build_csr(graph: Graph, path: str, K: int, row_group_bytes: int = 1 << 20, h
     return graph.spark.read.schema(edges.schema).parquet(f"{path}/edges"), graph.spark.read.parquet(f"{path}/index")
 
 
+@dataclass
+class Blocks:
+    """Edges on storage, sorted by `key` (src or dst) in blocks of consecutive keys, each a folder below that of its partition.
+
+    Reads name the blocks they want, and no other folder is opened. `of` is (vid, block) for every key; `sizes` has
+    the edges of each block, one number a block on the driver.
+    """
+
+    path: str
+    key: str
+    schema: object
+    spark: object
+    sizes: dict[int, int] = field(default_factory=dict)
+    of: DataFrame | None = None
+
+    def read(self, blocks: list[int]) -> DataFrame:
+        """The edges of some blocks, by their folders."""
+        return self.spark.read.schema(self.schema).parquet(self.path).where(F.col("block").isin(blocks) if blocks else F.lit(False))
+
+    def add(self, edges: DataFrame, block_edges: int = BLOCK_EDGES, row_group_bytes: int = ROW_GROUP) -> Blocks:
+        """Sorts edges (with pid) of partitions that are not there yet and writes them; what is there stays as it is.
+
+        A key with more edges than a block has is a block of its own, written by several tasks.
+        """
+        deg = edges.groupBy("pid", F.col(self.key).alias("vid")).agg(F.count("*").alias("degree"))
+        index = summed(deg, ["pid", "vid"], "degree", "start")
+        firsts = index.groupBy("pid").agg(F.min("start").alias("first"))
+        index = index.join(F.broadcast(firsts), "pid")  # a row for each partition
+        block = F.col("pid") * F.lit(BLOCK_SPAN) + F.floor((F.col("start") - F.col("first")) / block_edges)
+        index = cut(index.select("vid", "pid", "degree", block.cast("long").alias("block")))
+        sizes = {r["block"]: r["n"] for r in index.groupBy("block").agg(F.sum("degree").alias("n")).collect()}  # a row for each block
+        if not sizes:
+            return self
+        own = edges.join(index.select(F.col("vid").alias(self.key), "block", "degree"), self.key)
+        own = own.withColumn("part", F.pmod(F.xxhash64("src", "dst"), F.ceil(F.col("degree") / block_edges)).cast("int"))
+        tasks = max(1, min(len(sizes), 4 * self.spark.sparkContext.defaultParallelism) if sum(sizes.values()) < 1 << 26 else len(sizes))
+        laid = own.repartition(tasks, "block", "part").sortWithinPartitions("block", self.key).select("src", "dst", "weight", "pid", "block")
+        laid.write.mode("append").option("parquet.block.size", row_group_bytes).partitionBy("pid", "block").parquet(self.path)
+        of = index.select("vid", "block")
+        self.sizes |= sizes
+        self.of = of if self.of is None else self.of.unionByName(of)
+        return self
+
+
+def empty_blocks(graph: Graph, path: str, key: str = "src") -> Blocks:
+    return Blocks(path, key, graph.edges.limit(0).selectExpr("src", "dst", "weight", "cast(0 as int) as pid", "cast(0 as bigint) as block").schema, graph.spark)
+
+
+def write_blocks(graph: Graph, path: str, K: int, how: str = "modulo", *, key: str = "src", block_edges: int = BLOCK_EDGES) -> Blocks:
+    """All edges in blocks; the partition is that of the key."""
+    return empty_blocks(graph, path, key).add(graph.edges.withColumn("pid", pid_of(F.col(key), K, how)), block_edges)
+
+
 def pack_adjacency(graph: Graph, max_degree: int = 100_000) -> DataFrame:
     """(src, part, degree, nbrs): one row for each source, hubs split into rows of about max_degree by a hash of the target."""
     hubs = graph.edges.groupBy("src").agg(F.count("*").alias("n"))
@@ -38,7 +92,7 @@ def pack_adjacency(graph: Graph, max_degree: int = 100_000) -> DataFrame:
     return split.groupBy("src", "part").agg(F.count("*").alias("degree"), F.array_sort(F.collect_list(F.struct("dst", "weight"))).alias("nbrs"))
 
 
-def index_partition(stream: DataFrame, path: str, pid: int, row_group_bytes: int = 1 << 20) -> DataFrame:
+def index_partition(stream: DataFrame, path: str, pid: int, row_group_bytes: int = ROW_GROUP) -> DataFrame:
     """Sorts and writes the edges of one partition of a streaming layout; no other partition is read."""
     own = stream.where(F.col("pid") == pid)
     own.drop("pid").repartitionByRange("src").sortWithinPartitions("src", "dst").write.mode("overwrite").option("parquet.block.size", row_group_bytes).parquet(f"{path}/pid={pid}")
@@ -46,12 +100,28 @@ def index_partition(stream: DataFrame, path: str, pid: int, row_group_bytes: int
 
 
 def shard_of(dst, P: int):
-    """Shards are equal intervals of hashed targets, so that parallel edges stay together."""
+    """Shards by a hash of targets, for sizes alone; `write_shards` deals intervals."""
     return pid_of(dst, P)
 
 
-def write_shards(graph: Graph, path: str, P: int) -> DataFrame:
-    """Edges split by target and sorted by source within each shard."""
-    edges = graph.edges.withColumn("shard", shard_of(F.col("dst"), P))
-    edges.repartition(P, "shard").sortWithinPartitions("shard", "src").write.mode("overwrite").partitionBy("shard").parquet(path)
+def intervals(graph: Graph, P: int) -> list[tuple[int, int]]:
+    """P intervals of vertex ids, first and last included, with about equal numbers of edges by target; fewer where few targets have most."""
+    at = graph.edges.agg(F.percentile_approx("dst", [i / P for i in range(1, P)] or [0.5], 10_000)).first()[0] or []
+    bounds = sorted(set(at[: P - 1]))
+    lows, highs = [-(2**63), *(b + 1 for b in bounds)], [*bounds, 2**63 - 1]
+    return [(lo, hi) for lo, hi in zip(lows, highs) if lo <= hi]
+
+
+def interval_of(vid, cuts: list[tuple[int, int]]):
+    out = F.lit(len(cuts) - 1)
+    for i, (_, hi) in reversed(list(enumerate(cuts[:-1]))):
+        out = F.when(vid <= hi, i).otherwise(out)
+    return out
+
+
+def write_shards(graph: Graph, path: str, cuts: list[tuple[int, int]], row_group_bytes: int = ROW_GROUP) -> DataFrame:
+    """Edges split by their target's interval, a folder each, and sorted by source within, in small row groups."""
+    edges = graph.edges.withColumn("shard", interval_of(F.col("dst"), cuts))
+    laid = edges.repartition(len(cuts), "shard").sortWithinPartitions("shard", "src")
+    laid.write.mode("overwrite").option("parquet.block.size", row_group_bytes).partitionBy("shard").parquet(path)
     return graph.spark.read.schema(edges.schema).parquet(path)

@@ -43,3 +43,24 @@ def relative_error(est: DataFrame, exact: DataFrame, key: str, a: str, b: str) -
 def effective_diameter(depths: DataFrame, share: float = 0.9) -> DataFrame:
     """The depth within which `share` of the reached pairs lie."""
     return depths.where("depth > 0").agg(F.percentile("depth", F.lit(share)).alias("effective_diameter"), F.max("depth").alias("diameter"))
+
+
+def timings(info: dict) -> dict[str, float]:
+    """Seconds of a run, apart: preparing, running without sorting again, and sorting again."""
+    sort = info.get("resort_seconds", 0.0) + info.get("index_seconds", 0.0)
+    return {"preprocess_s": info.get("preprocess_seconds", 0.0), "run_s": info["run_seconds"] - sort, "resort_s": sort}
+
+
+def speedups(rows: DataFrame, base: str, by: str = "mode", seconds: str = "seconds", keys: tuple[str, ...] = ("graph",)) -> DataFrame:
+    """`rows` with `speedup`: how often each is faster than the row of its keys whose `by` is `base`."""
+    of = rows.where(F.col(by) == base).select(*keys, F.col(seconds).alias("_base"))
+    return rows.join(of, list(keys)).withColumn("speedup", F.col("_base") / F.col(seconds)).drop("_base")
+
+
+def access_profile(requests: DataFrame, index: DataFrame, edge_bytes: int = 16, block_bytes: int = 4096) -> DataFrame:
+    """keyed_requests, distinct_blocks, useful_edges, bytes_per_useful_edge of a request stream (seq, vid, block): what is
+    asked for, what has to be read if each block is read once, and what a useful edge costs in bytes."""
+    asked = requests.agg(F.count_distinct("seq").alias("keyed_requests"), F.count_distinct("block").alias("distinct_blocks"))
+    useful = requests.select("vid").distinct().join(index.withColumnRenamed("src", "vid"), "vid").agg(F.coalesce(F.sum("degree"), F.lit(0)).alias("useful_edges"))
+    one = asked.crossJoin(useful)  # one row times one row
+    return one.withColumn("bytes_per_useful_edge", F.round(F.col("distinct_blocks") * block_bytes / F.col("useful_edges"), 6))

@@ -39,10 +39,15 @@ def partition_edges(graph: Graph, K: int, how: str = "modulo") -> DataFrame:
     return graph.edges.groupBy(pid_of(F.col("src"), K, how).alias("pid")).agg(F.count("*").alias("edges"))
 
 
-def write_stream_layout(graph: Graph, path: str, K: int, how: str = "modulo") -> DataFrame:
-    """Edges in folders by their source's partition, in any order: one exchange, no sort of edges within partitions."""
+def write_stream_layout(graph: Graph, path: str, K: int, how: str = "modulo", task_edges: int = 4_000_000) -> DataFrame:
+    """Edges in folders by their source's partition, in any order: one exchange, no sort of edges within partitions.
+
+    A partition of more than `task_edges` edges is dealt over several tasks and files.
+    """
     edges = graph.edges.withColumn("pid", pid_of(F.col("src"), K, how))
-    edges.repartition(K, "pid").write.mode("overwrite").partitionBy("pid").parquet(path)
+    parts = max(1, -(-graph.edges.count() // (K * task_edges)))
+    dealt = edges.repartition(K * parts, "pid", F.pmod(F.xxhash64("src", "dst"), F.lit(parts))) if parts > 1 else edges.repartition(K, "pid")
+    dealt.write.mode("overwrite").partitionBy("pid").parquet(path)
     return graph.spark.read.schema(edges.schema).parquet(path)
 
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
 from concurrent.futures import Future, ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, Window
@@ -43,12 +44,27 @@ def windows(requests: DataFrame, depth: int = 32, cache_pages: int | None = None
 _pool = ThreadPoolExecutor(2, thread_name_prefix="prefetch")
 
 
-def prefetch_async(edges: DataFrame, vids: list[int] | None = None, pids: list[int] | None = None) -> tuple[DataFrame, Future]:
-    """Starts reading the edges of the next window in a job of its own: (cached edges, future of their count)."""
-    wanted = edges
-    if pids is not None:
-        wanted = wanted.where(F.col("pid").isin(pids))
-    if vids is not None:
-        wanted = wanted.where(F.col("src").between(min(vids), max(vids)) & F.col("src").isin(vids)) if vids else wanted.where("false")
-    wanted = wanted.persist()
+def prefetch_async(edges: DataFrame) -> tuple[DataFrame, Future]:
+    """Starts reading some edges in a job of its own: (edges that will be at hand, future of their number)."""
+    wanted = edges.persist()
     return wanted, _pool.submit(wanted.count)
+
+
+def ahead(read: Callable[[list[int]], DataFrame], blocks: list[int], most: int | None) -> Iterator[tuple[list[int], DataFrame]]:
+    """(blocks, edges) of the windows of a work list, at most `most` blocks in each, the next window being read while
+    one is worked on. One window is read by whoever works on it, without a job for itself."""
+    if most is None or len(blocks) <= most:
+        if blocks:
+            yield blocks, read(blocks)
+        return
+    parts = [blocks[i : i + most] for i in range(0, len(blocks), most)]
+    coming = prefetch_async(read(parts[0]))
+    for i, part in enumerate(parts):
+        edges, done = coming
+        if i + 1 < len(parts):
+            coming = prefetch_async(read(parts[i + 1]))
+        done.result()
+        try:
+            yield part, edges
+        finally:
+            edges.unpersist()

@@ -33,7 +33,10 @@ class VertexProgram:
     #: Rounds of a program that has so many; None runs until no vertex is active.
     max_steps: int | None = None
     state_bytes: int = 24
-    #: Whether an unsent gather also runs for vertices without updates (all expressions take nulls).
+    #: How much a vertex changed in a superstep, of old and new columns, for stopping by its sum; None where nothing asks.
+    delta: Column | None = None
+    #: For gathers that no aggregate can say: (function on a vertex's updates as a pandas frame, schema of its columns).
+    gather_udf: tuple[Callable, str] | None = None
     output: dict[str, Column] = field(default_factory=dict)
 
     def check_state_size(self, vertices: int) -> None:
@@ -50,6 +53,15 @@ class VertexProgram:
         """(vid, update columns): partial aggregates before the exchange, final ones after."""
         if self.aggregate is not None:
             return self.aggregate(updates)
+        if self.gather_udf is not None:
+            function, schema = self.gather_udf
+
+            def whole(key, frame):
+                import pandas as pd
+
+                return pd.DataFrame([{"vid": key[0], **function(frame.drop(columns="dst"))}])
+
+            return updates.groupBy("dst").applyInPandas(whole, f"vid long, {schema}")
         return updates.groupBy(F.col("dst").alias("vid")).agg(*[c.alias(n) for n, c in self.combine.items()])
 
     def merged(self, state: DataFrame, combined: DataFrame) -> DataFrame:
@@ -57,8 +69,9 @@ class VertexProgram:
         both = state.join(combined, "vid", "left")
         new = {f"new_{n}": c for n, c in self.gather.items()}
         both = both.withColumns(new).withColumn("active", F.coalesce(self.again, F.lit(False)))
-        kept = [n for n in self.init if n not in self.gather]
-        return both.select("vid", "pid", "deg", *kept, *[F.col(f"new_{n}").alias(n) for n in self.gather], "active")
+        kept = [*(n for n in self.init if n not in self.gather), *(["block"] if "block" in state.columns else [])]
+        more = [] if self.delta is None else [F.coalesce(self.delta, F.lit(0)).alias("delta")]
+        return both.select("vid", "pid", "deg", *kept, *[F.col(f"new_{n}").alias(n) for n in self.gather], "active", *more)
 
     def result(self, state: DataFrame) -> DataFrame:
         return state.select("vid", *[c.alias(n) for n, c in (self.output or {n: F.col(n) for n in self.init}).items()])

@@ -17,6 +17,22 @@ def wcc() -> VertexProgram:
     return VertexProgram("wcc", {"component": F.col("vid")}, F.lit(True), {"label": c}, {"u_label": F.min("label")}, {"component": F.least(c, u)}, u < c, monotone=True)
 
 
+def wcc_filtered() -> VertexProgram:
+    """The same, with updates that cannot lower their target's label left out before they are sent: no label exceeds its vertex's vid."""
+    c, u = F.col("component"), F.col("u_label")
+    return VertexProgram("wcc_filtered", {"component": F.col("vid")}, F.lit(True), {"label": c}, {"u_label": F.min("label")}, {"component": F.least(c, u)}, u < c, keep_update=F.col("label") < F.col("dst"), monotone=True)
+
+
+def median_label(rounds: int) -> VertexProgram:
+    """label: the lower median of the neighbours' labels, from the vid on; a gather that needs all updates of a vertex at once."""
+
+    def middle(frame) -> dict:
+        held = sorted(frame["label"])
+        return {"u_label": int(held[(len(held) - 1) // 2])}
+
+    return VertexProgram("median_label", {"label": F.col("vid")}, F.lit(True), {"label": F.col("label")}, {}, {"label": F.coalesce(F.col("u_label"), F.col("label"))}, F.lit(True), gather_udf=(middle, "u_label long"), max_steps=rounds)
+
+
 def bfs(sources: list[int], k: int | None = None) -> VertexProgram:
     """depth (null: not reached) and parent (the smallest possible; null for sources); at most k levels."""
     start, u = F.col("vid").isin(sources), F.col("u_best")
@@ -42,8 +58,10 @@ def sssp(source: int) -> VertexProgram:
     )
 
 
-def pagerank(rounds: int, vertices: int, damping_percent: int = 85, fixed: bool = True) -> VertexProgram:
-    """rank after `rounds`; mass of vertices without out-edges is dropped.
+def pagerank(rounds: int | None, vertices: int, damping_percent: int = 85, fixed: bool = True) -> VertexProgram:
+    """rank after `rounds` (None: as many as an engine's `eps` asks for); mass of vertices without out-edges is dropped.
+
+    `delta` is what a vertex's rank has changed by, in parts of the whole mass; engines stop where its sum falls below eps.
 
     Fixed: integers of scale 10^12 with truncating divisions, the same in every order of adding. Otherwise doubles.
     """
@@ -52,9 +70,9 @@ def pagerank(rounds: int, vertices: int, damping_percent: int = 85, fixed: bool
         start, base = SCALE // n, (100 - damping_percent) * SCALE // n // 100
         new = F.lit(base).cast("long") + F.expr(f"({damping_percent} * coalesce(u_sum, 0L)) div 100")
         share = F.expr("rank div deg")
-        return VertexProgram("pagerank_fixed", {"rank": F.lit(start).cast("long")}, F.lit(True), {"share": share}, {"u_sum": F.sum("share")}, {"rank": new}, F.lit(True), max_steps=rounds)
+        return VertexProgram("pagerank_fixed", {"rank": F.lit(start).cast("long")}, F.lit(True), {"share": share}, {"u_sum": F.sum("share")}, {"rank": new}, F.lit(True), max_steps=rounds, delta=F.abs(F.col("new_rank") - F.col("rank")) / SCALE if rounds is None else None)
     new = F.lit((100 - damping_percent) / 100 / n) + damping_percent / 100 * u
-    return VertexProgram("pagerank", {"rank": F.lit(1.0 / n)}, F.lit(True), {"share": r / F.col("deg")}, {"u_sum": F.sum("share")}, {"rank": new}, F.lit(True), max_steps=rounds)
+    return VertexProgram("pagerank", {"rank": F.lit(1.0 / n)}, F.lit(True), {"share": r / F.col("deg")}, {"u_sum": F.sum("share")}, {"rank": new}, F.lit(True), max_steps=rounds, delta=F.abs(F.col("new_rank") - F.col("rank")) if rounds is None else None)
 
 
 def degree_counts() -> VertexProgram:
@@ -124,18 +142,65 @@ def independent_set() -> VertexProgram:
 
 
 def triangles(g: Graph, edges: DataFrame | None = None) -> DataFrame:
-    """triangles: exact count over distinct undirected edges, each found once at its smallest vertex."""
+    """triangles: exact count over distinct undirected edges, each found once at its end of the smallest degree.
+
+    Edges lead from smaller to larger (degree, vid), so no vertex has more than sqrt(2 E) outgoing ones, hubs included.
+    """
     e = (g.edges if edges is None else edges).where("src <> dst").select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).distinct()
-    wedge = e.alias("x").join(e.alias("y"), F.expr("x.a = y.a and x.b < y.b")).select(F.col("x.b").alias("a"), F.col("y.b").alias("b"))
-    return wedge.join(e, ["a", "b"], "left_semi").agg(F.count("*").alias("triangles"))
+    deg = e.select(F.explode(F.array("a", "b")).alias("v")).groupBy("v").agg(F.count("*").alias("d"))
+    with_deg = e.join(deg.toDF("a", "da"), "a").join(deg.toDF("b", "db"), "b")
+    up = F.struct("da", "a") < F.struct("db", "b")
+    e = with_deg.select(F.when(up, F.col("a")).otherwise(F.col("b")).alias("a"), F.when(up, F.struct("db", "b")).otherwise(F.struct(F.col("da").alias("db"), F.col("a").alias("b"))).alias("to"))
+    wedge = e.alias("x").join(e.alias("y"), F.expr("x.a = y.a and x.to < y.to")).select(F.col("x.to.b").alias("a"), F.col("y.to.b").alias("b"))
+    return wedge.join(e.select("a", F.col("to.b").alias("b")), ["a", "b"], "left_semi").agg(F.count("*").alias("triangles"))
 
 
 def triangles_sampled(g: Graph, percent: int) -> DataFrame:
-    """estimate: triangles among the sampled edges, scaled by 1 / p^3."""
+    """estimate: triangles among the sampled edges, scaled by 1 / p^3; stderr: that of the estimate if edges were drawn
+    apart and no two triangles shared one."""
     from ..operators.graphs import sample_edges
 
     found = triangles(g, sample_edges(g, percent).edges)
-    return found.select((F.col("triangles") * 1e6 / percent**3).alias("estimate"), F.col("triangles").alias("sampled"))
+    p3 = (percent / 100) ** 3
+    return found.select((F.col("triangles") * 1e6 / percent**3).alias("estimate"), F.col("triangles").alias("sampled"), F.round(F.sqrt(F.col("triangles") * (1 - p3)) / p3, 6).alias("stderr"))
+
+
+def all_pairs(g: Graph, most: int = 2000) -> DataFrame:
+    """source, vid, depth: hops between all pairs. State in proportion to all vertices doesn't fit the model, so this is
+    for graphs of `most` vertices, by relational steps."""
+    from .lineage import cut, free
+
+    if g.vertices().count() > most:
+        raise ValueError(f"all pairs are for graphs of {most} vertices; use landmarks")
+    edges = cut(g.edges.select("src", "dst").distinct())
+    found = cut(g.vertices().select(F.col("vid").alias("source"), "vid", F.lit(0).alias("depth")))
+    front, step = found, 0
+    while not front.isEmpty():
+        step += 1
+        met = front.join(edges, front["vid"] == edges["src"]).select("source", F.col("dst").alias("vid")).distinct()
+        front = cut(met.join(found.select("source", "vid"), ["source", "vid"], "left_anti").select("source", "vid", F.lit(step).alias("depth")))
+        old, found = found, cut(found.unionByName(front))
+        if step > 1:
+            free(old)
+    return found
+
+
+def eccentricities(run, ids: list[int]) -> DataFrame:
+    """source, ecc, reached: exact distances from each source to the last level, all sources in one run of `run(program)`."""
+    state = run(landmarks(ids)).state
+    pairs = state.select(F.explode(F.array(*[F.struct(F.lit(v).cast("long").alias("source"), F.col(f"d_{i}").alias("depth")) for i, v in enumerate(ids)])).alias("p")).select("p.*")
+    return pairs.where("depth is not null").groupBy("source").agg(F.max("depth").alias("ecc"), F.count("*").alias("reached"))
+
+
+def double_sweep(run, start: int) -> list[tuple[int, int, int]]:
+    """(source, farthest, ecc): of `start`, and of the farthest vertex from it (the smallest of several), whose distance bounds the diameter from below."""
+    rows, source = [], start
+    for _ in range(2):
+        far = run(bfs([source])).state.where("depth is not null").agg(F.max(F.struct("depth", (-F.col("vid")).alias("v"))).alias("m")).first()["m"]
+        far = (source, source, 0) if far is None else (source, -far["v"], far["depth"])
+        rows.append(far)
+        source = far[1]
+    return rows
 
 
 def triangles_minhash(g: Graph, k: int = 64) -> DataFrame:
@@ -145,7 +210,9 @@ def triangles_minhash(g: Graph, k: int = 64) -> DataFrame:
     sig = near.groupBy("v").agg(F.count("*").alias("d"), F.array(*[F.min(F.xxhash64("n", F.lit(i))) for i in range(k)]).alias("sig"))
     met = both.join(sig.toDF("a", "da", "sa"), "a").join(sig.toDF("b", "db", "sb"), "b")
     j = F.aggregate(F.zip_with("sa", "sb", lambda x, y: (x == y).cast("int")), F.lit(0), lambda t, x: t + x) / k
-    return met.select((j / (1 + j) * (F.col("da") + F.col("db"))).alias("common")).agg((F.coalesce(F.sum("common"), F.lit(0.0)) / 3).alias("estimate"))
+    # the share of equal minima varies as j (1 - j) / k, and what is common follows it by (da + db) / (1 + j)^2
+    own = met.select((j / (1 + j) * (F.col("da") + F.col("db"))).alias("common"), (j * (1 - j) / k * F.pow((F.col("da") + F.col("db")) / F.pow(1 + j, F.lit(2)), F.lit(2))).alias("var"))
+    return own.agg((F.coalesce(F.sum("common"), F.lit(0.0)) / 3).alias("estimate"), (F.sqrt(F.coalesce(F.sum("var"), F.lit(0.0))) / 3).alias("stderr"))
 
 
 def distance_bounds(state: DataFrame, count: int, pairs: DataFrame) -> DataFrame:

@@ -2,15 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..plans.loop import cut
+from ..plans.lineage import cut, drop, folder
 from ..plans.programs import wcc
 from ..schema import Graph
 
@@ -25,12 +23,31 @@ def edge_stream(spark: SparkSession, path: str, files_per_trigger: int = 1) -> D
 
 
 def collect(stream: DataFrame, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
-    """Runs the stream over all that is there, into a table in memory, and returns that."""
-    name = f"sink_{uuid.uuid4().hex}"
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
-    query = query.option("checkpointLocation", checkpoint or tempfile.mkdtemp(prefix="edgeflow-stream-")) if mode != "append" or checkpoint else query
-    query.start().awaitTermination()
-    return stream.sparkSession.table(name)
+    """Runs the stream over all that is there, into Parquet files in the shared folder, and returns these.
+
+    append: all rows; complete or update: those of the last batch. A stream that is started again with its `checkpoint`
+    goes on where it stopped and returns what it has written since it began.
+    """
+    spark = stream.sparkSession
+    base = checkpoint or folder(spark, "stream")
+    writer = stream.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{base}/progress")
+    if mode == "append":
+        writer.format("parquet").option("path", f"{base}/rows").start().awaitTermination()
+        return spark.read.schema(stream.schema).parquet(f"{base}/rows")
+    writer.foreachBatch(lambda df, number: df.write.mode("overwrite").parquet(f"{base}/rows/batch={number}")).start().awaitTermination()
+    last = _batches(spark, f"{base}/rows")
+    return spark.createDataFrame([], stream.schema) if not last else spark.read.schema(stream.schema).parquet(f"{base}/rows/batch={last[-1]}")
+
+
+def _batches(spark: SparkSession, path: str) -> list[int]:
+    """Numbers of the batches that are written whole."""
+    jvm = spark._jvm.org.apache.hadoop.fs
+    where = jvm.Path(path)
+    store = where.getFileSystem(spark._jsc.hadoopConfiguration())
+    if not store.exists(where):
+        return []
+    found = [x.getPath() for x in store.listStatus(where)]
+    return sorted(int(f.getName().split("=")[1]) for f in found if f.getName().startswith("batch=") and store.exists(jvm.Path(f, "_SUCCESS")))
 
 
 def windowed_degrees(events: DataFrame, width: str = "1 day", delay: str = "1 hour") -> DataFrame:
@@ -88,13 +105,26 @@ def merge_batch(labels: DataFrame | None, edges: DataFrame) -> DataFrame:
     return cut(every.join(classes, "component", "left").select("vid", F.coalesce("to", "component").alias("component")))
 
 
-def incremental_wcc(stream: DataFrame, edges_of: Callable[[DataFrame], DataFrame]) -> DataFrame:
-    """Labels after the stream's batches, each merged once by its number."""
-    held: dict = {"labels": None, "done": -1}
+def incremental_wcc(stream: DataFrame, edges_of: Callable[[DataFrame], DataFrame], checkpoint: str | None = None) -> DataFrame:
+    """Labels after the stream's batches, each merged once by its number.
 
-    def batch(df: DataFrame, number: int) -> None:
-        if number > held["done"]:
-            held["labels"], held["done"] = merge_batch(held["labels"], edges_of(df)), number
+    Every batch's labels are written below the checkpoint folder, so a stream that is started again goes on from them;
+    those of two batches ago are deleted.
+    """
+    spark = stream.sparkSession
+    base = checkpoint or folder(spark, "incremental")
+
+    def labels(number: int) -> DataFrame:
+        return spark.read.schema("vid long, component long").parquet(f"{base}/labels/batch={number}")
 
-    stream.writeStream.foreachBatch(batch).trigger(availableNow=True).start().awaitTermination()
-    return held["labels"]
+    def batch(df: DataFrame, number: int) -> None:
+        done = _batches(spark, f"{base}/labels")
+        if number in done:
+            return
+        merge_batch(labels(done[-1]) if done else None, edges_of(df)).write.mode("overwrite").parquet(f"{base}/labels/batch={number}")
+        for old in done[:-1]:
+            drop(spark, f"{base}/labels/batch={old}")
+
+    stream.writeStream.foreachBatch(batch).option("checkpointLocation", f"{base}/progress").trigger(availableNow=True).start().awaitTermination()
+    done = _batches(spark, f"{base}/labels")
+    return labels(done[-1]) if done else spark.createDataFrame([], "vid long, component long")

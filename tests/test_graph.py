@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from edgeflow import queries, sqlapi
 from edgeflow.operators import graphs as ops
-from edgeflow.plans import cost, engines, layout, loop, metrics, partition, policy, prefetch, programs
+from edgeflow.plans import cost, engines, layout, lineage, loop, metrics, partition, policy, prefetch, programs
 from edgeflow.plans.engines import edge_scan, lookahead, sorted_shard
 from edgeflow.plans.jump import wcc_jump
 from edgeflow.plans.program import StateTooLarge, VertexProgram
@@ -42,7 +42,7 @@ def example(spark):
 
 @pytest.mark.parametrize("engine,reads", [("two_phase", 18), ("lookahead", 18), ("edge_scan", 32), ("adaptive", 23), ("sorted_shard", 32)])
 def test_worked_example(example, engine, reads):
-    options = {"policy": policy.Fixed(0.4)} if engine == "adaptive" else {}
+    options = ({"policy": policy.Fixed(0.4)} if engine == "adaptive" else {}) | ({"block_edges": 1} if engine in ("two_phase", "lookahead", "adaptive") else {})
     out = engines.run(example, programs.wcc(), engine, K=2, **options)
     assert labels(out) == [(1, 1), (2, 1), (3, 1), (4, 1), (5, 5), (6, 5)]
     got = out.metrics.agg(F.sum("edges_scanned"), F.sum("edges_useful"), F.max("step")).first()
@@ -73,8 +73,9 @@ def test_profiles(spark, small, name):
 def test_adaptive_reads(spark, small):
     g = ops.symmetrize(tables.from_tables(spark, small, "thin"))
     for theta, reads in ((0.501, 10897), (0.782, 13794)):
-        out = engines.run(g, programs.wcc(), "adaptive", K=8, policy=policy.Fixed(theta))
-        assert out.metrics.agg(F.sum("edges_scanned")).first()[0] == reads
+        out = engines.run(g, programs.wcc(), "adaptive", K=8, policy=policy.Fixed(theta), block_edges=64)
+        got = out.metrics.agg(F.sum("edges_scanned"), F.sum(F.when(F.col("mode") == "scan", F.col("edges_scanned")).otherwise(F.col("edges_useful")))).first()
+        assert got[1] == reads <= got[0] < 0.75 * 48720
         modes = out.info["modes"]
         assert all(b[p] == "index" for a, b in zip(modes, modes[1:]) for p in a if a[p] == "index")  # never back
 
@@ -156,10 +157,10 @@ def plan_of(df):
 
 def test_edge_scan_never_sorts_or_moves_edges(spark, example):
     edges = edge_scan.laid_out(example, 4)
-    edges.count()
+    edges.edges.count()
     state = loop.cut(loop.initial_state(example, programs.wcc(), 4, "modulo"))
     plan = plan_of(edge_scan.scan(edges, state, programs.wcc()))
-    edges.unpersist()
+    edges.done()
     assert "ShuffledHashJoin" in plan and "Sort " not in plan and "Python" not in plan
     assert "ensure" not in plan.lower().split("inmemorytablescan")[0]
 
@@ -173,7 +174,7 @@ def test_layout_prunes(spark, small, tmp_path):
     stream = partition.write_stream_layout(g, f"{tmp_path}/stream", 4)
     own = layout.index_partition(stream, f"{tmp_path}/index2", 2)
     assert own.count() == laid.where("pid = 2").count()
-    assert layout.write_shards(g, f"{tmp_path}/shards", 3).count() == g.edges.count()
+    assert layout.write_shards(g, f"{tmp_path}/shards", layout.intervals(g, 3)).count() == g.edges.count()
     packed = layout.pack_adjacency(g, 3)
     assert packed.agg(F.sum("degree")).first()[0] == g.edges.count() and packed.where("part > 0").count() > 0
 
@@ -186,9 +187,18 @@ def test_windows(spark):
     assert asked.count() == 6  # 1600 bytes each: blocks 0, 0, 0-1, 1, 1
     assert prefetch.windows(asked, 2).count() == 4 and prefetch.windows(asked, 2, dedupe=False).count() == 6
     assert prefetch.windows(asked, 5, cache_pages=1, dedupe=True).select("window", "part").distinct().count() == 2
-    kept, done = prefetch.prefetch_async(spark.createDataFrame([(16, 32), (48, 64)], "src long, dst long"), vids=[16])
-    assert done.result() == 1
-    kept.unpersist()
+    made = []
+
+    def read(blocks):
+        made.append(blocks)
+        return spark.createDataFrame([(b * 16, 0) for b in blocks], "src long, dst long")
+
+    got = []
+    for part, edges in prefetch.ahead(read, [1, 2, 3, 4, 5], 2):
+        assert len(made) == min(3, len(got) + 2)  # the next window is being read already
+        got.append((part, edges.count(), edges.is_cached))
+    assert got == [([1, 2], 2, True), ([3, 4], 2, True), ([5], 1, True)]
+    assert [p for p, _ in prefetch.ahead(read, [1, 2], None)] == [[1, 2]] and not list(prefetch.ahead(read, [], 3))
 
 
 def test_range_partitions_differ_by_one(spark, small):
@@ -274,10 +284,11 @@ def test_measures_of_the_whole_run(spark, small):
     for a, b in tables.from_tables(spark, small, "thin").edges.select("src", "dst").collect():
         near.setdefault(a, []).append(b)
         near.setdefault(b, []).append(a)
-    label, active, rows = {v: v for v in near}, set(near), []
+    label, active, rows, actives = {v: v for v in near}, set(near), [], []
     part = {v: v // 16 % queries.K for v in near}
     while active:
         new = dict(label)
+        actives.append(active)
         for v in active:
             for w in near[v]:
                 new[w] = min(new[w], label[v])
@@ -295,9 +306,16 @@ def test_measures_of_the_whole_run(spark, small):
     per = {r["pid"]: (r["edges_scanned"], r["edges_useful"]) for r in run("wasted_by_partition").collect()}
     assert per == {p: (sum(r[2] for r in rows if r[1] == p), sum(r[3] for r in rows if r[1] == p)) for p in range(queries.K)}
     assert {r["edges_scanned"] for r in run("metrics_rollup").where("step is null").collect()} == {scanned}
-    touched, index = {}, set()
+    touched, index, block, upto = {}, set(), {}, {}
+    for v in sorted(near):
+        block[v] = upto.get(part[v], 0) // queries.BLOCK
+        upto[part[v]] = upto.get(part[v], 0) + len(near[v])
+    sizes = {}
+    for v in near:
+        sizes[part[v], block[v]] = sizes.get((part[v], block[v]), 0) + len(near[v])
     for step, p, edges, used, *_ in rows:
-        touched[step] = touched.get(step, 0) + (used if p in index else edges)
+        wanted = {(p, block[v]) for v in actives[step - 1] if part[v] == p}
+        touched[step] = touched.get(step, 0) + (sum(sizes[b] for b in wanted) if p in index else edges)
         if 1 - used / edges > 0.501:
             index.add(p)
     assert {r["step"]: r["touched"] for r in run("adaptive_touched_501").collect()} == touched
@@ -318,6 +336,8 @@ def test_no_bound_cuts_a_run(spark, monkeypatch):
         def groupBy(self, *_):
             return self
 
+        columns = ()
+
         def agg(self, *by):
             return self if len(by) == 2 else state.groupBy("pid").agg(*by)
 
@@ -341,3 +361,111 @@ def test_bounds_show(spark):
     for bounded in (lookahead.run_local, wcc_jump):
         with pytest.raises(RuntimeError, match="not final"):
             bounded(g, max_rounds=1)
+
+
+@pytest.mark.parametrize("engine", ["two_phase", "lookahead", "adaptive"])
+def test_only_wanted_blocks_are_read(spark, small, engine):
+    """Rows that Spark's scans gave in each superstep are those that the metrics report as read."""
+    g = ops.symmetrize(tables.from_tables(spark, small, "thin"))
+    options = {"policy": policy.Fixed(0.4)} if engine == "adaptive" else {}
+    out = engines.run(g, programs.wcc(), engine, K=4, block_edges=50, measure=True, **options)
+    told = [r["n"] for r in out.metrics.groupBy("step").agg(F.sum("edges_scanned").alias("n")).orderBy("step").collect()]
+    if engine == "two_phase":  # the scan of the in-edges runs in the superstep's plan, the other in a cut of its own
+        assert out.info["rows_read"] == [n for _, n in out.info["gather_rows"]]
+    else:
+        assert out.info["rows_read"] == told
+    assert told[0] == 2 * 1624 and told[-1] < told[0] / 3
+    assert labels(out) == labels(wcc_jump(g))
+
+
+def test_access_modes_differ(spark, small):
+    """One request outstanding, eight requesters, look-ahead, and memory are four plans with one result."""
+    g = ops.symmetrize(tables.from_tables(spark, small, "geography"))
+    blocks = layout.write_blocks(g, f"{lineage.folder(spark, 'test')}", 4, block_edges=20)
+    state = loop.cut(loop.with_blocks(loop.initial_state(g, programs.wcc(), 4, "modulo"), blocks.of))
+    wanted = sorted(blocks.sizes)
+    assert len(wanted) > 8 and sum(blocks.sizes.values()) == g.edges.count()
+    plans = [plan_of(lookahead.scatter_blocks(blocks, wanted, state, programs.wcc(), 190, lanes=n, cache_blocks=None)) for n in (1, 8, 32)]
+    assert all(f"Coalesce {n}" in p and "PartitionFilters: [block" in p for n, p in zip((1, 8, 32), plans))
+    runs = [lookahead.run(g, programs.wcc(), block_edges=20, **o) for o in ({"depth": 1}, {"depth": 1, "threads": 8}, {}, {"cache_pages": 3}, {"edges": "memory"})]
+    assert all(labels(r) == labels(runs[0]) for r in runs)
+    assert runs[3].info["blocks_read"][0][2] == 3 and runs[4].info["blocks_read"] == [] and {r["mode"] for r in runs[4].metrics.collect()} == {"memory"}
+
+
+def test_hubs_and_storage(spark, monkeypatch):
+    """A source with more edges than a task streams is dealt over several; every way of storing edges gives the same labels."""
+    g = ops.symmetrize(Graph.of(synth.star(spark, 300).edges.unionByName(synth.path(spark, 40).edges)))
+    want = labels(wcc_jump(g))
+    assert all(labels(edge_scan.run(g, programs.wcc(), storage=s)) == want for s in ("memory", "disk", "parquet", "source"))
+    monkeypatch.setattr(edge_scan, "TASK_EDGES", 50)
+    laid = edge_scan.laid_out(g, 2)
+    assert laid.edges.where("src = 0").select("salt").distinct().count() >= 6
+    sizes = [r[0] for r in laid.edges.groupBy(F.spark_partition_id()).count().select("count").collect()]
+    assert max(sizes) < 200
+    laid.done()
+    assert labels(edge_scan.run(g, programs.wcc(), K=2)) == want
+
+
+def test_shards_by_interval(spark, small):
+    g = ops.symmetrize(tables.from_tables(spark, small, "part_supplier"))
+    cuts = layout.intervals(g, 4)
+    assert len(cuts) == 4 and all(a[1] + 1 == b[0] for a, b in zip(cuts, cuts[1:]))
+    out = sorted_shard.run(g, programs.pagerank(2, g.vertices().count()), P=4)
+    assert out.info["open_ranges"] == 16 and out.info["resort_rows"] == 2 * g.edges.count() and out.info["resort_seconds"] > 0
+    assert all(g.edges.count() <= n for n in out.info["rows_read"])
+
+
+def test_filter_and_arbitrary_gather(spark, small):
+    g = ops.symmetrize(tables.from_tables(spark, small, "geography"))
+    assert labels(edge_scan.run(g, programs.wcc_filtered())) == labels(edge_scan.run(g, programs.wcc()))
+    near = {}
+    for r in g.edges.collect():
+        near.setdefault(r["dst"], []).append(r["src"])
+    want = {v: sorted(n)[(len(n) - 1) // 2] for v, n in near.items()}
+    assert {r["vid"]: r["label"] for r in edge_scan.run(g, programs.median_label(1)).state.collect()} == want
+
+
+@pytest.mark.parametrize("engine", ["edge_scan", "sorted_shard", "lookahead"])
+def test_rank_settles(spark, small, engine):
+    g = ops.symmetrize(tables.from_tables(spark, small, "geography"))
+    out = engines.run(g, programs.pagerank(None, g.vertices().count(), fixed=False), engine, eps=1e-3)
+    long = {r["vid"]: r["rank"] for r in edge_scan.run(g, programs.pagerank(80, g.vertices().count(), fixed=False)).state.collect()} if engine == "edge_scan" else None
+    assert 3 < out.info["supersteps"] < 80 and out.info["finished"]
+    assert long is None or sum(abs(r["rank"] - long[r["vid"]]) for r in out.state.collect()) < 1e-2
+
+
+def test_distances(spark):
+    """Eccentricities of several sources, the double sweep, and all pairs on a grid, against what the grid's shape says."""
+    g = ops.symmetrize(synth.grid(spark, 5))
+    run = lambda program: edge_scan.run(g, program)
+    got = {r["source"]: (r["ecc"], r["reached"]) for r in programs.eccentricities(run, [0, 12 * 16, 24 * 16]).collect()}
+    assert got == {0: (8, 25), 192: (4, 25), 384: (8, 25)}
+    assert programs.double_sweep(run, 12 * 16) == [(192, 0, 4), (0, 384, 8)]
+    pairs = {(r["source"] // 16, r["vid"] // 16): r["depth"] for r in programs.all_pairs(g).collect()}
+    assert pairs == {(a, b): abs(a // 5 - b // 5) + abs(a % 5 - b % 5) for a in range(25) for b in range(25)}
+    with pytest.raises(ValueError):
+        programs.all_pairs(g, 24)
+
+
+def test_measures_of_runs(spark, small):
+    rows = spark.createDataFrame([("g", "base", 8.0), ("g", "lookahead", 2.0)], "graph string, mode string, seconds double")
+    assert {r["mode"]: r["speedup"] for r in metrics.speedups(rows, "base").collect()} == {"base": 1.0, "lookahead": 4.0}
+    asked = spark.createDataFrame([(1, 16, 0), (1, 16, 1), (2, 32, 1)], "seq long, vid long, block long")
+    index = spark.createDataFrame([(16, 300), (32, 20), (48, 9)], "src long, degree long")
+    assert tuple(metrics.access_profile(asked, index).first()) == (2, 2, 320, 25.6)
+    assert metrics.timings({"run_seconds": 5.0, "resort_seconds": 2.0, "preprocess_seconds": 1.0}) == {"preprocess_s": 1.0, "run_s": 3.0, "resort_s": 2.0}
+    g = ops.symmetrize(tables.from_tables(spark, small, "geography"))
+    est = engines.run(g, programs.neighbourhood(1)).state
+    exact = g.edges.select("src", "dst").distinct().groupBy(F.col("src").alias("vid")).agg((F.count("*") + 1).alias("size"))
+    assert metrics.relative_error(est, exact, "vid", "size_est", "size").agg(F.max("relative_error")).first()[0] <= 0.5
+
+
+def test_old_states_are_deleted(spark, small):
+    import os
+
+    g = ops.symmetrize(tables.from_tables(spark, small, "thin"))
+    root = spark.sparkContext.getCheckpointDir().removeprefix("file:")
+    before = {os.path.join(a, x) for a, d, _ in os.walk(root) for x in d if x.startswith("rdd-")}
+    out = edge_scan.run(g, programs.wcc())
+    after = {os.path.join(a, x) for a, d, _ in os.walk(root) for x in d if x.startswith("rdd-")}
+    assert out.info["supersteps"] == 15 and len(after - before) <= 3
