@@ -99,7 +99,9 @@ def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int
     The documents of a scan task follow each other, each with an end id (null
     texts are empty), and are cut into sequences of `window` ids; only a
     task's last one is padded. doc_id and start tell where in which document
-    a sequence begins.
+    a sequence begins. Repeated and null doc_ids are documents of their own;
+    other columns than doc_id and text are not read; no documents give no
+    records. The order before the permutation is that of the scan.
     """
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark, "materialise")
@@ -107,7 +109,7 @@ def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int
 
     def numbered(batches):
         part, number, rest = TaskContext.get().partitionId(), 0, b""
-        open_id, open_from = None, 0  # the document that the stream is in, and where it began relative to the rest
+        open_ids, open_begins = [], np.zeros(0, np.int64)  # the documents that the rest has parts of, and where they begin relative to it
 
         def table(data: bytes, count: int, ids: list, begins: np.ndarray) -> pa.RecordBatch:
             at = np.arange(count) * window
@@ -118,16 +120,17 @@ def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int
 
         for batch in token_batches(vocabulary, END_ID, False)(batches):
             own = batch.column(1).to_pylist()
-            ids = [open_id, *batch.column(0).to_pylist()]
-            begins = np.concatenate(([open_from], len(rest) // 2 + np.cumsum([0, *(len(x) // 2 for x in own)])[:-1])).astype(np.int64)
+            ids = [*open_ids, *batch.column(0).to_pylist()]
+            begins = np.concatenate((open_begins, len(rest) // 2 + np.cumsum([0, *(len(x) // 2 for x in own)])[:-1])).astype(np.int64)
             data = rest + b"".join(own)
             count = len(data) // width
             if count:
                 yield table(data, count, ids, begins)
+            first = max(0, int(np.searchsorted(begins, count * window, "right")) - 1)
             number, rest = number + count, data[count * width :]
-            open_id, open_from = ids[-1], int(begins[-1]) - count * window
+            open_ids, open_begins = ids[first:], begins[first:] - count * window
         if rest:
-            yield table(rest, 1, [open_id], np.array([open_from]))
+            yield table(rest, 1, open_ids, open_begins)
 
     held = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).transform(batched, numbered, "part long, number long, doc_id long, start long, length long, ids binary")
     held.write.mode("overwrite").option("compression", "zstd").option("parquet.compression.codec.zstd.level", "9").parquet(scratch.path("tokens"))
@@ -154,7 +157,8 @@ def materialise(docs: DataFrame, root: str, *, window: int = 512, per_shard: int
             yield pa.RecordBatch.from_arrays([pa.array(slot), pa.array(out, pa.binary())], ["slot", "record"])
 
     shards = -(-total // per_shard)
-    dealt = held.transform(batched, records, "slot long, record binary").repartition(shards, F.floor(F.col("slot") / per_shard)).sortWithinPartitions("slot")
+    # ranges of slots, one a shard: every partition is a shard, and every shard but the last has as many records
+    dealt = held.transform(batched, records, "slot long, record binary").repartitionById(shards, F.floor(F.col("slot") / per_shard).cast("int")).sortWithinPartitions("slot")
     done = dealt.transform(batched, _write(root, window, per_shard), "slot long, shard long, byte long, doc_id long, start long, length long, ids_crc32 long")
     return scratch.save(done, "manifest")
 
