@@ -72,9 +72,10 @@ def conversations(messages: DataFrame, *, keep: int | None = 1, scratch: Scratch
     smaller leaf. loss_mask lists (start, length) in code points of the
     formatted text for each assistant text. Null roles and texts are empty.
     Rows with a null tree_id or node take no part; (tree_id, node) has to be
-    unique.
+    unique. Other columns are not read, whatever their names; no messages
+    give no conversations.
     """
-    messages = messages.where("tree_id is not null and node is not null")
+    messages = messages.where("tree_id is not null and node is not null").select("tree_id", "node", "parent", "role", "text", "score")
     paths = root_paths(messages, scratch or Scratch(messages.sparkSession, "chat"))
     turns = paths.join(messages, ["tree_id", "node"])
     role, text = escape(F.coalesce("role", F.lit(""))), escape(F.coalesce("text", F.lit("")))
@@ -111,7 +112,7 @@ def chains(rows: DataFrame) -> DataFrame:
     comes first. Rows with a null conv_id are left out.
     """
     order = Window.partitionBy("conv_id").orderBy(F.col("turn").asc_nulls_first(), "role", "text")
-    rows = rows.where("conv_id is not null").withColumn("node", F.row_number().over(order).cast("long"))
+    rows = rows.where("conv_id is not null").select("conv_id", "turn", "role", "text").withColumn("node", F.row_number().over(order).cast("long"))
     return rows.select(F.col("conv_id").alias("tree_id"), "node", F.when(F.col("node") > 1, F.col("node") - 1).alias("parent"), "role", "text", F.lit(0.0).alias("score"))
 
 

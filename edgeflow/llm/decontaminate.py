@@ -13,6 +13,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .scratch import unused
+
 #: Fixed: what separates words, after A-Z have been lower-cased and before.
 APART = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 APART_ANY_CASE = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
@@ -101,7 +103,9 @@ def contamination(docs: DataFrame, items: DataFrame, *, window: int = 13, parts:
 
 
 def clean(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
-    """The rows of `docs`, all columns, whose texts are not contaminated."""
-    judged = contamination(docs, items, with_key=True, **options).where("contaminated").select(F.col("doc_id").alias("_bad_id"), F.col("row_key").alias("_bad_key")).distinct()
-    same = docs["doc_id"].eqNullSafe(judged["_bad_id"]) & (F.xxhash64(docs["text"].cast("string")) == judged["_bad_key"])
+    """The rows of `docs`, all columns, whose texts are not contaminated: null and empty texts stay, repeated rows go or
+    stay together, and no name of an extra column matters."""
+    own, key = unused("_bad_id", docs), unused("_bad_key", docs)
+    judged = contamination(docs, items, with_key=True, **options).where("contaminated").select(F.col("doc_id").alias(own), F.col("row_key").alias(key)).distinct()
+    same = docs["doc_id"].eqNullSafe(judged[own]) & (F.xxhash64(docs["text"].cast("string")) == judged[key])
     return docs.join(judged, same, "left_anti")

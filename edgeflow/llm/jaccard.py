@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .linking import merge_labels
-from .scratch import Scratch
+from .scratch import Scratch, unused
 from .words import U64, batched, list_column, longs, mix, shingles, texts_of_words
 
 #: Documents whose sets a task holds at once, and cells of its counts of shingles.
@@ -328,17 +328,19 @@ def _rounds(lists: DataFrame, labels: DataFrame, sets_of, sketches: DataFrame, p
 def one_of_each(docs: DataFrame, **options) -> DataFrame:
     """The rows of `docs`, all columns, that stand for their class: those of its smallest doc_id, one row for each doc_id.
 
-    Rows with a null doc_id stay. Of repeated doc_ids the row with the smallest text stays.
+    Rows with a null doc_id stay, and so do null and blank texts, each under its own doc_id. Of repeated doc_ids the row
+    with the smallest text stays (null first). No name of an extra column matters; no rows give no rows.
     """
     classes = similar_documents(docs, **options).where("doc_id is not null")
     gone = classes.groupBy("doc_id").agg(F.min("component_id").alias("to"), F.count("*").alias("c"))
     scratch = Scratch(docs.sparkSession, "classes")
     gone = scratch.save(gone.where("to < doc_id or c > 1"), "gone")
-    drop = gone.where("to < doc_id").select(F.col("doc_id").alias("_id"))
+    own, place = unused("_id", docs), unused("_place", docs)
+    drop = gone.where("to < doc_id").select(F.col("doc_id").alias(own))
     drop = F.broadcast(drop) if drop.count() <= BROADCAST_IDS else drop
-    left = docs.join(drop, F.col("doc_id").cast("long") == F.col("_id"), "left_anti")
+    left = docs.join(drop, docs["doc_id"].cast("long") == drop[own], "left_anti")
     if gone.where("to >= doc_id").isEmpty():
         return left
     first = Window.partitionBy("doc_id").orderBy("text")
-    numbered = left.withColumn("_place", F.when(F.col("doc_id").isNull(), 1).otherwise(F.row_number().over(first)))
-    return numbered.where("_place = 1").drop("_place")
+    numbered = left.withColumn(place, F.when(F.col("doc_id").isNull(), 1).otherwise(F.row_number().over(first)))
+    return numbered.where(F.col(place) == 1).drop(place)

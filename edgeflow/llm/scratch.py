@@ -16,11 +16,21 @@ from pyspark.sql import DataFrame, SparkSession
 def shared_dir(spark: SparkSession) -> str:
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         found = "file://" + tempfile.mkdtemp(prefix="edgeflow-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
 
+def unused(name: str, *frames: DataFrame) -> str:
+    """A column name like `name` that none of the frames has, in any case."""
+    held = {c.lower() for f in frames for c in f.columns}
+    while name.lower() in held:
+        name += "_"
+    return name
+
+
 class Scratch:
     """Named Parquet tables under one run folder; `drop` frees them early, the end of the process frees the rest."""
 

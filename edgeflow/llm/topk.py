@@ -7,10 +7,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .words import batched
+from .scratch import Scratch
 
-#: Bytes of a query block sent to all tasks, and candidates of a tile. More queries are searched block by block.
-BLOCK_BYTES, TILE_ROWS = 32_000_000, 4096
+#: Bytes of a block of queries and of a shard of candidates, and candidates of a tile.
+BLOCK_BYTES, SHARD_BYTES, TILE_ROWS = 32_000_000, 64_000_000, 4096
+#: Score of an empty place in a list.
+NONE = -(2**62)
 
 
 def quantised(vectors: DataFrame, scale: int) -> DataFrame:
@@ -57,30 +59,24 @@ def select(scores: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray, np.
 NONE = -(2**62)
 
 
-def _search(queries, k: int, width: int):
-    def run(batches):
-        ids, matrix = queries.value
-        best = np.full((len(ids), k), NONE), np.full((len(ids), k), np.iinfo(np.int64).max)
-        seen = False
-        for batch in batches:
-            for at in range(0, batch.num_rows, TILE_ROWS):
-                part = batch.slice(at, TILE_ROWS)
-                own, rows = part.column(0).to_numpy(), _matrix(part.column(1), width)
-                for q in range(0, len(ids), TILE_ROWS // 4):
-                    stop, seen = q + TILE_ROWS // 4, True
-                    scores = _scores(matrix[q:stop], rows)
-                    scores[ids[q:stop, None] == own[None, :]] = NONE
-                    s, i = select(scores, own, k)
-                    s, i = select(np.concatenate((best[0][q:stop], s), 1), np.concatenate((best[1][q:stop], i), 1), k)
-                    best[0][q:stop], best[1][q:stop] = s, i
-        if seen:
-            held = best[0] > NONE
-            q = np.broadcast_to(ids[:, None], held.shape)[held]
-            s, i = best[0][held], best[1][held]
-            for at in range(0, len(q), 50_000):
-                yield pa.RecordBatch.from_arrays([pa.array(x[at : at + 50_000]) for x in (q, i, s)], ["query_id", "vec_id", "score"])
-
-    return run
+def _tile(queries: pa.Table, rows: pa.Table, k: int, width: int, schema: pa.Schema) -> pa.Table:
+    """The k best rows of each query, of one block of queries and one shard."""
+    ids, matrix = queries.column("vec_id").to_numpy(), _matrix(queries.column("v").combine_chunks(), width) if queries.num_rows else None
+    if not queries.num_rows or not rows.num_rows:
+        return schema.empty_table()
+    best = np.full((len(ids), k), NONE), np.full((len(ids), k), np.iinfo(np.int64).max)
+    for batch in rows.to_batches(max_chunksize=TILE_ROWS):
+        own, part = batch.column("vec_id").to_numpy(), _matrix(batch.column("v"), width)
+        for q in range(0, len(ids), TILE_ROWS // 4):
+            stop = q + TILE_ROWS // 4
+            scores = _scores(matrix[q:stop], part)
+            scores[ids[q:stop, None] == own[None, :]] = NONE
+            s, i = select(scores, own, k)
+            best[0][q:stop], best[1][q:stop] = select(np.concatenate((best[0][q:stop], s), 1), np.concatenate((best[1][q:stop], i), 1), k)
+    held = best[0] > NONE
+    shard = rows.column("shard")[0].as_py()
+    columns = (np.broadcast_to(ids[:, None], held.shape)[held], best[1][held], best[0][held])
+    return pa.Table.from_arrays([*map(pa.array, columns), pa.array(np.full(held.sum(), shard, np.int32))], schema=schema)
 
 
 def _merged(lists: DataFrame, k: int, *more: str) -> DataFrame:
@@ -88,29 +84,35 @@ def _merged(lists: DataFrame, k: int, *more: str) -> DataFrame:
     return lists.withColumn("rank", F.row_number().over(by)).where(F.col("rank") <= k)
 
 
-def top_k(queries: DataFrame, candidates: DataFrame, *, k: int = 20, scale: int = 64, branches: int = 64) -> DataFrame:
+def top_k(queries: DataFrame, candidates: DataFrame, *, k: int = 20, scale: int = 64, fan: int = 32, block_bytes: int = BLOCK_BYTES, shard_bytes: int = SHARD_BYTES) -> DataFrame:
     """query_id, rank (from 1), vec_id, score: the k best candidates of each query, itself (by vec_id) left out.
 
-    Ties go to the smaller vec_id; fewer candidates give shorter lists.
-    Vectors of another length than the longest query count as padded with 0.
-    Repeated query ids are searched once, with the first of their vectors in
-    order; repeated candidate ids are rows of their own.
+    Queries are dealt to blocks and candidates to shards; a task multiplies one block by one shard, so neither side is
+    ever whole in one place. Ties go to the smaller vec_id; fewer candidates give shorter lists. Vectors of another
+    length than the longest query count as padded with 0. Repeated query ids are searched once, with the first of their
+    vectors in order; repeated candidate ids are rows of their own. Null vec_ids, and vectors that are null or hold
+    null or non-finite parts, take no part; other columns are not read; empty tables give an empty result.
     """
     spark = candidates.sparkSession
-    asked = quantised(queries, scale).groupBy("vec_id").agg(F.min("v").alias("v"))
-    rows = quantised(candidates, scale)
-    width, total = asked.agg(F.max(F.size("v")), F.count("*")).first()
-    empty = spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
-    if not total:
-        return empty
-    blocks = -(-total * max(1, width) * 8 // BLOCK_BYTES)
-    out = None
-    for b in range(blocks):  # a stated query set, one bounded block after the other
-        block = asked.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b).toArrow() if blocks > 1 else asked.toArrow()
-        ids = block.column("vec_id").combine_chunks().to_numpy()
-        held = spark.sparkContext.broadcast((ids.astype(np.int64), _matrix(block.column("v").combine_chunks(), width)))
-        lists = rows.transform(batched, _search(held, k, width), "query_id long, vec_id long, score long")
-        out = lists if out is None else out.union(lists)
-    # merged as a tree: first within branches of the tasks, then over them
-    first = _merged(out.withColumn("branch", F.spark_partition_id() % branches), k, "branch").drop("rank", "branch") if out.rdd.getNumPartitions() > branches else out
-    return _merged(first, k).select("query_id", F.col("rank").cast("int"), "vec_id", "score")
+    scratch = Scratch(spark, "topk")
+    asked = scratch.save(quantised(queries, scale).groupBy("vec_id").agg(F.min("v").alias("v")), "queries")
+    rows = scratch.save(quantised(candidates, scale), "rows")
+    width, total = asked.agg(F.coalesce(F.max(F.size("v")), F.lit(0)), F.count("*")).first()
+    count = rows.count()
+    if not total or not count:
+        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
+    blocks, shards = (-(-n * max(1, width) * 8 // most) for n, most in ((total, block_bytes), (count, shard_bytes)))
+    shards = max(shards, min(spark.sparkContext.defaultParallelism, -(-count // TILE_ROWS)))
+    # a row's place, not its vector or id, says where it goes: no repeated row makes a shard larger
+    row = F.xxhash64(F.monotonically_increasing_id())
+    deal = lambda n: F.pmod(row, F.lit(n)).cast("int")
+    each = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
+    left = asked.withColumn("block", deal(blocks)).withColumn("shard", each(shards))
+    right = rows.withColumn("shard", deal(shards)).withColumn("block", each(blocks))
+    schema = pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.int64()), ("shard", pa.int32())])
+    lists = left.groupBy("block", "shard").cogroup(right.groupBy("block", "shard")).applyInArrow(lambda q, r: _tile(q, r, k, width, schema), "query_id long, vec_id long, score long, shard int")
+    # merged as a tree: `fan` lists of a query at a time, as often as there are more
+    while shards > fan:
+        lists = _merged(lists.withColumn("shard", F.expr(f"shard div {fan}").cast("int")), k, "shard").drop("rank")
+        shards = -(-shards // fan)
+    return _merged(lists, k).select("query_id", F.col("rank").cast("int"), "vec_id", "score")

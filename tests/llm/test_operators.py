@@ -344,6 +344,14 @@ def test_training_order(spark, docs, rows, none, tmp_path):
     assert sorted(r["slot"] for r in got) == list(range(total))
     read = materialise.read_slots(root, 0, total + 5, window=64, per_shard=100)
     assert sum(len(x) for _, _, x in read) == sum(len(x) // 2 + 1 for x in wordbpe.WordBpe().encode([t or "" for _, t, *_ in rows]))
+    # every record's ids are those of its document from its start on, and of the documents that follow it there
+    own = {i: np.append(np.frombuffer(x, "<u2"), 2) for (i, *_), x in zip(rows, wordbpe.WordBpe().encode([t or "" for _, t, *_ in rows]))}
+    seen = {}
+    for doc, start, ids in read:
+        part = own[doc][start : start + len(ids)]
+        assert (ids[: len(part)] == part).all()
+        seen.setdefault(doc, set()).update(range(start, start + len(part)))
+    assert {r["shard"]: r["n"] for r in spark.createDataFrame(got).groupBy("shard").agg(F.count("*").alias("n")).collect()} == {k: min(100, total - 100 * k) for k in range(-(-total // 100))}
     for r in got:
         doc, start, ids = read[r["slot"]]
         assert (doc, start, len(ids), zlib.crc32(ids.tobytes())) == (r["doc_id"], r["start"], r["length"], r["ids_crc32"])
@@ -363,8 +371,9 @@ def test_top_k(spark):
     for q in v:
         if q % 20 == 0:
             want |= {(q, r, i, -s) for r, (s, i) in enumerate(sorted((-int(v[q] @ v[j]), j) for j in v if j != q)[:20], 1)}
-    got = {tuple(r) for r in topk.top_k(df.where("vec_id % 20 = 0"), df, branches=2).collect()}
-    assert got == want
+    for options in ({}, {"block_bytes": 200, "shard_bytes": 900, "fan": 2}):  # one tile, and four blocks by eight shards merged in three levels
+        got = {tuple(r) for r in topk.top_k(df.where("vec_id % 20 = 0"), df, **options).collect()}
+        assert got == want
     assert topk.top_k(df.limit(0), df).count() == 0 and topk.top_k(df.limit(3), df.limit(0)).count() == 0
 
 
