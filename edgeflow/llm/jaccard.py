@@ -4,8 +4,9 @@ Light sets (few shingles) are joined by enumerating fixed-size subsets: two
 sets that overlap in c shingles share a c-subset, so each writes the hashes of
 its c-subsets for every overlap c that some partner size asks for. Heavy sets
 are joined by scanning inverted lists over their rarest shingles (no link can
-avoid them). The boundary size comes from a cost estimate over the histogram
-of set sizes. Both kinds only propose pairs; every link is counted exactly.
+avoid them). The boundary size is that of the smallest cost: subsets written
+against entries of lists and the sets met there, as counted in one scan of all
+sets. Both kinds only propose pairs; every link is counted exactly.
 
 Equal sets are one class from the start, and classes that are linked already
 are not compared again, so a group of m copies costs about m pairs, not m * m.
@@ -28,8 +29,10 @@ from .words import U64, batched, list_column, longs, mix, shingles, texts_of_wor
 
 #: Documents whose sets a task holds at once, and cells of its counts of shingles.
 BATCH_ROWS, CELLS = 1000, 1 << 22
-#: Largest boundary that the cost estimate may choose, and documents whose ids are sent to all tasks at most.
-LARGEST_LIGHT, BROADCAST_IDS = 24, 1_000_000
+#: Documents whose ids, and common shingles whose numbers, are sent to all tasks at most.
+BROADCAST_IDS, BROADCAST_TOKENS = 1_000_000, 1_000_000
+#: Sets of a list that meet in one task: longer lists are cut, and their parts meet in pairs.
+LIST_SETS = 2000
 
 
 def sketch_bits(percent: int) -> int:
@@ -55,23 +58,40 @@ def subset_sizes(s: int, percent: int) -> list[tuple[int, int]]:
     return sorted({(least_overlap(s, t, percent), t) for t in partner_sizes(s, percent) if least_overlap(s, t, percent) <= min(s, t)})
 
 
-def light_boundary(histogram: dict[int, int], percent: int) -> int:
+def subset_rows(s: int, percent: int) -> int:
+    """Rows that a light set of s elements writes."""
+    return sum(comb(s, c) for c, _ in subset_sizes(s, percent))
+
+
+def prefix_length(s: int, percent: int) -> int:
+    """Entries of a heavy set of s elements: no link can avoid all of them."""
+    return s - -(-percent * s // 100) + 1
+
+
+def light_boundary(costs: dict[int, tuple[int, int]], percent: int) -> int:
     """The size up to which enumerating subsets costs less than scanning lists.
 
-    A light set of s elements writes one row per subset; a heavy one writes its
-    prefix and is met there by about as many rows again for each entry.
+    costs: for each size the sets that have it, and how many sets they meet in the lists of their entries. A light set
+    writes its subsets, a heavy one its entries, and is compared with what it meets.
     """
-    best, best_cost = 0, 0.0
-    cost = 0.0
-    for s in range(1, LARGEST_LIGHT + 1):
-        rows = sum(comb(s, c) for c in {c for c, _ in subset_sizes(s, percent)})
-        prefix = s - -(-percent * s // 100) + 1
-        cost += histogram.get(s, 0) * (rows - 2.0 * prefix)
-        if cost <= best_cost and rows <= 4 * s:
-            best, best_cost = s, cost
+    best, least, cost = 0, 0, 0
+    for s in sorted(costs):
+        sets, met = costs[s]
+        cost += sets * subset_rows(s, percent) - sets * prefix_length(s, percent) - met
+        if cost < least:
+            best, least = s, cost
     return best
 
 
+def largest_size(percent: int, most: int = 1 << 16) -> int:
+    """The largest size whose subsets anyone could want: beyond, a single set writes more than `most` rows, which no list
+    of its few entries is likely to be worth. Costs are counted up to it."""
+    s = 1
+    while subset_rows(s + 1, percent) <= most:
+        s += 1
+    return s
+
+
 def _sets(batches, words: int, column: str = "text") -> Iterator[tuple[pa.RecordBatch, list[np.ndarray]]]:
     for batch in (whole.slice(at, BATCH_ROWS) for whole in batches for at in range(0, whole.num_rows, BATCH_ROWS)):
         sets = [np.zeros(0, U64)] * batch.num_rows
@@ -100,17 +120,20 @@ def profiles(docs: DataFrame, words: int, percent: int, local: int = 4) -> DataF
     that share a cell with others), with its documents counted over the task
     or a little above. So every shingle in at least `local` documents per task
     on average is found. The counts only order the prefixes: any order is
-    right, this one keeps common shingles out of them.
+    right, this one keeps common shingles out of them. And (size, sets, met):
+    how many sets of a size the task has, and how many earlier ones of the task
+    they meet in the lists of their rarest shingles (or a little more).
     """
     bits, names = sketch_bits(percent), sketch_names(percent)
-    fields = ["doc_id", "n", "h1", "h2", *names, "wide", "token", "df"]
+    fields = ["doc_id", "n", "h1", "h2", *names, "wide", "token", "df", "size", "sets", "met"]
+    largest = largest_size(percent)
 
     def table(size: int, columns: dict) -> pa.RecordBatch:
         none = {f: pa.nulls(size, pa.list_(pa.int64()) if f == "wide" else pa.int64()) for f in fields}
         return pa.RecordBatch.from_arrays([(none | columns)[f] for f in fields], fields)
 
     def run(batches):
-        cells, often = np.zeros(CELLS, np.uint8), []
+        cells, often, costs = np.zeros(CELLS, np.uint8), [], np.zeros((largest + 1, 2), np.int64)
         for batch, sets in _sets(batches, words):
             n, h1, h2 = fingerprints(sets)
             sketch = np.stack([_sketch(x, bits) for x in sets]) if sets else np.zeros((0, len(names)), np.int64)
@@ -121,12 +144,16 @@ def profiles(docs: DataFrame, words: int, percent: int, local: int = 4) -> DataF
                 at = (x >> U64(20)).astype(np.int64) & (CELLS - 1)
                 before = cells[at]
                 cells[at] = before + (before < 255)
+                if 0 < len(x) <= largest:
+                    costs[len(x)] += (1, int(np.sort(before)[: prefix_length(len(x), percent)].sum(dtype=np.int64)))
                 if len(hot := x[before >= local - 1]):
                     often.append(hot)
         tokens, times = np.unique(np.concatenate(often) if often else np.zeros(0, U64), return_counts=True)
         for at in range(0, len(tokens), 100_000):
             part = slice(at, at + 100_000)
             yield table(len(tokens[part]), {"token": pa.array(longs(tokens[part])), "df": pa.array(times[part] + (local - 1))})
+        if len(found := np.flatnonzero(costs[:, 0])):
+            yield table(len(found), {"size": pa.array(found), "sets": pa.array(costs[found, 0]), "met": pa.array(costs[found, 1])})
 
     kinds = [f"{f} array<long>" if f == "wide" else f"{f} long" for f in fields]
     return docs.transform(batched, run, ", ".join(kinds))
@@ -174,6 +201,19 @@ def postings(docs: DataFrame, words: int, percent: int, boundary: int, common) -
     return docs.transform(batched, run, "token long, h1 long, n long")
 
 
+def _common(scanned: DataFrame, least: int):
+    """Shingles in `least` documents or more, the most common ones if they are too many to send to all tasks; the others
+    count as rare, which orders prefixes less well and is as exact."""
+    held = scanned.where("token is not null").groupBy("token").agg(F.sum("df").alias("df")).where(F.col("df") >= least)
+    counts = sorted(((r["b"], r["c"]) for r in held.groupBy(F.floor(F.log2("df")).alias("b")).agg(F.count("*").alias("c")).collect()), reverse=True)  # 63 rows at most
+    room, low = BROADCAST_TOKENS, None
+    for b, c in counts:
+        if (room := room - c) < 0:
+            break
+        low = b
+    return held.where(F.lit(False) if low is None else F.col("df") >= F.pow(F.lit(2.0), F.lit(float(low)))).toPandas()
+
+
 def fingerprints(sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """n, h1 and h2 of each set."""
     n = np.array([len(x) for x in sets], np.int64)
@@ -249,9 +289,10 @@ def similar_documents(docs: DataFrame, *, words: int = 5, percent: int = 80, scr
     own_id = F.xxhash64("n", "h1", "h2") if several else F.col("first")
     classes = some.groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("first"), *(F.first(s).alias(s) for s in (*sketch_names(percent), "wide")))
     reps = scratch.save(classes.withColumn("id", own_id), "classes")
-    few = {r["n"]: r["c"] for r in reps.where(F.col("n") <= LARGEST_LIGHT).groupBy("n").agg(F.count("*").alias("c")).collect()}
-    boundary = light_boundary(few, percent)
-    top = scanned.where("token is not null").groupBy("token").agg(F.sum("df").alias("df")).where(F.col("df") >= local * max(1, parts)).toPandas()
+    # what a task's sets meet there, they meet in every task; few sizes have rows
+    costs = {r["size"]: (r["sets"], r["met"] * max(1, parts)) for r in scanned.where("size is not null").groupBy("size").agg(F.sum("sets").alias("sets"), F.sum("met").alias("met")).collect()}
+    boundary = light_boundary(costs, percent)
+    top = _common(scanned, local * max(1, parts))
     order = np.argsort(top["token"].to_numpy(np.int64).view(U64))
     common = spark.sparkContext.broadcast((top["token"].to_numpy(np.int64).view(U64)[order], top["df"].to_numpy(np.int64)[order]))
 
@@ -303,7 +344,12 @@ def _rounds(lists: DataFrame, labels: DataFrame, sets_of, sketches: DataFrame, p
             if rest.isEmpty():
                 break
             full = rest.join(sketches.drop("n", "wide"), "id")
-            met = full.alias("x").join(full.alias("y"), "token").where(f"x.label <> y.label and x.id < y.id and {_fits(percent, 'x.n', 'y.n')} and {_near(percent)}").select(F.col("x.id").alias("a"), F.col("y.id").alias("b"))
+            # long lists are cut, and each part meets each part in a task of its own
+            parts = rest.groupBy("token").agg(F.ceil(F.count("*") / LIST_SETS).cast("int").alias("parts"))
+            full = full.join(parts, "token").withColumn("part", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
+            every = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
+            x, y = full.withColumns({"i": F.col("part"), "j": every}), full.withColumns({"j": F.col("part"), "i": every})
+            met = x.alias("x").join(y.alias("y"), ["token", "i", "j"]).where(f"x.label <> y.label and x.id < y.id and {_fits(percent, 'x.n', 'y.n')} and {_near(percent)}").select(F.col("x.id").alias("a"), F.col("y.id").alias("b"))
             pairs = met.distinct()
         else:  # each set meets the nearest one of its lists' leaders, so a round counts as many intersections as there are sets
             one = "first" if step == "low" else "last"

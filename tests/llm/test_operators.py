@@ -94,8 +94,30 @@ def test_many_light_sets(spark):
     assert got == components(sets, 90) and len(set(got.values())) < 120
 
 
+def test_links_by_subsets_alone(spark, monkeypatch):
+    """Small sets of common words: lists are long, so the boundary lies above them and subsets alone propose their links."""
+    rng = random.Random(4)
+    vocab = [f"w{i}" for i in range(26)]
+    data = [(i, " ".join(rng.sample(vocab, rng.randint(19, 22)))) for i in range(300)]
+    df = spark.createDataFrame(data, "doc_id long, text string").repartition(2)
+    chosen = []
+    monkeypatch.setattr(jaccard, "light_boundary", lambda costs, percent, f=jaccard.light_boundary: chosen.append(f(costs, percent)) or chosen[-1])
+    got = {r[0]: r[2] for r in jaccard.similar_documents(df, words=1, percent=90).collect()}
+    sets = {i: {(w,) for w in t.split()} for i, t in data}
+    assert chosen == [22] and got == components(sets, 90)
+    assert sum(got[i] != i and frozenset(sets[i]) != frozenset(sets[got[i]]) for i in got) >= 10  # linked, and not equal
+    held = spark.sparkContext.broadcast((np.zeros(0, jaccard.U64), np.zeros(0, np.int64)))
+    pairs = jaccard.postings(df, 1, 90, 22, held)
+    tokens = {t for x in sets.values() for (t,) in x}
+    assert pairs.where("n <= 19").count() and len(tokens) == 26 and pairs.select("token").distinct().count() > 300  # subsets, no lists of words
+    monkeypatch.setattr(jaccard, "light_boundary", lambda *_: 0)
+    monkeypatch.setattr(jaccard, "LIST_SETS", 40)  # lists of 250 sets are cut
+    assert {r[0]: r[2] for r in jaccard.similar_documents(df, words=1, percent=90).collect()} == got
+
+
 def test_boundary_and_repeated_ids(spark):
-    assert jaccard.light_boundary({5: 100}, 90) >= 5
+    assert jaccard.light_boundary({5: (100, 1000)}, 90) == 5 and jaccard.light_boundary({5: (100, 0), 6: (100, 0)}, 90) in (0, 5, 6)
+    assert jaccard.light_boundary({20: (100, 100 * 900)}, 90) == 20 and jaccard.light_boundary({20: (100, 100)}, 90) == 0
     assert jaccard.least_overlap(10, 9, 90) == 9
     df = spark.createDataFrame([(1, "a b c"), (1, "x y z"), (2, "x y z"), (3, "a b c"), (None, "a b c")], "doc_id long, text string")
     got = sorted(map(str, ((r[0], r[2]) for r in jaccard.similar_documents(df, words=3, percent=90).collect())))
