@@ -1,23 +1,13 @@
-"""A compressed full-text index of word sequences: Burrows-Wheeler transform in a wavelet matrix.
+"""A compressed full-text index of word sequences: Burrows-Wheeler transform in a wavelet matrix, with matching statistics.
 
-Sequences are separated by symbol 0, which no pattern holds. Suffixes are
-sorted by their first `DEPTH` symbols, which is exact for patterns of fewer.
+Sequences are separated by symbol 0, which no pattern holds. Suffixes are told
+apart by as many symbols as patterns may have, so lengths are exact up to that.
 """
 
 from __future__ import annotations
 
 import numpy as np
 
-DEPTH = 64
-
-
-def _ranks(key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    order = np.argsort(key, kind="stable")
-    held = key[order]
-    rank = np.empty(len(key), np.int64)
-    rank[order] = np.concatenate(([0], np.cumsum(held[1:] != held[:-1])))
-    return order, rank
-
 
 class Bits:
     """A bit vector with constant-time rank."""
@@ -35,29 +25,41 @@ class Bits:
 
 
 class FMIndex:
+    """What is kept: log2(symbols) bits of each position, a byte of each for what neighbours in order share, and minima of
+    these over spans that double; the order itself, ranks and the text are dropped when it is built."""
+
     def __init__(self, text: np.ndarray, limit: int, owner: np.ndarray):
         """text: symbols with separators; owner: a number for each position (smaller is earlier); limit: pattern length to report."""
-        if not 32 <= limit < DEPTH:
-            raise ValueError(f"limit has to lie from 32 to {DEPTH - 1}")
+        if not 1 <= limit < 2**15:
+            raise ValueError("limit has to lie from 1 to 32767")
         n, self.limit = len(text), limit
-        rank, span, half = text.astype(np.int64), 1, None
-        order = np.arange(n)
-        while span < DEPTH:
+        ranks, span = [text.astype(np.int32)], 1
+        order = np.argsort(text, kind="stable")
+        while span < limit:
             after = np.zeros(n, np.int64)
-            after[: max(0, n - span)] = rank[span:] + 1
-            order, rank = _ranks(rank * (max(n, int(text.max(initial=0))) + 2) + after)
+            after[: max(0, n - span)] = ranks[-1][span:].astype(np.int64) + 1
+            key = ranks[-1].astype(np.int64) * (int(ranks[-1].max(initial=0)) + 2) + after
+            order = np.argsort(key, kind="stable")
+            held = key[order]
+            rank = np.empty(n, np.int32)
+            rank[order] = np.concatenate(([0], np.cumsum(held[1:] != held[:-1])))
+            ranks.append(rank)
             span *= 2
-            half = rank if span == 32 else half
-        tail = np.full(n, -1, np.int64)
-        tail[: max(0, n - (limit - 32))] = half[limit - 32 :]
-        a, b = half[order], tail[order]
-        fresh = np.concatenate(([True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])))
+        shared = self._shared(order, ranks, n)
+        del ranks
+        #: Least numbers of symbols that neighbours in order share, over spans of 1, 2, 4 ... places; place i is that of i - 1 and i.
+        self.least = [shared]
+        while len(self.least[-1]) > 1 and 1 << len(self.least) <= n:
+            step, last = 1 << (len(self.least) - 1), self.least[-1]
+            self.least.append(np.minimum(last[:-step], last[step:]))
+        fresh = shared < limit
         #: Suffixes that agree in their first `limit` symbols: their range, and the earliest owner of each range.
-        self.opens = np.concatenate((np.flatnonzero(fresh), [n]))
+        self.opens = np.concatenate((np.flatnonzero(fresh), [n])).astype(np.int32)
         self.group = Bits(fresh)
         self.earliest = np.minimum.reduceat(owner[order], self.opens[:-1])
-        bwt = text[order - 1]
+        bwt = text[order - 1].astype(np.int32)
         symbols = int(text.max(initial=0)) + 1
+        self.n, self.symbols = n, symbols
         self.first = np.concatenate(([0], np.cumsum(np.bincount(text, minlength=symbols))))
         self.depth = max(1, int(symbols - 1).bit_length())
         self.levels, self.zeros = [], []
@@ -66,9 +68,18 @@ class FMIndex:
             self.levels.append(Bits(bits))
             self.zeros.append(int(n - bits.sum()))
             bwt = np.concatenate((bwt[bits == 0], bwt[bits == 1]))
-        self.base = np.zeros(symbols, np.int64)
         self.base = self._down(np.arange(symbols), np.zeros(symbols, np.int64))
 
+    def _shared(self, order: np.ndarray, ranks: list[np.ndarray], n: int) -> np.ndarray:
+        """Symbols (at most `limit`) that each suffix in order shares with the one before, separators apart; 0 for the first."""
+        a, b = order[:-1].astype(np.int64), order[1:].astype(np.int64)
+        out = np.zeros(max(0, n - 1), np.int32)
+        for level in reversed(range(len(ranks))):
+            x, y = a + out, b + out
+            inside = (x < n) & (y < n)
+            out += ((ranks[level][np.minimum(x, n - 1)] == ranks[level][np.minimum(y, n - 1)]) & inside).astype(np.int32) << level
+        return np.concatenate(([0], np.minimum(out, self.limit)))[:n].astype(np.int16 if self.limit > 127 else np.int8)
+
     def _down(self, symbol: np.ndarray, at: np.ndarray) -> np.ndarray:
         for level, (bits, zeros) in zip(reversed(range(self.depth)), zip(self.levels, self.zeros)):
             ones = bits.rank(at)
@@ -83,26 +94,55 @@ class FMIndex:
     def shorten(self, lo: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Range of the first `limit` symbols of what begins at lo, and the earliest owner there."""
         group = self.group.rank(lo + 1) - 1
-        return self.opens[group], self.opens[group + 1], self.earliest[group]
+        return self.opens[group].astype(np.int64), self.opens[group + 1].astype(np.int64), self.earliest[group]
+
+    def widen(self, lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The next larger range of a shorter pattern, and its length: what the range's ends share with their neighbours."""
+        shared = self.least[0]
+        beyond = np.where(hi < self.n, shared[np.minimum(hi, self.n - 1)], 0)
+        size = np.maximum(np.where(lo > 0, shared[lo], 0), beyond).astype(np.int64)
+        for k in reversed(range(len(self.least))):  # on to the first place, on each side, that shares less
+            low = self.least[k]
+            back = lo - (1 << k)
+            lo = np.where((back >= 0) & (low[np.clip(back + 1, 0, len(low) - 1)] >= size) & (lo > 0), back, lo)
+            ahead = hi + (1 << k) <= self.n
+            hi = np.where(ahead & (low[np.clip(hi, 0, len(low) - 1)] >= size) & (hi < self.n), hi + (1 << k), hi)
+        whole = size == 0
+        return np.where(whole, 0, lo), np.where(whole, self.n, hi), size
 
     def statistics(self, starts: np.ndarray, ends: np.ndarray, text: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """For sequences text[start:end], streamed from their ends: matching length (at most limit) at each position of
-        the text and the earliest owner of a match of full length there (or the largest integer)."""
+        the text and the earliest owner of a match of full length there (or the largest integer).
+
+        Symbols that the index doesn't have are negative or too large. Where a match can't go on it is shortened from
+        its end to the longest that can.
+        """
         length = np.zeros(len(text), np.int16)
         earliest = np.full(len(text), np.iinfo(np.int64).max)
         lanes = np.argsort(starts - ends, kind="stable")
         starts, at = starts[lanes], ends[lanes] - 1
-        lo, hi, size = np.zeros(len(at), np.int64), np.full(len(at), len(text), np.int64), np.zeros(len(at), np.int64)
+        lo, hi, size = np.zeros(len(at), np.int64), np.full(len(at), self.n, np.int64), np.zeros(len(at), np.int64)
         while len(at := at[: int(np.searchsorted(-(at - starts + 1), 0, "left"))]):
             k = len(at)
-            starts, lo, hi, size = starts[:k], lo[:k], hi[:k], size[:k]
-            lo, hi = self.extend(text[at], lo, hi)
-            size = size + 1
-            if (lo >= hi).any():
-                raise ValueError("a streamed sequence has to be part of the index")
+            starts, lo, hi, size = starts[:k], lo[:k].copy(), hi[:k].copy(), size[:k].copy()
+            symbol = text[at]
+            known = (symbol > 0) & (symbol < self.symbols)
+            lo[~known], hi[~known], size[~known] = 0, self.n, 0
+            todo = np.flatnonzero(known)
+            while len(todo):
+                a, b = self.extend(symbol[todo], lo[todo], hi[todo])
+                found = a < b
+                done = todo[found]
+                lo[done], hi[done], size[done] = a[found], b[found], size[done] + 1
+                todo = todo[~found]
+                hopeless = size[todo] == 0
+                todo = todo[~hopeless]
+                if len(todo):
+                    lo[todo], hi[todo], size[todo] = self.widen(lo[todo], hi[todo])
             full = np.flatnonzero(size >= self.limit)
-            lo[full], hi[full], earliest[at[full]] = self.shorten(lo[full])
-            size[full] = self.limit
+            if len(full):
+                lo[full], hi[full], earliest[at[full]] = self.shorten(lo[full])
+                size[full] = self.limit
             length[at] = size
             at = at - 1
         return length, earliest

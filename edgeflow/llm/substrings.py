@@ -3,10 +3,14 @@
 A window is `window` consecutive words. Its anchor is the smallest hash among
 its k-word grams, so equal windows have equal anchors. Only windows whose
 anchor occurs in two different texts can repeat; the runs of such windows
-(fragments) go to the shard of their anchor. Each shard builds an FM-index of
-its fragments, streams them backwards through it and reports the windows that
-an earlier document also has. Identical texts and identical fragments are
-settled before, so that a passage in m documents costs m small rows.
+(fragments) go to the shards of their anchor. Copies of whole texts and of
+fragments are settled before, by their fingerprints, so a passage in m
+documents costs m small rows.
+
+Each shard has an FM-index of the fragments dealt to it. An anchor with very
+many different fragments has several shards, and all its fragments are streamed
+through the index of each: matching statistics give the longest match at each
+word, and what reaches the length of a window in an earlier document goes.
 """
 
 from __future__ import annotations
@@ -22,8 +26,10 @@ from .fm import FMIndex
 from .scratch import Scratch
 from .words import U64, batched, list_column, longs, mix, shingles, texts_of_words
 
-#: Words of a shard on average, and of one index at most (a single anchor excepted).
+#: Words of a shard on average, and of one index at most (fragments of one anchor in one shard excepted).
 SHARD_WORDS, INDEX_WORDS = 2_000_000, 4_000_000
+#: Different fragments of one anchor that are indexed in one shard.
+ANCHOR_FRAGMENTS = 2000
 #: Anchors or ids sent to all tasks at most; beyond, joins are shuffled.
 BROADCAST_ROWS = 1_000_000
 LAST = np.iinfo(np.int64).max
@@ -111,54 +117,66 @@ def fragments(docs: DataFrame, window: int, gram: int, shared=None) -> DataFrame
     return docs.transform(batched, run, "token long, doc_id long, h1 long, start long, content long, words array<long>")
 
 
-def repeated_windows(parts: list[np.ndarray], owner: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
-    """(fragment, place in it) of the windows that a fragment of an earlier owner has as well."""
-    sizes = np.array([len(p) for p in parts], np.int64)
-    ends = np.cumsum(sizes + 1) - 1
-    starts = ends - sizes
-    text = np.zeros(int((sizes + 1).sum()), np.int64)
-    inside = np.ones(len(text), bool)
-    inside[ends] = False
-    text[inside] = np.unique(np.concatenate(parts), return_inverse=True)[1] + 1
-    at = np.repeat(np.arange(len(parts)), sizes + 1)
+def repeated_windows(indexed: list[np.ndarray], owner: np.ndarray, streamed: list[np.ndarray], reader: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
+    """(streamed fragment, place in it) of the windows that an indexed fragment of an owner before the reader has as well."""
+    if not indexed or not streamed:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    known = np.unique(np.concatenate(indexed))
+
+    def joined(parts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        sizes = np.array([len(p) for p in parts], np.int64)
+        ends = np.cumsum(sizes + 1) - 1
+        text = np.zeros(int((sizes + 1).sum()), np.int64)
+        inside = np.ones(len(text), bool)
+        inside[ends] = False
+        words = np.concatenate(parts)
+        number = np.minimum(np.searchsorted(known, words), len(known) - 1)
+        text[inside] = np.where(known[number] == words, number + 1, -1)  # words that the index doesn't have
+        return text, ends - sizes, ends, np.repeat(np.arange(len(parts)), sizes + 1)
+
+    text, _, _, at = joined(indexed)
     index = FMIndex(text, window, owner[at])
-    _, earliest = index.statistics(starts, ends, text)
-    found = np.flatnonzero(earliest < owner[at])
+    text, starts, ends, at = joined(streamed)
+    length, earliest = index.statistics(starts, ends, text)
+    found = np.flatnonzero((length >= window) & (earliest < reader[at]))
     return at[found], found - starts[at[found]]
 
 
 def _shard(window: int):
+    """Work of a shard's task: rows (token, sub, place, h1, start, words, own); those with `own` are indexed, all are streamed."""
+
     def settle(rows: list, out: list) -> None:
-        order = np.array([r[1] for r in rows], np.int64)
-        which, place = repeated_windows([r[4] for r in rows], order, window)
+        own = [r for r in rows if r[6]]
+        which, place = repeated_windows([r[5] for r in own], np.array([r[2] for r in own], np.int64), [r[5] for r in rows], np.array([r[2] for r in rows], np.int64), window)
         if not len(which):
             return
         cut = np.flatnonzero(np.concatenate(([True], (which[1:] != which[:-1]) | (place[1:] != place[:-1] + 1))))
         stop = np.concatenate((cut[1:], [len(which)])) - 1
-        out += [(rows[which[i]][1], rows[which[i]][2], rows[which[i]][3] + place[i], rows[which[i]][3] + place[j] + window) for i, j in zip(cut, stop)]
+        out += [(rows[which[i]][2], rows[which[i]][3], rows[which[i]][4] + place[i], rows[which[i]][4] + place[j] + window) for i, j in zip(cut, stop)]
 
-    def run(batches):
-        rows, out = [], []
+    def spans(out: list):
+        for i in range(0, len(out), 100_000):
+            yield pa.RecordBatch.from_arrays([pa.array(np.array(c, np.int64)) for c in zip(*out[i : i + 100_000])], ["place", "h1", "start", "end"])
+
+    def run(batches):  # sorted by (token, sub): an index holds whole shards of anchors
+        held, size = [], 0
         for batch in batches:
-            token, order, h1, start, first = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1, 2, 3, 4))
+            token, sub, place, h1, start, own = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1, 2, 3, 4, 6))
             words = batch.column(5)
             values, offsets = words.flatten().to_numpy(), words.offsets.to_numpy()
             offsets = offsets - offsets[0]
             for i in range(batch.num_rows):
-                if order[i] > first[i]:
-                    out.append((order[i], h1[i], start[i], start[i] + offsets[i + 1] - offsets[i]))
-                else:
-                    rows.append((token[i], order[i], h1[i], start[i], values[offsets[i] : offsets[i + 1]]))
-        rows.sort(key=lambda r: r[0])
-        held, size = [], 0
-        for i, r in enumerate(rows):
-            held.append(r)
-            size += len(r[4]) + 1
-            if i + 1 == len(rows) or size > INDEX_WORDS and rows[i + 1][0] != r[0]:
-                settle(held, out)
-                held, size = [], 0
-        for i in range(0, len(out), 100_000):
-            yield pa.RecordBatch.from_arrays([pa.array(np.array(c, np.int64)) for c in zip(*out[i : i + 100_000])], ["place", "h1", "start", "end"])
+                if size > INDEX_WORDS and (held[-1][0], held[-1][1]) != (token[i], sub[i]):
+                    out = []
+                    settle(held, out)
+                    yield from spans(out)
+                    held, size = [], 0
+                held.append((token[i], sub[i], place[i], h1[i], start[i], values[offsets[i] : offsets[i + 1]], own[i]))
+                size += int(offsets[i + 1] - offsets[i]) + 1
+        if held:
+            out = []
+            settle(held, out)
+            yield from spans(out)
 
     return run
 
@@ -198,9 +216,21 @@ def repeated_spans(docs: DataFrame, sigs: DataFrame, *, window: int, gram: int,
     else:
         parts = fragments(docs, window, gram).join(seen, "token", "left_semi")
     total = sigs.agg(F.sum("n_words")).first()[0] or 0
-    dealt = parts.withColumn("place", F.coalesce("doc_id", F.lit(LAST))).repartition(max(8, -(-total // SHARD_WORDS)), "token")
-    dealt = dealt.withColumn("first", F.min("place").over(Window.partitionBy("token", "content")))
-    found = dealt.select("token", "place", "h1", "start", "first", "words").transform(batched, _shard(window), "place long, h1 long, start long, end long")
+    parts = scratch.save(parts.withColumn("place", F.coalesce("doc_id", F.lit(LAST))).drop("doc_id"), "fragments")
+    # of equal fragments the earliest stands for all; the others lie in it as a whole
+    firsts = parts.groupBy("token", "content").agg(F.min(F.struct("place", "h1", "start", "words")).alias("f"))
+    firsts = scratch.save(firsts.select("token", "content", "f.*"), "firsts")
+    early = firsts.select("token", "content", F.col("place").alias("first"))
+    later = parts.select("token", "content", "place", "h1", "start", F.size("words").alias("n")).join(early, ["token", "content"]).where("place > first")
+    later = later.select("place", "h1", "start", (F.col("start") + F.col("n")).cast("long").alias("end"))
+    # an anchor of many fragments has several shards; a fragment is indexed in one and streamed through all
+    hot = firsts.groupBy("token").agg(F.ceil(F.count("*") / ANCHOR_FRAGMENTS).cast("int").alias("subs")).where("subs > 1")
+    few = hot.count() <= BROADCAST_ROWS
+    dealt = firsts.join(F.broadcast(hot) if few else hot, "token", "left").withColumn("subs", F.coalesce("subs", F.lit(1)))
+    dealt = dealt.withColumn("home", F.pmod(F.col("content"), F.col("subs")).cast("int")).withColumn("sub", F.explode(F.sequence(F.lit(0), F.col("subs") - 1)))
+    dealt = dealt.select("token", "sub", "place", "h1", "start", "words", (F.col("sub") == F.col("home")).alias("own"))
+    dealt = dealt.repartition(max(8, -(-total // SHARD_WORDS)), "token", "sub").sortWithinPartitions("token", "sub")
+    found = dealt.transform(batched, _shard(window), "place long, h1 long, start long, end long").unionByName(later)
     return found.select(F.when(F.col("place") < LAST, F.col("place")).alias("doc_id"), "h1", "start", "end")
 
 
@@ -211,7 +241,10 @@ def remove_repeats(docs: DataFrame, *, window: int = 50, gram: int = 16, scratch
     document with a smaller doc_id; windows are judged on the input. Null and
     blank texts have no words. A null doc_id counts as larger than any other
     and removes nothing. Rows with one doc_id never remove each other's words.
+    Other columns are not read, whatever their names; no rows give no rows.
+    Any window of two words or more will do; `gram` is cut to it.
     """
+    gram = max(1, min(gram, window // 2))
     scratch = scratch or Scratch(docs.sparkSession, "substrings")
     docs = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
     sigs = scratch.save(texts(docs), "texts")

@@ -168,6 +168,17 @@ def test_repetitive_text(spark):
     assert got == removed(data, 50)
 
 
+@pytest.mark.parametrize("window", [3, 20, 100])
+def test_any_window(spark, monkeypatch, window):
+    """Windows of other lengths, and anchors whose fragments lie in several shards, through which all are streamed."""
+    monkeypatch.setattr(substrings, "ANCHOR_FRAGMENTS", 5)
+    rng = random.Random(window)
+    core = " ".join(rng.choice("abcdefg") for _ in range(130))
+    data = [(i, " ".join(rng.choice("hijklm") for _ in range(rng.randint(0, 9))) + " " + core[: 2 * rng.randint(window // 2, 130)] + " " + rng.choice("nopq")) for i in range(60)]
+    got = {r[0]: tuple(r[1:]) for r in substrings.remove_repeats(spark.createDataFrame(data, "doc_id long, text string"), window=window, gram=8).collect()}
+    assert got == removed(data, window) and sum(r[1] for r in got.values())
+
+
 def test_index_counts():
     rng = np.random.default_rng(1)
     parts = [rng.integers(1, 3, 70) for _ in range(30)] + [np.ones(80, np.int64)]
@@ -183,6 +194,30 @@ def test_index_counts():
             assert hi[0] - lo[0] == naive
 
 
+@pytest.mark.parametrize("limit", [2, 5, 12])
+def test_matching_statistics(limit):
+    """Lengths and earliest owners of foreign sequences, some of whose symbols the index lacks, against a search by hand."""
+    rng = np.random.default_rng(limit)
+    parts = [rng.integers(1, 4, rng.integers(1, 30)) for _ in range(25)]
+    text = np.concatenate([np.append(p, 0) for p in parts])
+    index = fm.FMIndex(text, limit, np.repeat(np.arange(len(parts)), [len(p) + 1 for p in parts]))
+    where = {}
+    for i, p in enumerate(parts):
+        for a in range(len(p)):
+            for b in range(a + 1, min(len(p), a + limit) + 1):
+                where.setdefault(tuple(p[a:b]), i)
+    foreign = [np.where(rng.random(40) < 0.05, rng.choice([-1, 9], 40), rng.integers(1, 4, 40)) for _ in range(30)]
+    flat = np.concatenate([np.append(p, 0) for p in foreign])
+    ends = np.cumsum([len(p) + 1 for p in foreign]) - 1
+    length, earliest = index.statistics(ends - 40, ends, flat)
+    for k, p in enumerate(foreign):
+        for a in range(40):
+            n = max((b - a for b in range(a + 1, min(40, a + limit) + 1) if tuple(p[a:b]) in where), default=0)
+            at = ends[k] - 40 + a
+            assert length[at] == n
+            assert earliest[at] == (where[tuple(p[a : a + limit])] if n == limit else np.iinfo(np.int64).max)
+
+
 def test_contamination(spark, docs, rows, none):
     bench = [(i, t) for i, t, *_ in rows[5:12]] + [(100, "a"), (101, None), (102, "!!"), (103, rows[6][1]), (None, "b c")]
     items = spark.createDataFrame(bench, "item_id long, text string")
