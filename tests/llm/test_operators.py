@@ -218,7 +218,7 @@ def test_matching_statistics(limit):
             assert earliest[at] == (where[tuple(p[a : a + limit])] if n == limit else np.iinfo(np.int64).max)
 
 
-def test_contamination(spark, docs, rows, none):
+def test_contamination(spark, docs, rows, none, monkeypatch):
     bench = [(i, t) for i, t, *_ in rows[5:12]] + [(100, "a"), (101, None), (102, "!!"), (103, rows[6][1]), (None, "b c")]
     items = spark.createDataFrame(bench, "item_id long, text string")
     word = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
@@ -237,8 +237,10 @@ def test_contamination(spark, docs, rows, none):
                     hit |= set(range(j, j + n))
                     ids |= windows[k] - {None}
         want[i] = (len(w), len(hit), len(ids), sha(",".join(sorted(map(str, ids)))), bool(hit) and 20 * len(hit) >= len(w))
-    got = {r[0]: tuple(r[1:6]) for r in decontaminate.contamination(docs, items).collect()}
-    assert got == want
+    for most in (decontaminate.BROADCAST_WINDOWS, 0):  # windows sent to all tasks, or joined by shuffles
+        monkeypatch.setattr(decontaminate, "BROADCAST_WINDOWS", most)
+        got = {r[0]: tuple(r[1:6]) for r in decontaminate.contamination(docs, items).collect()}
+        assert got == want
     assert decontaminate.contamination(none, items).count() == 0
     assert not decontaminate.contamination(docs, items.limit(0)).where("n_hit > 0 or contaminated").count()
     assert {r["doc_id"] for r in decontaminate.clean(docs, items).collect()} == {i for i, v in want.items() if not v[4]}
