@@ -139,3 +139,29 @@ def wcc_metrics(edges: str, steps: int, parts: int, block: int = 1 << 20) -> str
         out.append(f"b{i + 1} AS (SELECT a.pid, a.block, sum(a.deg) AS scanned, sum(CASE WHEN a.active THEN a.deg ELSE 0 END) AS useful, count_if(a.active) AS active_in, count_if(b.active) AS active_out FROM s{i} a JOIN s{i + 1} b USING (vid) GROUP BY a.pid, a.block)")
         out.append(f"m{i + 1} AS (SELECT CAST({i + 1} AS INTEGER) AS step, pid, CAST(sum(scanned) AS BIGINT) AS edges_scanned, CAST(sum(useful) AS BIGINT) AS edges_useful, CAST(sum(active_in) AS BIGINT) AS active_in, CAST(sum(active_out) AS BIGINT) AS active_out, CAST(sum(CASE WHEN useful > 0 THEN scanned ELSE 0 END) AS BIGINT) AS edges_blocks FROM b{i + 1} GROUP BY pid)")
     return f"WITH {', '.join(out)} " + " UNION ALL ".join(f"SELECT * FROM m{i + 1}" for i in range(steps))
+
+
+def all_pairs(edges: str) -> str:
+    return f"""WITH RECURSIVE e AS MATERIALIZED (SELECT DISTINCT src, dst FROM ({sym(edges)})),
+    d(source, vid, depth) USING KEY (source, vid) AS (
+      SELECT DISTINCT src, src, CAST(0 AS INTEGER) FROM e
+      UNION
+      SELECT d.source, e.dst, CAST(min(d.depth) + 1 AS INTEGER) FROM d JOIN e ON e.src = d.vid LEFT JOIN recurring.d AS r ON r.source = d.source AND r.vid = e.dst WHERE r.vid IS NULL GROUP BY d.source, e.dst)
+    SELECT source, vid, depth FROM d"""
+
+
+def independent_set(edges: str, rounds: int = 16) -> str:
+    """The set that entering by priority gives, whatever the rounds: unrolled over more than it needs."""
+    out = [f"e AS MATERIALIZED (SELECT DISTINCT src, dst FROM ({sym(edges)}) WHERE src <> dst)", "v AS MATERIALIZED (SELECT DISTINCT src AS vid, (src * 48271 + 11) % 2147483647 AS p FROM e)", "u0 AS (SELECT * FROM v)"]
+    for i in range(rounds):
+        out.append(f"i{i} AS MATERIALIZED (SELECT a.vid FROM u{i} a WHERE NOT EXISTS (SELECT 1 FROM e JOIN u{i} b ON b.vid = e.dst WHERE e.src = a.vid AND (b.p < a.p OR b.p = a.p AND b.vid < a.vid)))")
+        out.append(f"u{i + 1} AS MATERIALIZED (SELECT * FROM u{i} a WHERE a.vid NOT IN (SELECT vid FROM i{i}) AND a.vid NOT IN (SELECT e.dst FROM e JOIN i{i} x ON x.vid = e.src))")
+    inside = " UNION ALL ".join(f"SELECT vid FROM i{i}" for i in range(rounds))
+    return f"WITH {', '.join(out)}, m AS ({inside}) SELECT v.vid, m.vid IS NOT NULL AS in_set FROM v LEFT JOIN m USING (vid)"
+
+
+def median_label(edges: str, rounds: int) -> str:
+    out = [f"e AS MATERIALIZED (SELECT src, dst FROM ({sym(edges)}))", "r0 AS (SELECT DISTINCT src AS vid, src AS label FROM e)"]
+    for i in range(rounds):
+        out.append(f"r{i + 1} AS MATERIALIZED (SELECT e.dst AS vid, list_sort(list(r{i}.label))[(count(*) + 1) // 2] AS label FROM e JOIN r{i} ON r{i}.vid = e.src GROUP BY e.dst)")
+    return f"WITH {', '.join(out)} SELECT vid, label FROM r{rounds}"

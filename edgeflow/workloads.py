@@ -12,6 +12,7 @@ from .operators.graphs import symmetrize
 from .plans import cost, engines, metrics, programs
 from .plans.engines import edge_scan, lookahead, sorted_shard
 from .plans.layout import edge_index
+from .plans.lineage import drop, folder, scanned
 from .plans.policy import AlwaysIndex, AlwaysScan, Fixed, Media, SkiRental, hindsight, replay
 from .plans.prefetch import enqueue, request_stream, windows
 from .schema import Graph
@@ -19,22 +20,31 @@ from .sources import synth, tables
 
 
 def _graphs(spark: SparkSession, sf_dir: str, names: Iterable[str]) -> dict[str, Graph]:
-    made = {"uniform": lambda: synth.uniform(spark, 1024, 16384), "scale_free": lambda: synth.scale_free(spark, 12), "grid": lambda: synth.grid(spark, 16)}
+    made = {"uniform": lambda: synth.uniform(spark, 1024, 16384), "scale_free": lambda: synth.scale_free(spark, 12), "scale_free_small": lambda: synth.scale_free(spark, 10), "grid": lambda: synth.grid(spark, 16), "path": lambda: synth.path(spark, 64), "star": lambda: synth.star(spark, 500)}
     return {n: symmetrize(made[n]() if n in made else tables.from_tables(spark, sf_dir, n)) for n in names}
 
 
 def media_speed(spark: SparkSession, sf_dir: str, keys: int = 64) -> DataFrame:
-    """Rows a second of a full column scan against keyed reads of small ranges, beside the fixed table of media."""
-    lines = spark.read.parquet(f"{sf_dir}/lineitem.parquet")
-    top = lines.agg(F.max("l_orderkey"), F.count("*")).first()
-    t = time.monotonic()
-    lines.select("l_orderkey", "l_partkey").write.format("noop").mode("overwrite").save()
-    scan = time.monotonic() - t
-    wanted = [int(i * top[0] / keys) for i in range(keys)]
-    t = time.monotonic()
-    got = lines.where(F.col("l_orderkey").isin(wanted)).select("l_orderkey", "l_partkey").count()
-    keyed = time.monotonic() - t
-    return spark.createDataFrame([("scan", top[1], scan, top[1] / scan), ("keyed", got, keyed, got / keyed)], "access string, rows long, seconds double, rows_s double")
+    """Rows a second of a full column scan against keyed reads of small ranges of a layout sorted by key with small row
+    groups; `read` has the rows that the scans really gave."""
+    where = folder(spark, "media")
+    lines = spark.read.parquet(f"{sf_dir}/lineitem.parquet").select("l_orderkey", "l_partkey")
+    lines.repartitionByRange(8, "l_orderkey").sortWithinPartitions("l_orderkey").write.option("parquet.block.size", 1 << 14).option("parquet.page.row.count.limit", 500).parquet(where)
+    laid = spark.read.parquet(where)
+    top = laid.agg(F.max("l_orderkey"), F.count("*")).first()
+    rows = []
+    any_key = F.lit(False)
+    for i in range(keys):
+        at = int(i * top[0] / keys)
+        any_key = any_key | F.col("l_orderkey").between(at, at + 3)
+    for access, df in (("scan", laid), ("keyed", laid.where(any_key))):
+        t = time.monotonic()
+        whole = df.agg(F.count("*").alias("n"), F.sum("l_partkey"))
+        n = whole.collect()[0]["n"]
+        took = time.monotonic() - t
+        rows.append((access, n, scanned(whole)["numOutputRows"], took, n / took))
+    drop(spark, where)
+    return spark.createDataFrame(rows, "access string, rows long, read long, seconds double, rows_s double")
 
 
 def footprint_split(spark: SparkSession, sf_dir: str, graphs: Iterable[str] = ("order_part", "uniform", "scale_free")) -> DataFrame:
@@ -57,15 +67,18 @@ def depth_sweep(spark: SparkSession, sf_dir: str, depths: tuple[int, ...] = (1,
     return spark.createDataFrame(rows, "depth int, blocks long, windows long, modelled_s double")
 
 
-def wcc_access_modes(spark: SparkSession, sf_dir: str, graphs: Iterable[str] = ("order_part", "uniform", "scale_free")) -> DataFrame:
-    """WCC unprefetched, with look-ahead, with eight requesters, and in memory: wall seconds, and modelled seconds on the solid-state medium."""
+def wcc_access_modes(spark: SparkSession, sf_dir: str, graphs: Iterable[str] = ("order_part", "uniform", "scale_free_small", "scale_free"), block_edges: int = 4096) -> DataFrame:
+    """WCC with one reader, eight readers, look-ahead of 32 blocks, and in memory: wall seconds and speed-up over one
+    reader, blocks read, and modelled seconds on the solid-state medium with as many requests outstanding."""
     rows = []
     for name, g in _graphs(spark, sf_dir, graphs).items():
-        for mode, options, q, medium in (("base", {"depth": 1}, 1, "ssd"), ("lookahead", {"depth": 32}, 32, "ssd"), ("threads8", {"depth": 1, "threads": 8}, 8, "ssd"), ("memory", {"edges": "memory"}, 1, "ram")):
-            out = lookahead.run(g, programs.wcc(), prefetch=True, **options)
-            blocks = sum(b for _, b, _ in out.info["requests"])
-            rows.append((name, mode, out.info["supersteps"], out.info["run_seconds"], out.info["preprocess_seconds"], blocks, float(cost.index_seconds(blocks, medium, q))))
-    return spark.createDataFrame(rows, "graph string, mode string, supersteps int, seconds double, preprocess_s double, blocks long, modelled_s double")
+        for mode, options, q, medium in (("base", {"depth": 1}, 1, "ssd"), ("threads8", {"depth": 1, "threads": 8}, 8, "ssd"), ("lookahead", {"depth": 32}, 32, "ssd"), ("memory", {"edges": "memory"}, 1, "ram")):
+            out = lookahead.run(g, programs.wcc(), prefetch=True, block_edges=block_edges, **options)
+            asked = sum(b for _, b, _ in out.info["requests"])
+            rows.append((name, mode, out.info["supersteps"], out.info["run_seconds"], out.info["preprocess_seconds"], sum(n for _, n, _ in out.info["blocks_read"]), float(cost.index_seconds(asked, medium, q))))
+    found = spark.createDataFrame(rows, "graph string, mode string, supersteps int, seconds double, preprocess_s double, blocks long, modelled_s double")
+    modelled = metrics.speedups(found, "base", seconds="modelled_s").withColumnRenamed("speedup", "modelled_speedup")
+    return metrics.speedups(modelled, "base")
 
 
 def preprocess_cost(spark: SparkSession, sf_dir: str, scales: tuple[int, ...] = (10, 12)) -> DataFrame:
@@ -94,17 +107,22 @@ def medium_growth(spark: SparkSession, sf_dir: str, scales: tuple[int, ...] = (8
 
 
 def _against_shards(spark: SparkSession, name: str, g: Graph, program) -> list[tuple]:
-    a = edge_scan.run(g, program)
-    b = sorted_shard.run(g, program, P=8, measure=True)
-    return [(name, "edge_scan", 1, 0.0, a.info["run_seconds"], 0.0), (name, "sorted_shard", b.info["P"], b.info["preprocess_seconds"], b.info["run_seconds"] - b.info["resort_seconds"], b.info["resort_seconds"])]
+    """Partitions, seconds apart, and rows sorted again, of what ran: edge scans with and without laying edges out, and shards."""
+    rows = []
+    for engine, out in (("edge_scan", edge_scan.run(g, program)), ("edge_scan, edges as they are", edge_scan.run(g, program, storage="source")), ("sorted_shard", sorted_shard.run(g, program, P=8))):
+        t = metrics.timings(out.info)
+        rows.append((name, engine, int(out.info.get("P", out.info["K"])), t["preprocess_s"], t["run_s"], t["resort_s"], out.info.get("resort_rows", 0), out.info.get("open_ranges", 0)))
+    return rows
 
 
-SHARDS = "graph string, engine string, partitions int, preprocess_s double, run_s double, resort_s double"
+SHARDS = "graph string, engine string, partitions int, preprocess_s double, run_s double, resort_s double, resort_rows long, open_ranges long"
 
 
-def pagerank_vs_shards(spark: SparkSession, sf_dir: str, rounds: int = 5) -> DataFrame:
-    g = _graphs(spark, sf_dir, ["order_part"])["order_part"]
-    return spark.createDataFrame(_against_shards(spark, "order_part", g, programs.pagerank(rounds, g.vertices().count())), SHARDS)
+def pagerank_vs_shards(spark: SparkSession, sf_dir: str, rounds: int = 5, graphs: Iterable[str] = ("order_part", "scale_free")) -> DataFrame:
+    rows = []
+    for name, g in _graphs(spark, sf_dir, graphs).items():
+        rows += _against_shards(spark, name, g, programs.pagerank(rounds, g.vertices().count()))
+    return spark.createDataFrame(rows, SHARDS)
 
 
 def wcc_vs_shards(spark: SparkSession, sf_dir: str, scale: int = 12) -> DataFrame:
@@ -124,21 +142,25 @@ def wcc_vs_sort(spark: SparkSession, sf_dir: str, scales: tuple[int, ...] = (8,
     return spark.createDataFrame(rows, "scale int, sort_s double, wcc_s double, ratio double")
 
 
-def io_snapshot(spark: SparkSession, sf_dir: str, bucket: str = "10 seconds", edge_bytes: int = 16) -> DataFrame:
-    """Bytes read in each time bucket of a PageRank run, by engine, from the run's superstep times."""
-    g = _graphs(spark, sf_dir, ["order_part"])["order_part"]
+def io_snapshot(spark: SparkSession, sf_dir: str, bucket: str = "10 seconds", edge_bytes: int = 16, graph: str = "order_part") -> DataFrame:
+    """Bytes of edges that scans of storage gave in each time bucket of a PageRank run, by engine: rows from Spark's counters."""
+    g = _graphs(spark, sf_dir, [graph])[graph]
     rows = []
-    for engine in ("edge_scan", "sorted_shard"):
-        out, at = engines.run(g, programs.pagerank(5, g.vertices().count()), engine), 0.0
-        for s in out.info["step_seconds"]:
-            rows.append((engine, at, out.info["edges"] * edge_bytes))
+    for engine, options in (("edge_scan", {"storage": "parquet", "measure": True}), ("sorted_shard", {"P": 8})):
+        out, at = engines.run(g, programs.pagerank(5, g.vertices().count()), engine, **options), 0.0
+        for s, n in zip(out.info["step_seconds"], out.info["rows_read"]):
+            rows.append((engine, at, n * edge_bytes))
             at += s
     log = spark.createDataFrame(rows, "engine string, at double, bytes long").withColumn("ts", F.timestamp_seconds("at"))
     return log.groupBy("engine", F.window("ts", bucket)["start"].alias("window_start")).agg(F.sum("bytes").alias("bytes"))
 
 
-def graph_spread(spark: SparkSession, sf_dir: str, graphs: Iterable[str] = ("order_part", "part_supplier", "customer_order", "thin", "turns", "geography", "co_purchase", "uniform", "scale_free", "grid")) -> DataFrame:
-    """Supersteps and wasted share of WCC by full scans."""
+#: The graphs of the given tables and the synthetic ones.
+GRAPHS = ("order_part", "part_supplier", "customer_order", "thin", "user_events", "user_type_events", "turns", "geography", "co_purchase", "shared_lines", "links", "hosts", "uniform", "scale_free", "grid", "path", "star")
+
+
+def graph_spread(spark: SparkSession, sf_dir: str, graphs: Iterable[str] = GRAPHS) -> DataFrame:
+    """Supersteps and wasted share of WCC by full scans over the run to quiescence."""
     rows = []
     for name, g in _graphs(spark, sf_dir, graphs).items():
         out = edge_scan.run(g, programs.wcc())
@@ -148,7 +170,7 @@ def graph_spread(spark: SparkSession, sf_dir: str, graphs: Iterable[str] = ("ord
 
 
 def high_diameter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return graph_spread(spark, sf_dir, ("thin", "user_type_events", "grid"))
+    return graph_spread(spark, sf_dir, ("thin", "user_events", "user_type_events", "grid"))
 
 
 def adaptive_regret(spark: SparkSession, sf_dir: str, graphs: Iterable[str] = ("order_part", "part_supplier", "thin", "user_type_events", "grid"), sort_cost: float = 4.0, index_cost: float = 2.0) -> DataFrame:
@@ -183,6 +205,7 @@ def ablations(spark: SparkSession, sf_dir: str) -> DataFrame:
     for label, engine, options in (
         *((f"K={k}", "edge_scan", {"K": k}) for k in (1, 4, 16)), ("no combiner", "edge_scan", {"combine": "none"}), ("sticky", "adaptive", {"policy": Fixed(0.5)}),
         ("revisable", "adaptive", {"policy": Fixed(0.5), "sticky": False}), ("fold superstep", "lookahead", {}), ("fold local", "lookahead", {"fold": "local"}),
+        *((f"blocks of {b}", "lookahead", {"block_edges": b}) for b in (256, 4096)), ("window of 2 blocks", "lookahead", {"block_edges": 4096, "cache_pages": 2}), ("edges as they are", "edge_scan", {"storage": "source"}),
     ):
         out = engines.run(g, programs.wcc(), engine, **options)
         reads = out.metrics.agg(F.sum("edges_scanned")).first()[0]
