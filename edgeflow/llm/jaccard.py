@@ -344,12 +344,19 @@ def _rounds(lists: DataFrame, labels: DataFrame, sets_of, sketches: DataFrame, p
             if rest.isEmpty():
                 break
             full = rest.join(sketches.drop("n", "wide"), "id")
+            near = f"x.label <> y.label and x.id < y.id and {_fits(percent, 'x.n', 'y.n')} and {_near(percent)}"
+            ends = F.col("x.id").alias("a"), F.col("y.id").alias("b")
             # long lists are cut, and each part meets each part in a task of its own
-            parts = rest.groupBy("token").agg(F.ceil(F.count("*") / LIST_SETS).cast("int").alias("parts"))
-            full = full.join(parts, "token").withColumn("part", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
-            every = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
-            x, y = full.withColumns({"i": F.col("part"), "j": every}), full.withColumns({"j": F.col("part"), "i": every})
-            met = x.alias("x").join(y.alias("y"), ["token", "i", "j"]).where(f"x.label <> y.label and x.id < y.id and {_fits(percent, 'x.n', 'y.n')} and {_near(percent)}").select(F.col("x.id").alias("a"), F.col("y.id").alias("b"))
+            long = scratch.save(rest.groupBy("token").agg(F.ceil(F.count("*") / LIST_SETS).cast("int").alias("parts")).where("parts > 1"), f"{step}-long")
+            if long.isEmpty():
+                met = full.alias("x").join(full.alias("y"), "token").where(near).select(*ends)
+            else:
+                short = full.join(long, "token", "left_anti")
+                met = short.alias("x").join(short.alias("y"), "token").where(near).select(*ends)
+                cut = full.join(long, "token").withColumn("part", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
+                every = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
+                x, y = cut.withColumns({"i": F.col("part"), "j": every}), cut.withColumns({"j": F.col("part"), "i": every})
+                met = met.unionByName(x.alias("x").join(y.alias("y"), ["token", "i", "j"]).where(near).select(*ends))
             pairs = met.distinct()
         else:  # each set meets the nearest one of its lists' leaders, so a round counts as many intersections as there are sets
             one = "first" if step == "low" else "last"
