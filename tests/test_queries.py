@@ -4,6 +4,7 @@ import duckdb
 import pytest
 
 from edgeflow import queries
+from edgeflow.plans import lineage
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 #: The same program by another engine is compared in test_graph.
@@ -32,3 +33,15 @@ def test_query(spark, small, duck, name):
 @pytest.mark.parametrize("name", sorted(set(queries.QUERIES) - set(queries.ORACLES)))
 def test_runs(spark, small, name):
     assert queries.QUERIES[name](spark, small).count() > 0
+
+
+@pytest.mark.parametrize("name", ["gen_uniform", "gen_scale_free", "gen_grid", "gen_path", "media_table", "break_even", "queue_depth_curve"])
+def test_reads_its_table(spark, small, name):
+    df = queries.QUERIES[name](spark, small)
+    df.collect()
+    assert lineage.scanned(df)["numOutputRows"] >= 100
+
+
+def test_preprocessing_is_of_a_table(spark, small):
+    got = queries.QUERIES["workload_preprocess_cost"](spark, small).first()
+    assert (got["graph"], got["edges"]) == ("order_part", spark.read.parquet(f"{small}/lineitem.parquet").count())
